@@ -40,14 +40,16 @@ BLOCK_SCHEMA = "part int, block int, part_start long, n_ids long, doc_ids array<
 
 
 def _bits(ids: np.ndarray) -> np.ndarray:
-    """Width of each id in bits, exact for all of 64 bits."""
-    out = np.zeros(len(ids), np.uint8)
-    rest = ids.copy()
-    for step in (32, 16, 8, 4, 2, 1):
-        big = rest >= (np.uint64(1) << np.uint64(step))
-        out[big] += step
-        rest[big] >>= np.uint64(step)
-    return out + (rest > 0)
+    """Width of each id in bits, exact for all of 64 bits (the high half is looked at on its own where there is one)."""
+    width = np.frexp((ids & np.uint64(0xFFFFFFFF)).astype(np.float64))[1]
+    high = ids >> np.uint64(32)
+    if high.any():
+        width = np.where(high > 0, 32 + np.frexp(high.astype(np.float64))[1], width)
+    return width.astype(np.uint8)
+
+
+def _longest_run(ok: np.ndarray) -> int:
+    return int(np.diff(np.flatnonzero(np.concatenate(([True], ~ok, [True])))).max()) - 1
 
 
 def pack(ids: np.ndarray, counts: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -80,10 +82,9 @@ def pack(ids: np.ndarray, counts: np.ndarray) -> tuple[np.ndarray, np.ndarray, n
             out[: n - shift] = np.maximum(w[: n - shift], w[shift:])
         return out
 
-    low = int(bits.min())
     for selector in range(len(COUNTS) - 1, -1, -1):  # few wide ids first, then what holds more
         k, width = COUNTS[selector], WIDTHS[selector]
-        if not k or low > width:
+        if not k or (k > 4 and _longest_run(bits <= width) < k):
             continue
         fits = (over(k) <= width) & (left >= k)
         best[fits], take[fits] = selector, k
