@@ -31,7 +31,7 @@ def length_histogram(docs: DataFrame, vocabulary: str | None = None) -> DataFram
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         enc, counts = encoder(vocabulary), Counter()
         for batch in batches:
-            counts.update(len(enc.encode(text.as_py())) for text in batch.column(0))
+            counts.update(enc.count(text.as_py()) for text in batch.column(0))
         yield pa.RecordBatch.from_arrays([pa.array(list(counts), pa.int64()), pa.array(list(counts.values()), pa.int64())], names=["n_tokens", "n"])
 
     return map_batches(docs.select(F.col("text").cast("string")), run, "n_tokens long, n long").groupBy("n_tokens").agg(F.sum("n").alias("n_docs"))

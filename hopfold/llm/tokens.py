@@ -14,7 +14,7 @@ from __future__ import annotations
 import functools
 import json
 import os
-from itertools import chain
+from array import array
 
 import numpy as np
 import regex
@@ -38,14 +38,26 @@ def _byte_letters() -> list[str]:
     return [chr(b) if b in own else chr(next(spare)) for b in range(256)]
 
 
+class _Spelling(dict):
+    """Code point to the letters of its bytes, for str.translate."""
+
+    def __init__(self):
+        super().__init__()
+        self.letters = _byte_letters()
+
+    def __missing__(self, point: int) -> str:
+        value = self[point] = "".join([self.letters[b] for b in chr(point).encode()])
+        return value
+
+
 class _Remembered(dict):
-    """Two generations of at most ``most`` entries; what is asked for again moves to the new one."""
+    """Ids as bytes in two generations of at most ``most`` entries; what is asked for again moves to the new one."""
 
     def __init__(self, make, most: int):
         super().__init__()
         self.make, self.most, self.old = make, most, {}
 
-    def __missing__(self, key):
+    def __missing__(self, key: str) -> bytes:
         if len(self) >= self.most:
             self.old = dict(self)
             self.clear()
@@ -57,62 +69,67 @@ class _Remembered(dict):
 
 
 class Encoder:
-    def __init__(self, path: str | None = None, remembered: int = 450_000):
+    def __init__(self, path: str | None = None, remembered: int = 200_000):
         os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
         from tokenizers import Tokenizer
 
         self.lib = Tokenizer.from_file(path or vocabulary_path())
         spec = json.loads(self.lib.to_str())
         pre = spec.get("pre_tokenizer") or {}
-        self.by_piece = pre.get("type") == "ByteLevel" and pre.get("use_regex", True) and not pre.get("add_prefix_space") and spec["model"]["type"] == "BPE" and not spec.get("normalizer") and not spec["model"].get("ignore_merges")
+        plain = not spec.get("normalizer") and not pre.get("add_prefix_space") and not spec["model"].get("ignore_merges")
+        self.by_piece = plain and pre.get("type") == "ByteLevel" and pre.get("use_regex", True) and spec["model"]["type"] == "BPE"
         special = [t.content for t in self.lib.get_added_tokens_decoder().values()]
         self.special = regex.compile("|".join(map(regex.escape, special))) if special else None
-        self.first = min((s[0] for s in special), default=None) if len({s[0] for s in special}) == 1 else None
-        self.model = self.lib.model
-        self.letters = {b: c for b, c in enumerate(_byte_letters())}
-        self.numbers = list(range(self.lib.get_vocab_size()))  # one object for each id, shared by all that is remembered
+        first = {s[0] for s in special}
+        self.first = first.pop() if len(first) == 1 else None
+        self.tokenize = self.lib.model.tokenize
+        self.spelling = _Spelling()
         self.words = _Remembered(self._word, remembered // 8)
         self.spaced = _Remembered(self._spaced, remembered)
-        self.line_end = self._word("\n") if self.by_piece else ()
+        self.line_end = self._word("\n") if self.by_piece else b""
 
-    def _merge(self, piece: str) -> tuple[int, ...]:
-        spelled = piece.replace(" ", "\u0120") if piece.isascii() and piece.isprintable() else piece.encode().decode("latin-1").translate(self.letters)
-        numbers = self.numbers
-        return tuple([numbers[t.id] for t in self.model.tokenize(spelled)])
+    def _merge(self, piece: str) -> bytes:
+        return array("I", [t.id for t in self.tokenize(piece.translate(self.spelling))]).tobytes()
 
-    def _word(self, word: str) -> tuple[int, ...]:
-        return tuple(chain.from_iterable(map(self._merge, _PIECE.findall(word))))
+    def _word(self, word: str) -> bytes:
+        return b"".join(map(self._merge, _PIECE.findall(word)))
 
-    def _spaced(self, word: str) -> tuple[int, ...]:
+    def _spaced(self, word: str) -> bytes:
         """The ids of a blank and the word after it; a word with one mark at its end is looked up without it."""
         if word.isalpha():
-            return self._merge(" " + word)
+            return array("I", [t.id for t in self.tokenize("\u0120" + (word if word.isascii() else word.translate(self.spelling)))]).tobytes()
         head = word[:-1]
         if head.isalpha() and word[-1] in ".,;:!?|":
             return self.spaced[head] + self.words[word[-1]]
         return self._word(" " + word)
 
-    def encode(self, text: str | None) -> list[int]:
+    def packed(self, text: str | None) -> bytes:
+        """The ids of a text as unsigned 32-bit numbers of this machine's byte order."""
         if not text:
-            return []
+            return b""
         if not self.by_piece or (self.special and (self.first is None or self.first in text) and self.special.search(text)):
-            return self.lib.encode(text, add_special_tokens=False).ids
+            return array("I", self.lib.encode(text, add_special_tokens=False).ids).tobytes()
         if text.replace("\n", " ").split(" ") != text.split():  # runs of space, other space, or space at an end
-            return list(chain.from_iterable(map(self.words.__getitem__, _PIECE.findall(text))))
-        ids: list[int] = []
-        for k, line in enumerate(text.split("\n")):
+            return b"".join(map(self.words.__getitem__, _PIECE.findall(text)))
+        out: list[bytes] = []
+        words, spaced, line_end = self.words, self.spaced.__getitem__, self.line_end
+        for line in text.split("\n"):
             head, *rest = line.split(" ")
-            if k:
-                ids += self.line_end
-            ids += self.words[head]
-            ids += chain.from_iterable(map(self.spaced.__getitem__, rest))
-        return ids
+            out.append(words[head])
+            out += map(spaced, rest)
+            out.append(line_end)
+        out.pop()
+        return b"".join(out)
+
+    def count(self, text: str | None) -> int:
+        return len(self.packed(text)) // 4
+
+    def encode(self, text: str | None) -> list[int]:
+        return self.array(text).tolist()
 
     def array(self, text: str | None, end: int | None = None) -> np.ndarray:
-        ids = self.encode(text)
-        if end is not None:
-            ids.append(end)
-        return np.array(ids, np.uint32)
+        ids = self.packed(text)
+        return np.frombuffer(ids if end is None else ids + array("I", [end]).tobytes(), np.uint32)
 
 
 @functools.lru_cache(maxsize=2)
