@@ -4,9 +4,10 @@ One-permutation hashing with densification by per-bin probe permutations gives
 each document one sketch from one hash per shingle; bands of the sketch are
 bucket keys; in every bucket the smallest id is the hub, and only hub-member
 pairs are candidates, so a bucket of m members gives m-1 pairs. Candidates are
-confirmed on the full shingle sets. Buckets whose members are then still in
-different components are settled by comparing the members outside the bucket's
-largest component with the rest of it, so no link between bucket members is lost.
+confirmed on the full shingle sets. The members of buckets that then still hold
+several components are joined once more, exactly, by their rarest shingles, so
+no link between bucket members is lost and a passage that many documents share
+makes no pairs by itself.
 Documents with equal shingle sets are one node throughout.
 
 Defined results: a null or empty text has no shingles and links with nothing;
@@ -21,7 +22,7 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from hopfold.llm.common import map_batches, stage
@@ -183,6 +184,42 @@ def components(edges: DataFrame, rounds: int = 60) -> DataFrame:
     raise RuntimeError("components did not settle")
 
 
+def _prefix_pairs(open_ids: DataFrame, texts: DataFrame, size: int, percent: int) -> DataFrame:
+    """Pairs (a, b) of documents of different components that may pass the threshold; none that passes is left out.
+
+    Two sets that pass share one of their rarest shingles: with all sets sorted by
+    rarity, one among the first n - ceil(percent/100 n) + 1. A shingle of one
+    document only makes no pair, so a document with enough of those is done. In
+    the group of a shingle, the members outside its largest component meet the
+    members of other components.
+    """
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        cache = _WordHash()
+        for batch in batches:
+            sets = [shingle_hashes(t.as_py(), cache, size).view(np.int64) for t in batch.column(2)]
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), batch.column(3), pa.array([len(h) for h in sets], pa.int64()), pa.array(sets, pa.list_(pa.int64()))], names=["doc_id", "component", "t", "n", "hashes"])
+
+    rows = texts.join(open_ids, "doc_id").select("doc_id", "component", "text", F.xxhash64("text").alias("t")).dropDuplicates(["doc_id", "t"])
+    each = map_batches(rows, run, "doc_id long, component long, t long, n long, hashes array<long>")
+    each = each.select("doc_id", "component", "t", "n", F.explode("hashes").alias("h"))
+    each = stage(each, "shingles")
+    known = each.groupBy("h").agg(F.count("*").alias("df"), F.min("component").alias("lo"), F.max("component").alias("hi")).where("df > 1")
+    shared = each.join(known, "h")
+    order = Window.partitionBy("doc_id", "t").orderBy("df", "h")
+    whole = Window.partitionBy("doc_id", "t")
+    length = F.col("n") - F.ceil(F.col("n") * percent / 100.0) + 1
+    lone = F.col("n") - F.count("*").over(whole)
+    first = shared.withColumns({"place": F.row_number().over(order), "lone": lone}).where((F.col("place") <= length - F.col("lone")) & (F.col("lo") < F.col("hi")))
+    first = stage(first.select("h", "doc_id", "component", "n"), "prefixes")
+    tally = first.groupBy("h", "component").agg(F.count("*").alias("m"))
+    main = tally.groupBy("h").agg(F.max_by("component", F.struct("m", "component")).alias("main"), F.count("*").alias("kinds")).where("kinds > 1").select("h", "main")
+    outside = first.join(main, "h").where("component <> main").select("h", F.col("doc_id").alias("x"), F.col("component").alias("cx"), F.col("n").alias("nx"))
+    other = first.select("h", F.col("doc_id").alias("y"), F.col("component").alias("cy"), F.col("n").alias("ny"))
+    fits = (F.col("cx") != F.col("cy")) & (100 * F.least("nx", "ny") >= percent * F.greatest("nx", "ny"))
+    return outside.join(other, "h").where(fits).select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b")).distinct()
+
+
 def near_duplicates(docs: DataFrame, size: int = SHINGLE, percent: int = PERCENT, rows: int = ROWS, bands: int = BANDS) -> DataFrame:
     """(doc_id, n_shingles, component_id, kept), one row per input row."""
     sk = stage(sketches(docs, rows, bands, size), "sketches")
@@ -203,17 +240,8 @@ def near_duplicates(docs: DataFrame, size: int = SHINGLE, percent: int = PERCENT
 
     placed = members.where("size > 2").join(comps.withColumnRenamed("node", "doc_id"), "doc_id", "left").select("key", "doc_id", F.coalesce("component", "doc_id").alias("component"))
     mixed = placed.groupBy("key").agg(F.min("component").alias("lo"), F.max("component").alias("hi")).where("lo < hi").select("key")
-    open_rows = stage(placed.join(mixed, "key", "left_semi"), "open")
-    tally = open_rows.groupBy("key", "component").agg(F.count("*").alias("n"))
-    main = tally.groupBy("key").agg(F.max_by("component", F.struct("n", "component")).alias("main"))
-    outside = open_rows.join(main, "key").where("component <> main").select("key", F.col("doc_id").alias("x"), F.col("component").alias("cx"))
-    rest = (
-        outside.join(open_rows.select("key", F.col("doc_id").alias("y"), F.col("component").alias("cy")), "key")
-        .where("cx <> cy")
-        .select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b"))
-        .distinct()
-        .join(pairs, ["a", "b"], "left_anti")
-    )
+    open_ids = stage(placed.join(mixed, "key", "left_semi").select("doc_id", "component").distinct(), "open")
+    rest = _prefix_pairs(open_ids, texts, size, percent).join(pairs, ["a", "b"], "left_anti")
     rest = stage(rest, "rest")
     if not rest.isEmpty():
         more = stage(_confirm(rest, texts, size, percent), "more")
