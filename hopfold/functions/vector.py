@@ -97,10 +97,10 @@ def activate(a: Column, kind: str) -> Column:
 
 
 def long_form(df, x: str = "x", digits: int = 4, **keys: str):
-    """(keys, dim, val) of a vector column, rounded; adding zero turns -0.0 into 0.0."""
+    """(keys, dim, val) of a vector column, rounded. A nudge below the last digit makes ties fall one way on every engine."""
     cols = list(keys) or ["vid"]
     spread = df.select(*[F.col(keys.get(c, c)).alias(c) for c in cols], F.posexplode(x).alias("dim", "val"))
-    return spread.select(*cols, F.col("dim").cast("long").alias("dim"), (F.round("val", digits) + F.lit(0.0)).alias("val"))
+    return spread.select(*cols, F.col("dim").cast("long").alias("dim"), (F.round(F.col("val") + F.lit(1e-7), digits) + F.lit(0.0)).alias("val"))
 
 
 def xavier(n_in: int, n_out: int, seed: int) -> list[list[float]]:

@@ -2,5 +2,9 @@
 
 from __future__ import annotations
 
-QUERIES: dict = {}
-ORACLES: dict = {}
+from hopfold.queries import distribution, layers, selection
+
+_FAMILIES = (selection, layers, distribution)
+
+QUERIES: dict = {k: v for m in _FAMILIES for k, v in m.QUERIES.items()}
+ORACLES: dict = {k: v for m in _FAMILIES for k, v in m.ORACLES.items()}
