@@ -2,9 +2,9 @@
 
 from __future__ import annotations
 
-from hopfold.queries import distribution, layers, selection
+from hopfold.queries import distribution, layers, relational, selection, udfs
 
-_FAMILIES = (selection, layers, distribution)
+_FAMILIES = (selection, layers, distribution, relational, udfs)
 
 QUERIES: dict = {k: v for m in _FAMILIES for k, v in m.QUERIES.items()}
 ORACLES: dict = {k: v for m in _FAMILIES for k, v in m.ORACLES.items()}
