@@ -84,38 +84,41 @@ def repeat_words(words: Column, window: int = WINDOW) -> Column:
     return F.when(F.size(words) <= window, F.lit(0).cast("long")).otherwise(F.element_at(F.transform(F.array(codes), covered), 1))
 
 
+MEASURES = ("n_words", "word_chars", "n_symbols", "n_lines", "n_dup_lines", "n_repeat_words", "n_stop_words", "n_upper_words")
+
+
 def measures(docs: DataFrame) -> DataFrame:
-    """``docs`` with a struct column __hf_m of all measures."""
+    """``docs`` with a column __hf_<measure> for each of MEASURES.
+
+    Words and lines are columns of their own first, and so is every measure, so
+    that what several expressions need is computed once a row.
+    """
     text = F.coalesce(F.col("text").cast("string"), F.lit(""))
-    words = F.col("__hf_w")
-    lines = F.col("__hf_l")
-    stop = F.array(*[F.lit(w) for w in dict.fromkeys(STOP_WORDS)])
-    lowered = F.translate(text, "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz")
-    known = F.create_map(*[x for w in dict.fromkeys(STOP_WORDS) for x in (F.lit(w), F.lit(1))])
-    del stop
+    words, lines = F.col("__hf_w"), F.col("__hf_l")
     bound = docs.withColumns({"__hf_w": split_words(text), "__hf_l": F.filter(F.split(text, "\n", -1), lambda x: F.length(F.translate(x, SPACES, "")) > 0)})
-    count = lambda cond: F.size(F.filter(words, cond)).cast("long")
-    del lowered, known
-    return bound.withColumn(
-        "__hf_m",
-        F.struct(
-            F.size(words).cast("long").alias("n_words"),
-            F.length(F.translate(text, SPACES, "")).cast("long").alias("word_chars"),
-            (F.length(text) - F.length(F.translate(text, SYMBOLS, ""))).cast("long").alias("n_symbols"),
-            F.size(lines).cast("long").alias("n_lines"),
-            (F.size(lines) - F.size(F.array_distinct(lines))).cast("long").alias("n_dup_lines"),
-            repeat_words(words).alias("n_repeat_words"),
-            count(lambda w: F.lower(w).isin(*dict.fromkeys(STOP_WORDS))).alias("n_stop_words"),
-            count(lambda w: (F.upper(w) == w) & (F.lower(w) != w)).alias("n_upper_words"),
-        ),
-    ).drop("__hf_w", "__hf_l")
-
-
-def base_failed(m: Column) -> Column:
+    count = lambda cond: F.size(F.filter(words, cond))
+    found = {
+        "n_words": F.size(words),
+        "word_chars": F.length(F.translate(text, SPACES, "")),
+        "n_symbols": F.length(text) - F.length(F.translate(text, SYMBOLS, "")),
+        "n_lines": F.size(lines),
+        "n_dup_lines": F.size(lines) - F.size(F.array_distinct(lines)),
+        "n_repeat_words": repeat_words(words),
+        "n_stop_words": count(lambda w: F.lower(w).isin(*dict.fromkeys(STOP_WORDS))),
+        "n_upper_words": count(lambda w: (F.upper(w) == w) & (F.lower(w) != w)),
+    }
+    return bound.withColumns({f"__hf_{k}": v.cast("long") for k, v in found.items()}).drop("__hf_w", "__hf_l")
+
+
+def _measured() -> dict[str, Column]:
+    return {k: F.col(f"__hf_{k}") for k in MEASURES}
+
+
+def base_failed(m: dict[str, Column]) -> Column:
     return (m["n_words"] < 20) | (100 * m["n_repeat_words"] > 30 * m["n_words"])
 
 
-def compile_rules(m: Column, rules: tuple[Rule, ...] = RULES) -> Column:
+def compile_rules(m: dict[str, Column], rules: tuple[Rule, ...] = RULES) -> Column:
     """True where every rule of the table holds."""
     ok = F.lit(True)
     for r in rules:
@@ -131,7 +134,7 @@ def compile_rules(m: Column, rules: tuple[Rule, ...] = RULES) -> Column:
 
 def judge(docs: DataFrame, rules: tuple[Rule, ...] = RULES) -> DataFrame:
     """(doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed, kept)."""
-    m = F.col("__hf_m")
+    m = _measured()
     got = measures(docs.select("doc_id", "text"))
     failed = base_failed(m)
     return got.select(
@@ -144,6 +147,6 @@ def judge(docs: DataFrame, rules: tuple[Rule, ...] = RULES) -> DataFrame:
 
 def keep_good(docs: DataFrame, rules: tuple[Rule, ...] = RULES) -> DataFrame:
     """The documents that pass, with the columns they came with."""
-    m = F.col("__hf_m")
+    m = _measured()
     got = measures(docs)
     return got.where(~base_failed(m) & compile_rules(m, rules)).select(*[F.col(f"`{c}`") for c in docs.columns])
