@@ -145,7 +145,9 @@ def run_layer(p: LayerProgram, g: PropertyGraph, x: DataFrame, layer: int, w: V.
 
 
 def forward(model: GraphModel, g: PropertyGraph, x: DataFrame, weights: list[V.Matrix] | None = None, strategy: str = "hybrid", epoch: int = 0, cut: bool = True) -> DataFrame:
-    """All layers; layer k reads what layer k - 1 wrote. ``cut`` stages the vectors between layers."""
+    """All layers; layer k reads what layer k - 1 wrote. ``cut`` stages the vectors before and between layers: a table
+    knows its size, so small features are broadcast to the folds and large ones are not."""
+    x = stage(x, "features") if cut else x
     for k, p in enumerate(model.layers, 1):
         x = run_layer(p, g, x, k, weights[k - 1] if weights else None, strategy, epoch, model.cache)
         if cut and k < len(model.layers):

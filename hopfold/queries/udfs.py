@@ -115,16 +115,15 @@ _add("udtf_walk", _walk_udtf, "SELECT CAST(n_nationkey AS BIGINT) AS root, w AS
 
 
 def _pairs_udtf(s, d):
-
     @F.arrow_udtf(returnType="dst bigint, src bigint")
     class Pairs:
-        def eval(self, dst: pa.Array, leaves: pa.Array):
-            out = [(a, b) for a, bs in zip(dst.to_pylist(), leaves.to_pylist(), strict=True) for b in bs or ()]
+        def eval(self, batch: pa.RecordBatch):
+            out = [(a, b) for a, bs in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True) for b in bs or ()]
             yield pa.table({"dst": pa.array([a for a, _ in out], pa.int64()), "src": pa.array([b for _, b in out], pa.int64())})
 
     s.udtf.register("hf_pairs", Pairs)
     G.nation_trade(s, d).edges.groupBy("dst").agg(F.collect_list("src").alias("leaves")).createOrReplaceTempView("hf_lists")
-    return s.sql("SELECT p.dst, p.src FROM hf_lists l, LATERAL hf_pairs(l.dst, l.leaves) p")
+    return s.sql("SELECT dst, src FROM hf_pairs(TABLE(hf_lists))")
 
 
 _add("udtf_arrow", _pairs_udtf, Q.query(Q.NATION, last="SELECT dst, src FROM e_"))
