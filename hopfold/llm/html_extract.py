@@ -230,7 +230,7 @@ class TreeModel:
         return out
 
 
-def train(pages: list[tuple[str, str]], temper: float = 0.5) -> TreeModel:
+def train(pages: list[tuple[str, str]], temper: float = 0.25) -> TreeModel:
     """Potentials counted on labelled pages.
 
     An edge potential is the share of each own label under each label of the
@@ -278,7 +278,7 @@ def _truth(page: str, nodes: list[Node]) -> list[int]:
     return [0, *marks]
 
 
-def labelled_pages(n: int = 160, seed: int = 5) -> list[tuple[str, str]]:
+def labelled_pages(n: int = 400, seed: int = 5) -> list[tuple[str, str]]:
     """Page layouts of many kinds with a truth mark on every element of the article."""
     rng = random.Random(seed)
     vocabulary = ["".join(rng.choice(("ra", "lo", "mi", "tes", "on", "ver", "ka", "sti")) for _ in range(rng.randint(1, 4))) for _ in range(300)]
