@@ -47,7 +47,7 @@ class _WordHash(dict):
     """64-bit hash of a word, remembered for a bounded number of words."""
 
     def __missing__(self, word: bytes) -> int:
-        if len(self) >= 400_000:
+        if len(self) >= 100_000:
             self.clear()
         value = self[word] = xxhash.xxh3_64_intdigest(word)
         return value
@@ -211,12 +211,14 @@ def _prefix_pairs(open_ids: DataFrame, texts: DataFrame, size: int, percent: int
     length = F.col("n") - F.ceil(F.col("n") * percent / 100.0) + 1
     lone = F.col("n") - F.count("*").over(whole)
     first = shared.withColumns({"place": F.row_number().over(order), "lone": lone}).where((F.col("place") <= length - F.col("lone")) & (F.col("lo") < F.col("hi")))
-    first = stage(first.select("h", "doc_id", "component", "n"), "prefixes")
+    first = stage(first.select("h", "doc_id", "component", "n", (F.col("place") + F.col("lone")).alias("p")), "prefixes")
     tally = first.groupBy("h", "component").agg(F.count("*").alias("m"))
     main = tally.groupBy("h").agg(F.max_by("component", F.struct("m", "component")).alias("main"), F.count("*").alias("kinds")).where("kinds > 1").select("h", "main")
-    outside = first.join(main, "h").where("component <> main").select("h", F.col("doc_id").alias("x"), F.col("component").alias("cx"), F.col("n").alias("nx"))
-    other = first.select("h", F.col("doc_id").alias("y"), F.col("component").alias("cy"), F.col("n").alias("ny"))
-    fits = (F.col("cx") != F.col("cy")) & (100 * F.least("nx", "ny") >= percent * F.greatest("nx", "ny"))
+    outside = first.join(main, "h").where("component <> main").select("h", F.col("doc_id").alias("x"), F.col("component").alias("cx"), F.col("n").alias("nx"), F.col("p").alias("px"))
+    other = first.select("h", F.col("doc_id").alias("y"), F.col("component").alias("cy"), F.col("n").alias("ny"), F.col("p").alias("py"))
+    # at the first shingle that two sets share, in order of rarity, no more than what comes after it can be shared too
+    most = 1 + F.least(F.col("nx") - F.col("px"), F.col("ny") - F.col("py"))
+    fits = (F.col("cx") != F.col("cy")) & (100 * F.least("nx", "ny") >= percent * F.greatest("nx", "ny")) & ((100 + percent) * most >= percent * (F.col("nx") + F.col("ny")))
     return outside.join(other, "h").where(fits).select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b")).distinct()
 
 
