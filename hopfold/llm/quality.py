@@ -87,8 +87,8 @@ def repeat_words(words: Column, window: int = WINDOW) -> Column:
 MEASURES = ("n_words", "word_chars", "n_symbols", "n_lines", "n_dup_lines", "n_repeat_words", "n_stop_words", "n_upper_words")
 
 
-def measures(docs: DataFrame) -> DataFrame:
-    """``docs`` with a column __hf_<measure> for each of MEASURES.
+def measures(docs: DataFrame, packed: bool = False) -> DataFrame:
+    """``docs`` with a column __hf_<measure> for each of MEASURES, or all of them in one struct __hf_m.
 
     Words and lines are columns of their own first, and so is every measure, so
     that what several expressions need is computed once a row.
@@ -107,7 +107,10 @@ def measures(docs: DataFrame) -> DataFrame:
         "n_stop_words": count(lambda w: F.lower(w).isin(*dict.fromkeys(STOP_WORDS))),
         "n_upper_words": count(lambda w: (F.upper(w) == w) & (F.lower(w) != w)),
     }
-    return bound.withColumns({f"__hf_{k}": v.cast("long") for k, v in found.items()}).drop("__hf_w", "__hf_l")
+    found = {k: v.cast("long") for k, v in found.items()}
+    if packed:
+        return bound.withColumn("__hf_m", F.struct(*[v.alias(k) for k, v in found.items()])).drop("__hf_w", "__hf_l")
+    return bound.withColumns({f"__hf_{k}": v for k, v in found.items()}).drop("__hf_w", "__hf_l")
 
 
 def _measured() -> dict[str, Column]:
@@ -146,7 +149,16 @@ def judge(docs: DataFrame, rules: tuple[Rule, ...] = RULES) -> DataFrame:
 
 
 def keep_good(docs: DataFrame, rules: tuple[Rule, ...] = RULES) -> DataFrame:
-    """The documents that pass, with the columns they came with."""
-    m = _measured()
-    got = measures(docs)
-    return got.where(~base_failed(m) & compile_rules(m, rules)).select(*[F.col(f"`{c}`") for c in docs.columns])
+    """The documents that pass, with the columns they came with.
+
+    The measures of a row are one struct that either stays or goes, so the
+    optimizer cannot write their expressions into a filter several times over.
+    """
+    held = measures(docs, packed=True)
+
+    def passes(s: Column) -> Column:
+        m = {k: s[k] for k in MEASURES}
+        return ~base_failed(m) & compile_rules(m, rules)
+
+    kept = held.withColumn("__hf_kept", F.explode(F.filter(F.array("__hf_m"), passes)))
+    return kept.select(*[F.col(f"`{c}`") for c in docs.columns])

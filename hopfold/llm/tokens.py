@@ -69,7 +69,7 @@ class _Remembered(dict):
 
 
 class Encoder:
-    def __init__(self, path: str | None = None, remembered: int = 200_000):
+    def __init__(self, path: str | None = None, remembered: int = 150_000):
         os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
         from tokenizers import Tokenizer
 
