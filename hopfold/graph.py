@@ -2,6 +2,9 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+from contextlib import contextmanager
+from contextvars import ContextVar
 from dataclasses import dataclass
 
 from pyspark.sql import DataFrame, SparkSession
@@ -87,8 +90,27 @@ def shop(spark: SparkSession, d: str, min_quantity: float | None = None) -> Prop
     return PropertyGraph(shop_vertices(spark, d), edges, bounded(shop_raw_features(spark, d)), 4)
 
 
+#: Whether queries on the thin graph get the whole one for now.
+_WHOLE: ContextVar[bool] = ContextVar("whole_shop", default=False)
+
+
+@contextmanager
+def whole_shop() -> Iterator[None]:
+    """Inside, ``shop_thin`` is ``shop``: every order line stays."""
+    token = _WHOLE.set(True)
+    try:
+        yield
+    finally:
+        _WHOLE.reset(token)
+
+
+def is_whole() -> bool:
+    return _WHOLE.get()
+
+
 def shop_thin(spark: SparkSession, d: str) -> PropertyGraph:
-    return shop(spark, d, 45)
+    """The shop graph of order lines of a quantity of 45 and more (about an eighth of all)."""
+    return shop(spark, d, None if is_whole() else 45)
 
 
 def cobuy(spark: SparkSession, d: str) -> PropertyGraph:

@@ -2,9 +2,9 @@
 
 from __future__ import annotations
 
-from hopfold.queries import distribution, layers, relational, selection, streams, udfs
+from hopfold.queries import distribution, layers, relational, selection, streams, udfs, whole
 
-_FAMILIES = (selection, layers, distribution, relational, udfs, streams)
+_FAMILIES = (selection, layers, distribution, relational, udfs, streams, whole)
 
 QUERIES: dict = {k: v for m in _FAMILIES for k, v in m.QUERIES.items()}
 ORACLES: dict = {k: v for m in _FAMILIES for k, v in m.ORACLES.items()}

@@ -146,7 +146,7 @@ _add("plan_candidates", _plan_candidates, "SELECT * FROM (VALUES (CAST(7 AS BIGI
 def _rebalanced(s, d):
     """Largest part and cut before and after balancing a lopsided placement of the thin shop graph."""
     g = G.shop_thin(s, d)
-    h = S.select_metapaths(g, ((0, 1, 0), (1, 0, 1)))
+    h = S.select_metapaths(g, S.SHOP_PATTERNS if G.is_whole() else ((0, 1, 0), (1, 0, 1)))
     costs = stage(B.static_cost(B.cost_metrics(h, 4)), "costs")
     parts = stage(g.vertices.select("vid", F.when(F.col("vid") % 3 == 0, F.lit(0)).otherwise(F.pmod(F.col("vid"), F.lit(4))).cast("long").alias("part")), "parts")
     induced = stage(B.induced_graph(h), "induced")

@@ -124,15 +124,15 @@ _PAIR = ((0, 1, 0), (1, 0, 1))
 
 
 def _small(s, d):
-    """Two patterns only: their instances number in the tens of thousands."""
-    return S.select_metapaths(G.shop_thin(s, d), _PAIR)
+    """Two patterns on the thin graph: their instances number in the tens of thousands. All patterns on the whole one."""
+    return S.select_metapaths(G.shop_thin(s, d), S.SHOP_PATTERNS if G.is_whole() else _PAIR)
 
 
-_SMALL = "s_ AS (SELECT root, CAST(t // 2 AS BIGINT) AS t, m, e FROM i_ WHERE t IN (0, 2)),\nn_ AS (SELECT *, row_number() OVER (PARTITION BY root, t ORDER BY m, e) - 1 AS i FROM s_)"
+SMALL = "s_ AS (SELECT root, CAST(t // 2 AS BIGINT) AS t, m, e FROM i_ WHERE t IN (0, 2)),\nn_ AS (SELECT *, row_number() OVER (PARTITION BY root, t ORDER BY m, e) - 1 AS i FROM s_)"
 
 
 def _small_sql(last: str, *more: str) -> str:
-    return Q.query(THIN, Q.metapaths(), _SMALL, *more, last=last)
+    return Q.query(THIN, Q.metapaths(), SMALL, *more, last=last)
 
 
 _add("hier_records", lambda s, d: _text(_small(s, d).records), _small_sql("SELECT root, t AS type_rank, root || ',' || m || ',' || e AS leaves FROM s_"))
