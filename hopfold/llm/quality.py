@@ -44,10 +44,12 @@ class Rule:
     high: float | None = None
 
 
+# The symbol bound lies between labelled rows of quality 1 (none has a symbol) and table and menu fragments (0.35 to 0.5 a word);
+# rows of quality 1 have up to 0.34 repeated lines and 0.03 words in capitals, and no labelled junk has more of either.
 RULES = (
     Rule("length", "n_words", None, low=20),
     Rule("word_length", "word_chars", "n_words", low=2.0, high=20.0),
-    Rule("symbols", "n_symbols", "n_words", high=0.5),
+    Rule("symbols", "n_symbols", "n_words", high=0.2),
     Rule("stop_words", "n_stop_words", "n_words", low=0.01),
     Rule("shouting", "n_upper_words", "n_words", high=0.9),
     Rule("repeated_lines", "n_dup_lines", "n_lines", high=0.6),

@@ -86,6 +86,15 @@ def test_query_equals_sql(spark, duck, name):
     assert sorted((tuple(x[c] for c in cols) for x in df.collect()), key=repr) == want
 
 
+def test_quality_rejects_table_and_menu_fragments(spark):
+    prose = " ".join(f"the word{k} of" for k in range(10))
+    menu = "\n".join(f"the word{k} | of part{k}" for k in range(10))  # 0.2 symbols a word: at the bound
+    table = "\n".join(f"the word{k} | of part{k} | item{k}" for k in range(10))  # 2 of 7 words are symbols
+    docs = spark.createDataFrame([(1, prose), (2, menu), (3, table)], "doc_id long, text string")
+    assert {r["doc_id"]: r["kept"] for r in quality.judge(docs).collect()} == {1: True, 2: True, 3: False}
+    assert sorted(r["doc_id"] for r in quality.keep_good(docs).collect()) == [1, 2]
+
+
 def test_encoder_equals_the_library():
     enc = Encoder(remembered=50)
     rng = random.Random(3)
