@@ -3,105 +3,107 @@
 A source is cut into blocks. With weight w a source's block j may not go out
 before slot floor(j / w) and must be out by slot ceil((j + 1) / w); taking among
 the released blocks the one with the earliest deadline keeps every source, after
-every slot, within less than one block of its share. Weights are whole parts of
-a period, after which the schedule repeats, so only one period is scheduled (on
-the driver, bounded by the resolution and the number of sources) and every block
-finds its slot by arithmetic. When a source runs out, the others go on at their
-relative weights from that slot (a new phase); every document is placed once.
+every slot, within less than one block of its share. Weights are taken as they
+are given, as exact fractions, so nothing adds up however many slots there are.
+When a source runs out, the others go on at their relative weights from that
+slot (a new phase); every document is placed once. The schedule is made on the
+driver in one pass over the blocks (not the documents) and kept as eight bytes a
+block; it goes out in rows of ``CHUNK`` blocks of a source.
 
 The order inside a source is a keyed shuffle. Ranks inside a source are found in
 hash ranges with counted offsets, so a source of any size is spread over tasks.
 
 Defined results: a null source is a source of its own; sources without a target
-get ``default`` parts; a weight of zero or less goes out after all others;
+get the weight ``default``; a weight of zero or less goes out after all others;
 repeated rows are placed each; an empty table gives no rows; other columns stay.
 """
 
 from __future__ import annotations
 
 import heapq
-from dataclasses import dataclass
+from array import array
+from collections.abc import Iterator
 from fractions import Fraction
+from itertools import islice
+from math import gcd, lcm
 
-from pyspark.sql import DataFrame, Window
+import numpy as np
+import pyarrow as pa
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 BLOCK_DOCS = 64
-RESOLUTION = 1000
-#: Rows of the slot table that may be broadcast (about 40 bytes and its slots each).
-MOST_BROADCAST = 200_000
+#: Blocks of a source in one row of the slot table.
+CHUNK = 1024
+#: Blocks of the slot table that may be broadcast (eight bytes each).
+MOST_BROADCAST = 1_000_000
 
 
-def period_slots(parts: dict[str, int]) -> dict[str, list[int]]:
-    """Slots of each source in one period of sum(parts) slots, earliest deadline first."""
-    period = sum(parts.values())
+def turns(parts: dict[str, int]) -> Iterator[str]:
+    """The source of slot 0, 1, ... without end, earliest deadline first; the weight of a source is its share of the parts."""
+    total = sum(parts.values())
     waiting = [(0, s) for s in sorted(parts)]  # (release, source)
     heapq.heapify(waiting)
     ready: list[tuple[int, str]] = []
     sent = dict.fromkeys(parts, 0)
-    out: dict[str, list[int]] = {s: [] for s in parts}
-
-    def deadline(s: str) -> int:
-        return -(-(sent[s] + 1) * period // parts[s])
-
-    for slot in range(period):
+    slot = 0
+    while True:
         while waiting and waiting[0][0] <= slot:
             s = heapq.heappop(waiting)[1]
-            heapq.heappush(ready, (deadline(s), s))
+            heapq.heappush(ready, (-(-(sent[s] + 1) * total // parts[s]), s))
         due, s = heapq.heappop(ready)
         if due <= slot:
             raise AssertionError("a deadline was missed")
-        out[s].append(slot)
+        yield s
         sent[s] += 1
-        if sent[s] < parts[s]:
-            heapq.heappush(waiting, (sent[s] * period // parts[s], s))
-    return out
+        heapq.heappush(waiting, (sent[s] * total // parts[s], s))
+        slot += 1
 
 
-def whole_parts(weights: dict[str, float], resolution: int = RESOLUTION) -> dict[str, int]:
-    """Weights as whole parts of about ``resolution``, none below one (largest remainders get what is left)."""
-    total = sum(Fraction(w).limit_denominator(10**6) for w in weights.values())
-    exact = {s: Fraction(w).limit_denominator(10**6) * max(resolution, len(weights)) / total for s, w in weights.items()}
-    parts = {s: max(1, int(x)) for s, x in exact.items()}
-    for s in sorted(exact, key=lambda s: (int(exact[s]) - exact[s], s)):
-        if sum(parts.values()) >= max(resolution, len(weights)):
-            break
-        parts[s] += 1
-    return parts
-
+def period_slots(parts: dict[str, int]) -> dict[str, list[int]]:
+    """Slots of each source in one period of sum(parts) slots, earliest deadline first."""
+    out: dict[str, list[int]] = {s: [] for s in parts}
+    for slot, s in enumerate(islice(turns(parts), sum(parts.values()))):
+        out[s].append(slot)
+    return out
 
-@dataclass(frozen=True)
-class Stretch:
-    """Blocks lo..hi-1 of a source in one phase: block b goes to start + (i // parts) * period + slots[i % parts], i = b - lo."""
 
-    source: str
-    lo: int
-    hi: int
-    start: int
-    parts: int
-    period: int
-    slots: list[int]
+def whole_parts(weights: dict[str, float]) -> dict[str, int]:
+    """Whole numbers in exactly the proportion of the weights; zero for a weight of zero or less."""
+    exact = {s: max(Fraction(w), Fraction(0)) for s, w in weights.items()}
+    scale = lcm(*[x.denominator for x in exact.values()])
+    parts = {s: int(x * scale) for s, x in exact.items()}
+    common = gcd(*parts.values()) or 1
+    return {s: p // common for s, p in parts.items()}
 
 
-def phases(blocks: dict[str, int], parts: dict[str, int]) -> list[Stretch]:
-    out, left, sent, start = [], {s: n for s, n in blocks.items() if n > 0}, dict.fromkeys(blocks, 0), 0
+def schedule(blocks: dict[str, int], weights: dict[str, float]) -> dict[str, array]:
+    """The slot of every block of every source, phase after phase."""
+    parts, left, slot = whole_parts(weights), {s: n for s, n in blocks.items() if n > 0}, 0
+    out = {s: array("q") for s in left}
     while left:
         active = {s: parts[s] for s in left if parts[s] > 0} or dict.fromkeys(left, 1)
-        slots, period = period_slots(active), sum(active.values())
-        length = min((left[s] - 1) // active[s] * period + slots[s][(left[s] - 1) % active[s]] + 1 for s in active)
-        for s in active:
-            n = length // period * active[s] + sum(x < length % period for x in slots[s])
-            if n:
-                out.append(Stretch(s, sent[s], sent[s] + n, start, active[s], period, slots[s]))
-                sent[s] += n
-                left[s] -= n
-                if not left[s]:
-                    del left[s]
-        start += length
+        for s in turns(active):
+            out[s].append(slot)
+            slot += 1
+            left[s] -= 1
+            if not left[s]:
+                del left[s]
+                break
     return out
 
 
-def place(docs: DataFrame, weights: dict[str, float] | None = None, power: float = 0.5, default: float | None = None, block_docs: int = BLOCK_DOCS, resolution: int = RESOLUTION, seed: int = 7) -> DataFrame:
+def slot_table(spark: SparkSession, slots: dict[str, array]) -> DataFrame:
+    """(__hf_s, __hf_chunk, __hf_slots): the slots of ``CHUNK`` blocks of a source in a row."""
+    cuts = [(s, lo) for s, at in slots.items() for lo in range(0, len(at), CHUNK)]
+    flat = np.concatenate([np.zeros(0, np.int64), *[np.frombuffer(at, np.int64) for at in slots.values()]])
+    ends = np.cumsum([0, *[min(CHUNK, len(slots[s]) - lo) for s, lo in cuts]])
+    lists = pa.ListArray.from_arrays(pa.array(ends, pa.int32()), pa.array(flat, pa.int64()))
+    schema = "__hf_s string, __hf_chunk long, __hf_slots array<long>"
+    return spark.createDataFrame(pa.table([pa.array([s for s, _ in cuts], pa.string()), pa.array([lo // CHUNK for _, lo in cuts], pa.int64()), lists], names=["__hf_s", "__hf_chunk", "__hf_slots"]), schema)
+
+
+def place(docs: DataFrame, weights: dict[str, float] | None = None, power: float = 0.5, default: float | None = None, block_docs: int = BLOCK_DOCS, seed: int = 7) -> DataFrame:
     """``docs`` with __hf_source, __hf_block, __hf_slot and __hf_position (0-based place in the mix).
 
     Without ``weights`` a source of n documents gets the weight n ** power.
@@ -121,20 +123,12 @@ def place(docs: DataFrame, weights: dict[str, float] | None = None, power: float
     else:
         fallback = min((w for w in weights.values() if w > 0), default=1.0) if default is None else default
         target = {s: weights.get(s[1:] if s != "null" else None, fallback) for s in sizes}
-    positive = {s: w for s, w in target.items() if w > 0}
-    parts = dict.fromkeys(sizes, 0) | (whole_parts(positive, resolution) if positive else {})
     blocks = {s: -(-n // block_docs) for s, n in sizes.items()}
-    plan = phases(blocks, parts)
-
-    def slot_of(s: Stretch, b: int) -> int:
-        i = b - s.lo
-        return s.start + i // s.parts * s.period + s.slots[i % s.parts]
-
+    slots = schedule(blocks, target)
     # the last block of a source may be short; what follows it moves up by what is missing
-    short = sorted((slot_of(s, s.hi - 1), blocks[s.source] * block_docs - sizes[s.source]) for s in plan if s.hi == blocks[s.source] and sizes[s.source] % block_docs)
-    rows = [(s.source, s.lo, s.hi, s.start, s.parts, s.period, s.slots) for s in plan]
-    table = spark.createDataFrame(rows, "__hf_s string, __hf_lo long, __hf_hi long, __hf_begin long, __hf_parts long, __hf_period long, __hf_slots array<long>")
-    if len(rows) <= MOST_BROADCAST:
+    short = sorted((slots[s][-1], n * block_docs - sizes[s]) for s, n in blocks.items() if sizes[s] % block_docs)
+    table = slot_table(spark, slots)
+    if sum(blocks.values()) <= MOST_BROADCAST:
         table = F.broadcast(table)
 
     inside = Window.partitionBy("__hf_source", "__hf_range").orderBy("doc_id", "__hf_tie")
@@ -142,9 +136,9 @@ def place(docs: DataFrame, weights: dict[str, float] | None = None, power: float
     ranked = spread.withColumn("__hf_tie", tie).withColumn("__hf_row", F.row_number().over(inside) - 1).join(offsets, ["__hf_source", "__hf_range"])
     rank = F.col("__hf_before") + F.col("__hf_row")
     ranked = ranked.withColumns({"__hf_block": F.floor(rank / block_docs), "__hf_in": rank % block_docs})
-    step = F.col("__hf_block") - F.col("__hf_lo")
-    slot = F.col("__hf_begin") + F.floor(step / F.col("__hf_parts")) * F.col("__hf_period") + F.get(F.col("__hf_slots"), (step % F.col("__hf_parts")).cast("int"))
-    placed = ranked.join(table, (F.col("__hf_source") == F.col("__hf_s")) & (F.col("__hf_block") >= F.col("__hf_lo")) & (F.col("__hf_block") < F.col("__hf_hi"))).withColumn("__hf_slot", slot)
+    chunk = F.floor(F.col("__hf_block") / CHUNK)
+    slot = F.get(F.col("__hf_slots"), (F.col("__hf_block") % CHUNK).cast("int"))
+    placed = ranked.join(table, (F.col("__hf_source") == F.col("__hf_s")) & (chunk == F.col("__hf_chunk"))).withColumn("__hf_slot", slot)
     missing = F.lit(0).cast("long")
     if short:
         pairs = F.array(*[F.struct(F.lit(a).cast("long").alias("at"), F.lit(b).cast("long").alias("by")) for a, b in short])

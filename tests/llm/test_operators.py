@@ -7,6 +7,8 @@ import itertools
 import random
 import re
 import zlib
+from collections import Counter
+from fractions import Fraction
 
 import numpy as np
 import pytest
@@ -229,6 +231,42 @@ def test_pfair_deviation_and_whole_results(spark):
     assert sorted(r["doc_id"] for r in got) == list(range(1000))
 
 
+def most_off(slots, weights, until):
+    """Largest distance of a source from its given share after any of the first ``until`` slots, in blocks."""
+    total, worst = sum(map(Fraction, weights.values())), 0
+    for s, at in slots.items():
+        share = Fraction(weights[s]) / total
+        for j, t in enumerate(x for x in at if x < until):
+            worst = max(worst, abs(j - share * t), abs(j + 1 - share * (t + 1)))  # before and after its own slot, where it is furthest off
+    return worst
+
+
+def test_deviation_is_from_the_given_weights_over_long_runs():
+    equal = dict.fromkeys("abc", 1 / 3)
+    slots = mixing.schedule(dict.fromkeys("abc", 4000), equal)
+    assert sorted(itertools.chain(*slots.values())) == list(range(12_000))
+    assert most_off(slots, equal, 12_000) < 1
+    many = {"hot": 0.5} | {f"s{k}": 0.5 / 2000 for k in range(2000)}
+    slots = mixing.schedule({"hot": 5000} | {f"s{k}": 3 for k in range(2000)}, many)
+    assert most_off(slots, many, 8000) < 1  # before the first of them runs out
+    roots = {s: n**0.5 for s, n in (("a", 700_001), ("b", 90_017), ("c", 12))}
+    slots = mixing.schedule({"a": 9000, "b": 9000, "c": 9000}, roots)
+    assert most_off(slots, roots, max(slots["a"]) + 1) < 1
+
+
+@pytest.mark.parametrize("broadcast", [0, 1_000_000])
+def test_slots_of_many_chunks(spark, monkeypatch, broadcast):
+    monkeypatch.setattr(mixing, "CHUNK", 4)
+    monkeypatch.setattr(mixing, "MOST_BROADCAST", broadcast)
+    rows = [(k, "abc"[k % 7 % 3]) for k in range(700)]
+    got = mixing.mix_order(spark.createDataFrame(rows, "doc_id long, source string"), weights={"a": 1.0, "b": 2.0, "c": 0.0}, block_docs=8).collect()
+    assert sorted(r["position"] for r in got) == list(range(700)) and sorted(r["doc_id"] for r in got) == list(range(700))
+    sizes = Counter(s for _, s in rows)
+    slots = mixing.schedule({f"={s}": -(-n // 8) for s, n in sizes.items()}, {"=a": 1.0, "=b": 2.0, "=c": 0.0})
+    assert all(slots[f"={r['source']}"][r["block"]] == r["slot"] for r in got)
+    assert min(slots["=c"]) > max(*slots["=a"], *slots["=b"])
+
+
 def test_main_text_of_unseen_layouts():
     model = html_extract.default_model()
     good = total = 0
