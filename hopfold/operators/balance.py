@@ -2,7 +2,8 @@
 
 from __future__ import annotations
 
-from dataclasses import dataclass
+from dataclasses import dataclass, field
+from functools import reduce
 
 import numpy as np
 from pyspark.sql import DataFrame, Window
@@ -146,51 +147,61 @@ def grow_region(induced: DataFrame, members: DataFrame, seed_vid: int, budget: f
 
 @dataclass
 class Plan:
-    moves: list[tuple[int, int, int]]  # vid, from, to
+    moves: list[tuple[int, int, int]]  # vid, from, to: those that are not in a table of ``ranges``
     cut: int
     factor: float
+    ranges: list[DataFrame] = field(default_factory=list)  # (vid, to), written after every ``most_moves`` moves
 
 
 def rebalance(induced: DataFrame, parts: DataFrame, costs: DataFrame, plans: int = PLANS, threshold: float = THRESHOLD, most_moves: int = 100_000) -> tuple[DataFrame, list[Plan]]:
-    """New (vid, part) and the plans looked at. Every overloaded part keeps a connected region within the mean cost;
-    what is left goes to the lightest parts; of several plans with other seeds the one that cuts fewest edges wins.
+    """New (vid, part) and the plans looked at. Every overloaded part keeps a region within the mean cost, connected unless
+    all that its seed reaches fits; what is left goes to the lightest parts; of several plans with other seeds the one
+    that cuts fewest edges wins.
 
-    Moves are lists on the driver, checked against ``most_moves``; larger candidate sets go part by part as ranges.
+    Candidates stream through the driver in order of cost, all of them. It holds the loads of the parts and at most
+    ``most_moves`` moves; more are written as tables, a range of the order in each.
     """
     per = {r["part"]: r["cost"] for r in balance_factor(costs, parts).collect()}  # a row for each part
     mean = sum(per.values()) / max(1, len(per))
     over = sorted(p for p, c in per.items() if mean and c > threshold * mean)
-    spark = parts.sparkSession
     best: Plan | None = None
     all_plans: list[Plan] = []
     for k in range(plans if over else 0):
         moves: list[tuple[int, int, int]] = []
+        ranges: list[DataFrame] = []
         load = dict(per)
         for p in over:
             members = parts.where(F.col("part") == p).join(costs.select(F.col("root").alias("vid"), "cost"), "vid", "left").select("vid", F.coalesce("cost", F.lit(0.0)).alias("cost"))
             seed = members.orderBy(draw(F.col("vid"), "plan", k), "vid").first()["vid"]
             rest = grow_region(induced, members, seed, mean).where("not keep and cost > 0").orderBy(F.col("cost").desc(), "vid")
-            for r in rest.limit(most_moves).toLocalIterator():
+            for r in rest.toLocalIterator():
                 to = min((c, q) for q, c in load.items() if q != p)[1]
                 if load[to] + r["cost"] >= load[p]:
                     continue
                 load[p] -= r["cost"]
                 load[to] += r["cost"]
                 moves.append((r["vid"], p, to))
-        cut = cut_edges(induced, apply_moves(parts, moves)).first()["cut"]
-        plan = Plan(moves, cut, max(load.values()) / mean)
+                if len(moves) >= most_moves:
+                    ranges.append(stage(_move_table(parts, moves), "moves"))
+                    moves = []
+        cut = cut_edges(induced, apply_moves(parts, moves, ranges)).first()["cut"]
+        plan = Plan(moves, cut, max(load.values()) / mean, ranges)
         all_plans.append(plan)
         if best is None or (plan.cut, plan.factor) < (best.cut, best.factor):
             best = plan
-    del spark
-    return (apply_moves(parts, best.moves) if best else parts), all_plans
+    return (apply_moves(parts, best.moves, best.ranges) if best else parts), all_plans
 
 
-def apply_moves(parts: DataFrame, moves: list[tuple[int, int, int]]) -> DataFrame:
-    if not moves:
+def _move_table(parts: DataFrame, moves: list[tuple[int, int, int]]) -> DataFrame:
+    return parts.sparkSession.createDataFrame([(v, t) for v, _, t in moves], "vid long, to long")
+
+
+def apply_moves(parts: DataFrame, moves: list[tuple[int, int, int]], ranges: list[DataFrame] | None = None) -> DataFrame:
+    tables = [*(ranges or []), *([_move_table(parts, moves)] if moves else [])]
+    if not tables:
         return parts
-    m = parts.sparkSession.createDataFrame([(v, t) for v, _, t in moves], "vid long, to long")
-    return parts.join(F.broadcast(m), "vid", "left").select("vid", F.coalesce("to", "part").alias("part"))
+    m = reduce(DataFrame.unionByName, tables)
+    return parts.join(m if ranges else F.broadcast(m), "vid", "left").select("vid", F.coalesce("to", "part").alias("part"))
 
 
 def place(df: DataFrame, parts: DataFrame, key: str, k: int) -> DataFrame:
