@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from dataclasses import dataclass, field
 from functools import reduce
+from itertools import count
 
 import numpy as np
 from pyspark.sql import DataFrame, Window
@@ -122,23 +123,28 @@ def cut_edges(induced: DataFrame, parts: DataFrame) -> DataFrame:
     return induced.join(pa, "a").join(pb, "b").agg(F.count(F.when(F.col("pa") != F.col("pb"), 1)).alias("cut"))
 
 
-def grow_region(induced: DataFrame, members: DataFrame, seed_vid: int, budget: float, levels: int = 12) -> DataFrame:
+def grow_region(induced: DataFrame, members: DataFrame, seed_vid: int, budget: float) -> DataFrame:
     """(vid, keep): members of one part in breadth-first order from a seed; those within the budget of cost stay.
 
-    ``members`` is (vid, cost). The order is (distance, vid); vertices the search does not reach come last.
+    ``members`` is (vid, cost). The order is (distance, vid), however long the
+    search goes on; vertices it does not reach come last, when all that it reaches fit.
     """
     both = induced.unionByName(induced.select(F.col("b").alias("a"), F.col("a").alias("b"))).distinct()
     inside = both.join(members.select(F.col("vid").alias("a")), "a", "left_semi").join(members.select(F.col("vid").alias("b")), "b", "left_semi")
     inside = stage(inside.select("a", "b"), "inside")
     reached = members.where(F.col("vid") == seed_vid).select("vid", F.lit(0).alias("dist"))
     frontier = reached
-    for k in range(1, levels + 1):
+    for k in count(1):
         nxt = frontier.select(F.col("vid").alias("a")).join(inside, "a").select(F.col("b").alias("vid")).distinct().join(reached, "vid", "left_anti")
         frontier = stage(nxt.select("vid", F.lit(k).alias("dist")), "frontier")
         if frontier.isEmpty():
             break
         reached = reached.unionByName(frontier)
-    ordered = members.join(reached, "vid", "left").withColumn("dist", F.coalesce("dist", F.lit(levels + 1)))
+        if k % 16 == 0:
+            reached = stage(reached, "reached")
+            if (members.join(reached, "vid").agg(F.sum("cost")).first()[0] or 0.0) > budget:
+                break  # nothing further off can stay
+    ordered = members.join(reached, "vid", "left").withColumn("dist", F.coalesce("dist", F.lit(k + 1)))
     spent = F.sum("cost").over(Window.partitionBy("dist").orderBy("vid"))
     per = ordered.groupBy("dist").agg(F.sum("cost").alias("c"))
     upto = per.select("dist", F.coalesce(F.sum("c").over(Window.orderBy("dist").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0.0)).alias("upto"))  # a row a level

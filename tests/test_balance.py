@@ -14,3 +14,12 @@ def test_no_candidate_is_left_out_beyond_most_moves(spark):
     assert len(few_plans[0].ranges) > 1 and not all_plans[0].ranges
     assert few_plans[0].factor == all_plans[0].factor < B.THRESHOLD
     assert sorted(map(tuple, few.collect())) == sorted(map(tuple, all_.collect()))
+
+
+def test_region_grows_in_breadth_first_order_beyond_twelve_levels(spark):
+    order = [(7 * k) % 29 for k in range(29)]  # a path whose ids do not rise along it
+    induced = spark.createDataFrame(list(zip(order, order[1:])), "a long, b long")
+    members = spark.createDataFrame([(v, 1.0) for v in [*order, 100]], "vid long, cost double")
+    for budget in (14, 25, 29):
+        got = {r["vid"] for r in B.grow_region(induced, members, order[0], float(budget)).collect() if r["keep"]}
+        assert got == set(order[:budget])
