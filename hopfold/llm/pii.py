@@ -5,8 +5,8 @@ cards, IPv4 addresses, social security numbers, bank accounts, secrets and
 names after a form of address. The normal form of an entity and a key give its surrogate:
 digits become digits, letters letters of the same case, separators stay, a card
 keeps a valid check digit if it had one, an address stays in its block of
-documentation addresses, a name is built of syllables for the gender of its form
-of address and in its script. Equal entities get equal surrogates in all
+documentation addresses, a name is built of Latin syllables for the gender of its
+form of address. Equal entities get equal surrogates in all
 documents. Two checks keep distinct entities distinct: surrogates that several
 entities share, or that are themselves entities of the corpus, are drawn again
 with another salt, until none is left or a counter is appended.
@@ -30,7 +30,7 @@ from hopfold.llm.common import stage
 # Patterns by kind, tried in this order (Java regular expressions).
 PATTERNS = {
     "email": r"(?<![A-Za-z0-9._%+\-\u00C0-\u024F])[A-Za-z0-9\u00C0-\u024F][A-Za-z0-9._%+\-\u00C0-\u024F]{0,63}@[A-Za-z0-9\-]{1,63}(?:\.[A-Za-z0-9\-]{1,63}){0,8}\.[A-Za-z]{2,24}",
-    "secret": r"(?i:\b(?:api[_-]?key|access[_-]?key|secret|token|password|passwd|pwd)\b)[\"']?\s*[:=]\s*[\"']?[A-Za-z0-9_\-/+=.]{8,512}|\bAKIA[0-9A-Z]{16}\b|\bgh[pousr]_[A-Za-z0-9]{20,255}\b|\bsk-[A-Za-z0-9]{20,255}\b",
+    "secret": r"(?i:\b(?:api[_-]?key|access[_-]?key|secret|token|password|passwd|pwd)\b)[\"']?\s*[:=]\s*[\"']?[A-Za-z0-9_\-/+=.]{8,}|\bAKIA[0-9A-Z]{16}\b|\bgh[pousr]_[A-Za-z0-9]{20,}\b|\bsk-[A-Za-z0-9]{20,}\b",
     "iban": r"\b[A-Z]{2}[0-9]{2}(?: ?[A-Z0-9]{4}){3,7}(?: ?[A-Z0-9]{1,3})?\b",
     "card": r"\b[0-9](?:[ \-]?[0-9]){12,18}\b",
     "ssn": r"\b[0-9]{3}-[0-9]{2}-[0-9]{4}\b",

@@ -231,6 +231,14 @@ def test_pfair_deviation_and_whole_results(spark):
     assert sorted(r["doc_id"] for r in got) == list(range(1000))
 
 
+def test_long_secrets_are_replaced_to_their_end(spark):
+    body = "Ab3" * 300
+    rows = [(1, f"token = {body} end"), (2, f"see ghp_{body} end")]
+    for r in pii.with_surrogates(spark.createDataFrame(rows, "doc_id long, text string"), "k").collect():
+        assert r["n_entities"] == 1 and r["text"].endswith(" end") and body[-9:] + " end" not in r["text"]
+        assert len(r["text"]) == len(dict(rows)[r["doc_id"]])
+
+
 def most_off(slots, weights, until):
     """Largest distance of a source from its given share after any of the first ``until`` slots, in blocks."""
     total, worst = sum(map(Fraction, weights.values())), 0
