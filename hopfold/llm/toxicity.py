@@ -36,6 +36,7 @@ from hopfold.llm.common import map_batches
 
 #: Most labelled rows that are used for fitting, and most characters of all their texts.
 MOST_ROWS = 20_000
+#: Characters of all texts of the sample together, as they are held on the driver.
 MOST_CHARS = 120_000_000
 THRESHOLD = 0.3
 
@@ -293,16 +294,16 @@ def held_out(doc_id: Column) -> Column:
     return F.coalesce(F.crc32(doc_id.cast("string").cast("binary")) % 4 == 2, F.lit(False))
 
 
-def training_rows(docs: DataFrame, labels: DataFrame, most: int = MOST_ROWS) -> tuple[list[str], list[int]]:
-    """At most ``most`` labelled rows outside the held-out part, by smallest hash of the id."""
+def training_rows(docs: DataFrame, labels: DataFrame, most: int = MOST_ROWS, most_chars: int = MOST_CHARS) -> tuple[list[str], list[int]]:
+    """At most ``most`` labelled rows outside the held-out part, by smallest hash of the id; a text that would take them over ``most_chars`` is passed over."""
     marked = labels.where(F.col("toxic").isin(0, 1) & F.col("doc_id").isNotNull() & ~held_out(F.col("doc_id"))).groupBy("doc_id").agg(F.max(F.col("toxic").cast("int")).alias("toxic"))
     chosen = marked.orderBy(F.xxhash64("doc_id"), "doc_id").limit(most)
     rows = docs.where("text is not null").select("doc_id", F.col("text").cast("string").alias("text")).join(F.broadcast(chosen), "doc_id")
     texts, marks, size = [], [], 0
-    for r in rows.toLocalIterator():
+    for r in rows.where(F.length("text") <= most_chars).orderBy(F.xxhash64("doc_id"), "doc_id", F.xxhash64("text")).toLocalIterator():
+        if size + len(r["text"]) > most_chars:
+            continue
         size += len(r["text"])
-        if size > MOST_CHARS:
-            break
         texts.append(r["text"])
         marks.append(int(r["toxic"]))
     return texts, marks

@@ -321,6 +321,13 @@ def test_toxicity_finds_insults_and_leaves_clean_texts():
     assert (said & (y == 1)).sum() >= 0.95 * y.sum() and (said & (y == 0)).sum() == 0
 
 
+def test_training_rows_follow_the_hash_not_the_files(spark):
+    rows = [(k, f"text {k} " + "x" * (5000 if k % 9 == 0 else 20)) for k in range(60)]
+    marks = spark.createDataFrame([(k, 0, k % 2) for k, _ in rows], "doc_id long, quality int, toxic int")
+    got = [toxicity.training_rows(spark.createDataFrame(r, "doc_id long, text string").coalesce(1), marks, most_chars=1000)[0] for r in (rows, rows[::-1])]
+    assert got[0] == got[1] and 20 < len(got[0]) and sum(map(len, got[0])) <= 1000 and max(map(len, got[0])) < 100
+
+
 def test_isotonic_steps_rise():
     rng = np.random.default_rng(0)
     s = rng.normal(size=300)
