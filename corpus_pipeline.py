@@ -14,6 +14,9 @@ from pyspark.sql import functions as F
 from hopfold.llm import decontaminate, mixing, near_dedup, quality, simple8b
 from hopfold.llm.common import new_path, part_count, table
 
+#: Similarity in percent from which documents are near duplicates in the pipeline (the query of operator 7 has 85).
+NEAR_PERCENT = 80
+
 
 def quality_rules(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Operator 4: documents that fail the base rule or a rule of the table go."""
@@ -21,8 +24,8 @@ def quality_rules(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFram
 
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Operator 7: the document with the smallest id of each group stays."""
-    return near_dedup.drop_near_duplicates(docs)
+    """Operator 7 at a similarity of 0.8 or more: the document with the smallest id of each group stays."""
+    return near_dedup.drop_near_duplicates(docs, percent=NEAR_PERCENT)
 
 
 def decontamination(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -171,6 +171,17 @@ def test_near_duplicates_equal_brute_force(spark):
         assert (r["component_id"], r["n_shingles"], r["kept"]) == (find(r["doc_id"]), len(sets[r["doc_id"]]), find(r["doc_id"]) == r["doc_id"])
 
 
+def test_pipeline_drops_copies_from_four_fifths_on(spark):
+    import corpus_pipeline as cp
+
+    base = [f"w{k}" for k in range(104)]  # 100 shingles
+    near, far = [*base[:94], *[f"x{k}" for k in range(10)]], [*base[:90], *[f"y{k}" for k in range(14)]]  # 90 and 86 of 100 in common: 0.818 and 0.754
+    rows = [(k, " ".join(d)) for k, d in enumerate((base, near, far))]
+    assert 100 * len(shingles(rows[0][1]) & shingles(rows[1][1])) < near_dedup.PERCENT * len(shingles(rows[0][1]) | shingles(rows[1][1]))
+    got = cp.near_duplicates(spark, spark.createDataFrame(rows, "doc_id long, text string"), SMALL).collect()
+    assert sorted(r["doc_id"] for r in got) == [0, 2]
+
+
 @pytest.mark.parametrize("block_rows", [3, 200_000])
 def test_contamination_in_blocks_equals_brute_force(spark, block_rows):
     rng = random.Random(2)
