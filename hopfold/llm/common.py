@@ -11,8 +11,11 @@ from pyspark.sql import functions as F
 from hopfold.session import ship
 from hopfold.staging import new_path, shared_dir, stage
 
-__all__ = ["SPACES", "map_batches", "new_path", "part_count", "shared_dir", "split_words", "stage", "table"]
+__all__ = ["SPACES", "join_counted", "map_batches", "new_path", "part_count", "shared_dir", "sieved", "split_words", "stage", "table"]
 
+#: Bytes of rows that a Python worker gets at once: memory does not grow with the length of the texts.
+BATCH_BYTES = 8 << 20
+_BYTES, _DEFAULT = "spark.sql.execution.arrow.maxBytesPerBatch", "67108864b"
 #: Separators of words where the contracts say ``[^\x20\x09-\x0D]+``.
 SPACES = " \t\n\x0b\x0c\r"
 
@@ -32,6 +35,52 @@ def split_words(text: Column) -> Column:
 
 
 def map_batches(df: DataFrame, run: Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]], schema) -> DataFrame:
-    """``mapInArrow`` with this package at hand in the workers."""
-    ship(df.sparkSession)
+    """``mapInArrow`` with this package at hand in the workers, in batches of a bounded size.
+
+    The bound is a setting of the running session; a session with a bound of its own keeps it.
+    """
+    spark = df.sparkSession
+    ship(spark)
+    if spark.conf.get(_BYTES) == _DEFAULT:
+        spark.conf.set(_BYTES, str(BATCH_BYTES))
     return df.mapInArrow(run, schema)
+
+
+#: Bits of a sieve at most (64 MB when broadcast); a sieve for more keys than that lets more rows through, and none is built where half would pass.
+SIEVE_BITS = 2**29
+_PAGE_BITS = 32_768
+
+
+def sieved(rows: DataFrame, keys: DataFrame, names: list[str]) -> DataFrame:
+    """``rows`` without most of those whose columns ``names`` are not in ``keys`` (a staged table of distinct keys).
+
+    A bit map of the hashed keys is broadcast, in pages of 4 KB: no key is lost, and
+    about one other row in sixteen stays. Its size is bounded by ``SIEVE_BITS``.
+    """
+    count = keys.count()
+    bits = min(SIEVE_BITS, max(_PAGE_BITS, 1 << (16 * count).bit_length()))
+    if 2 * count > bits:
+        return rows
+    place = F.pmod(F.xxhash64(*names), F.lit(bits))
+    page, at = (place / _PAGE_BITS).cast("int"), F.pmod(place, F.lit(_PAGE_BITS)).cast("int")
+    pages = keys.select(page.alias("__hf_page"), at.cast("long").alias("at")).groupBy("__hf_page").agg(F.bitmap_construct_agg("at").alias("__hf_bits"))
+    byte = F.conv(F.hex(F.substring("__hf_bits", F.floor(at / 8).cast("int") + 1, F.lit(1))), 16, 10).cast("int")
+    joined = rows.join(F.broadcast(pages), page == F.col("__hf_page")).where(F.getbit(byte, at % 8) == 1)
+    return joined.drop("__hf_page", "__hf_bits")
+
+
+#: Keys with more than this share of all rows are joined by broadcast; there are fewer of them than its inverse.
+HOT_SHARE = 1 / 5000
+
+
+def join_counted(rows: DataFrame, table: DataFrame, names: list[str], n: str) -> DataFrame:
+    """Inner join of ``rows`` with a staged ``table`` of distinct keys whose column ``n`` counts the rows of each key.
+
+    Keys with a large share of all rows would each fill one task: they are joined by
+    broadcast (at most 1 / HOT_SHARE of them), the others by a shuffle.
+    """
+    total = table.agg(F.sum(n)).first()[0] or 0
+    hot = F.col(n) > total * HOT_SHARE
+    many = F.broadcast(table.where(hot))
+    cold = rows.join(F.broadcast(table.where(hot).select(*names)), names, "left_anti").join(table.where(~hot), names)
+    return rows.join(many, names).unionByName(cold).drop(n)
