@@ -35,6 +35,7 @@ ESCAPE = 1
 #: Ids in a word by selector; widths are what 60 bits leave for each. Fixed values of the code.
 COUNTS = (240, 0, 60, 30, 20, 15, 12, 10, 8, 7, 6, 5, 4, 3, 2, 1)
 WIDTHS = tuple(0 if n in (240, 0) else 60 // n for n in COUNTS)
+_TAKES = np.array([max(1, n) for n in COUNTS], np.int16)
 
 BLOCK_SCHEMA = "part int, block int, part_start long, n_ids long, doc_ids array<long>, counts array<long>, offsets array<int>, escapes array<int>, words binary"
 
@@ -59,10 +60,9 @@ def pack(ids: np.ndarray, counts: np.ndarray) -> tuple[np.ndarray, np.ndarray, n
     ends = np.cumsum(counts)
     if not n:
         return np.empty(0, np.uint64), np.zeros(len(counts), np.int32), np.empty(0, np.int32)
-    left = np.repeat(ends, counts) - np.arange(n)
+    left = np.minimum(np.repeat(ends, counts) - np.arange(n), COUNTS[0]).astype(np.uint8)
     bits = _bits(ids)
-    best = np.zeros(n, np.int16)  # selector; 0 stands for none yet, as escape
-    take = np.ones(n, np.int16)
+    best = np.full(n, ESCAPE, np.uint8)  # selector: an escape where not even one id fits
     widest = {1: bits}  # running maxima over 1, 2, 4 ... ids
 
     def over(k: int) -> np.ndarray:
@@ -86,11 +86,9 @@ def pack(ids: np.ndarray, counts: np.ndarray) -> tuple[np.ndarray, np.ndarray, n
         k, width = COUNTS[selector], WIDTHS[selector]
         if not k or (k > 4 and _longest_run(bits <= width) < k):
             continue
-        fits = (over(k) <= width) & (left >= k)
-        best[fits], take[fits] = selector, k
-    best[(take == 1) & (bits > 60)] = ESCAPE
+        np.copyto(best, np.uint8(selector), where=(over(k) <= width) & (left >= k))
 
-    jump, starts, at = take.tolist(), [], 0
+    jump, starts, at = _TAKES[best].tolist(), [], 0
     push = starts.append
     while at < n:
         push(at)
@@ -147,25 +145,32 @@ def write(docs: DataFrame, path: str, order: list[Column] | None = None, end_id:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         enc, part = encoder(vocabulary), TaskContext.get().partitionId()
-        held: list[tuple[int | None, np.ndarray]] = []
+        held: list[tuple[pa.Array, np.ndarray, np.ndarray]] = []  # documents, their counts, their ids
         block = start = size = 0
 
         def closed() -> pa.RecordBatch:
-            counts = np.array([len(x) for _, x in held], np.int64)
-            words, offsets, escapes = pack(np.concatenate([x for _, x in held]), counts)
+            counts = np.concatenate([c for _, c, _ in held])
+            words, offsets, escapes = pack(np.concatenate([x for _, _, x in held]), counts)
+            docs = pa.concat_arrays([d for d, _, _ in held])
             return pa.RecordBatch.from_arrays(
                 [
                     pa.array([part], pa.int32()), pa.array([block], pa.int32()), pa.array([start], pa.int64()), pa.array([int(counts.sum())], pa.int64()),
-                    pa.array([[d for d, _ in held]], pa.list_(pa.int64())), pa.array([counts], pa.list_(pa.int64())), pa.array([offsets], pa.list_(pa.int32())),
+                    pa.ListArray.from_arrays(pa.array([0, len(docs)], pa.int32()), docs), pa.array([counts], pa.list_(pa.int64())), pa.array([offsets], pa.list_(pa.int32())),
                     pa.array([escapes], pa.list_(pa.int32())), pa.array([words.astype("<u8").tobytes()], pa.binary()),
                 ],
                 names=["part", "block", "part_start", "n_ids", "doc_ids", "counts", "offsets", "escapes", "words"],
             )
 
         for batch in batches:
-            for doc, text in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
-                held.append((doc, enc.array(text.as_py(), end_id)))
-                size += len(held[-1][1])
+            ids, counts = enc.column(batch.column(1), end_id)
+            upto, done = np.cumsum(counts), 0
+            while done < len(counts):
+                before = int(upto[done - 1]) if done else 0
+                full = int(np.searchsorted(upto, before + BLOCK - size))  # the document that fills the block
+                stop = min(full + 1, len(counts))
+                held.append((batch.column(0)[done:stop], counts[done:stop], ids[before : upto[stop - 1]]))
+                size += int(upto[stop - 1]) - before
+                done = stop
                 if size >= BLOCK:
                     yield closed()
                     held, block, start, size = [], block + 1, start + size, 0

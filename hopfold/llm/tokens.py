@@ -4,7 +4,10 @@ The library cuts a text at word borders, spells every piece in the byte
 alphabet and merges the pieces one by one, so a piece seen before need not be
 merged again. ``Encoder`` cuts at a subset of those borders (before every run of
 non-space characters), remembers the ids of what it has seen up to a bounded
-number of pieces, and has the library's model merge the rest. A text in which a
+number of pieces, and has the library's model merge the rest. Columns of texts
+are cut and their distinct pieces found by Arrow, and ids are laid out by numpy,
+so Python looks at each distinct piece of a batch once; pieces that come again
+are remembered. A text in which a
 special token of the vocabulary is spelled out, or a vocabulary with another
 way of cutting, is left to the library whole. Tests compare with the library.
 """
@@ -17,6 +20,8 @@ import os
 from array import array
 
 import numpy as np
+import pyarrow as pa
+import pyarrow.compute as pc
 import regex
 
 VOCABULARY = "byte_bpe_50k.json"
@@ -24,6 +29,13 @@ VOCABULARY = "byte_bpe_50k.json"
 # The public cutting rule of byte-level vocabularies of this kind (fixed value).
 _PIECE = regex.compile(r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+")
 
+#: Space that is not one blank, or one or two line feeds, between two words; and the marks that ``_pieces`` adds itself (Arrow's syntax).
+_UNEVEN = (
+    r"^ | $|  | \n|\n |\n\n\n|\n\n$|[\x00\x02-\x04\t\x0b-\x0d\x1c-\x1f\x{85}\x{a0}\x{1680}\x{2000}-\x{200a}\x{2028}\x{2029}\x{202f}\x{205f}\x{3000}]"
+)
+#: One mark between a letter and a blank is a piece of its own (Arrow's syntax).
+_MARKED = r"(\pL)([.,;:!?|]) "
+
 
 def vocabulary_path(name: str = VOCABULARY) -> str:
     from hopfold import _tokenizer_assets
@@ -56,17 +68,39 @@ class _Remembered(dict):
     def __init__(self, make, most: int):
         super().__init__()
         self.make, self.most, self.old = make, most, {}
+        self.once: set[str] = set()
 
-    def __missing__(self, key: str) -> bytes:
+    def _kept(self, key: str, value: bytes) -> bytes:
         if len(self) >= self.most:
             self.old = dict(self)
             self.clear()
-        value = self.old.get(key)
-        if value is None:
-            value = self.make(key)
         self[key] = value
         return value
 
+    def __missing__(self, key: str) -> bytes:
+        value = self.old.get(key)
+        return self._kept(key, self.make(key) if value is None else value)
+
+    def all(self, keys: list[str], again: list[bool]) -> list[bytes]:
+        """The values of many keys; those that are new are kept if ``again`` says so, or if they were new not long ago."""
+        out, get, make = [], self.get, self.make
+        if len(self.once) > self.most:
+            self.once = set()
+        for key, often in zip(keys, again, strict=True):
+            value = get(key)
+            if value is None:
+                value = self.old.get(key)
+                if value is not None:
+                    self._kept(key, value)
+                else:
+                    value = make(key)
+                    if often or key in self.once:
+                        self._kept(key, value)
+                    else:
+                        self.once.add(key)
+            out.append(value)
+        return out
+
 
 class Encoder:
     def __init__(self, path: str | None = None, remembered: int = 150_000):
@@ -84,8 +118,8 @@ class Encoder:
         self.first = first.pop() if len(first) == 1 else None
         self.tokenize = self.lib.model.tokenize
         self.spelling = _Spelling()
-        self.words = _Remembered(self._word, remembered // 8)
-        self.spaced = _Remembered(self._spaced, remembered)
+        self.words = _Remembered(self._word, remembered // 4)
+        self.spaced = _Remembered(self._piece, remembered)
         self.line_end = self._word("\n") if self.by_piece else b""
 
     def _merge(self, piece: str) -> bytes:
@@ -94,14 +128,16 @@ class Encoder:
     def _word(self, word: str) -> bytes:
         return b"".join(map(self._merge, _PIECE.findall(word)))
 
-    def _spaced(self, word: str) -> bytes:
-        """The ids of a blank and the word after it; a word with one mark at its end is looked up without it."""
-        if word.isalpha():
-            return array("I", [t.id for t in self.tokenize("\u0120" + (word if word.isascii() else word.translate(self.spelling)))]).tobytes()
-        head = word[:-1]
-        if head.isalpha() and word[-1] in ".,;:!?|":
-            return self.spaced[head] + self.words[word[-1]]
-        return self._word(" " + word)
+    def _piece(self, piece: str) -> bytes:
+        """The ids of a piece: a word at the start of the text (after a mark) or of a line, a mark at a word, or a word after a blank."""
+        first = piece[0]
+        if first == "\n":
+            return self.line_end + self.words[piece[1:]]
+        if first in "\x00\x04":
+            return self.words[piece[1:]]
+        if piece.isalpha():
+            return array("I", [t.id for t in self.tokenize("\u0120" + (piece if piece.isascii() else piece.translate(self.spelling)))]).tobytes()
+        return self._word(" " + piece)
 
     def packed(self, text: str | None) -> bytes:
         """The ids of a text as unsigned 32-bit numbers of this machine's byte order."""
@@ -109,27 +145,63 @@ class Encoder:
             return b""
         if not self.by_piece or (self.special and (self.first is None or self.first in text) and self.special.search(text)):
             return array("I", self.lib.encode(text, add_special_tokens=False).ids).tobytes()
-        if text.replace("\n", " ").split(" ") != text.split():  # runs of space, other space, or space at an end
-            return b"".join(map(self.words.__getitem__, _PIECE.findall(text)))
-        out: list[bytes] = []
-        words, spaced, line_end = self.words, self.spaced.__getitem__, self.line_end
-        for line in text.split("\n"):
-            head, *rest = line.split(" ")
-            out.append(words[head])
-            out += map(spaced, rest)
-            out.append(line_end)
-        out.pop()
-        return b"".join(out)
-
-    def count(self, text: str | None) -> int:
-        return len(self.packed(text)) // 4
+        return b"".join(map(self.words.__getitem__, _PIECE.findall(text)))
+
+    def _pieces(self, texts: pa.Array) -> tuple[pa.Array, dict[str, bytes]]:
+        """Each text as pieces with a blank between them and a mark at its end; and the ids of texts that are a piece as a whole."""
+        texts = pc.fill_null(texts, "")
+        if self.by_piece:
+            whole = pc.match_substring_regex(texts, _UNEVEN).to_numpy(zero_copy_only=False)
+        else:
+            whole = np.ones(len(texts), bool)
+        if self.by_piece and self.special:
+            maybe = pc.match_substring(texts, self.first).to_numpy(zero_copy_only=False) if self.first else np.ones(len(texts), bool)
+            for k in np.flatnonzero(maybe & ~whole):
+                whole[k] = self.special.search(texts[k].as_py()) is not None
+        rows = np.flatnonzero(whole)
+        known = {f"\x03{k}": self.packed(texts[k].as_py()) for k in rows.tolist()}
+        cut = pc.binary_join_element_wise("\x00", pc.replace_substring(texts, "\n", " \n"), " \x02", "")
+        cut = pc.replace_substring_regex(cut, _MARKED, "\\1 \x04\\2 ")
+        if len(rows):
+            cut = pc.replace_with_mask(cut, pa.array(whole), pa.array([f"\x03{k} \x02" for k in rows.tolist()], cut.type))
+        return cut, known
+
+    def _coded(self, texts: pa.Array, end: bytes) -> tuple[list[bytes], np.ndarray, np.ndarray, np.ndarray]:
+        """(ids of the distinct pieces, number of ids of each, the pieces of all texts by index, index of each text's last piece)."""
+        cut, known = self._pieces(texts)
+        known["\x02"] = end
+        lists = pc.split_pattern(cut, " ")
+        coded = lists.flatten().dictionary_encode()
+        at, names = coded.indices.to_numpy(), coded.dictionary.to_pylist()
+        own = {k: known[names[k]] for k in np.flatnonzero(pc.match_substring_regex(coded.dictionary, "^[\x02\x03]")).tolist()}
+        for k in own:
+            names[k] = "\x00"
+        held = self.spaced.all(names, (np.bincount(at) > 1).tolist())
+        for k, ids in own.items():
+            held[k] = ids
+        sizes = np.fromiter(map(len, held), np.int64, len(held)) // 4
+        return held, sizes, at, lists.offsets.to_numpy()[1:] - lists.offsets[0].as_py() - 1
+
+    def counts(self, texts: pa.Array) -> np.ndarray:
+        """The number of ids of every text of a column."""
+        if not len(texts):
+            return np.empty(0, np.int64)
+        _, sizes, at, last = self._coded(texts, b"")
+        return np.diff(np.cumsum(sizes[at])[last], prepend=0)
+
+    def column(self, texts: pa.Array, end: int) -> tuple[np.ndarray, np.ndarray]:
+        """The ids of all texts of a column, ``end`` after each, and the number of each text's."""
+        if not len(texts):
+            return np.empty(0, np.uint32), np.empty(0, np.int64)
+        held, sizes, at, last = self._coded(texts, array("I", [end]).tobytes())
+        n = sizes[at]
+        upto = np.cumsum(n)
+        shift = (np.cumsum(sizes) - sizes)[at] - (upto - n)  # from a place in the result to one among the distinct pieces
+        ids = np.frombuffer(b"".join(held), np.uint32)[np.repeat(shift, n) + np.arange(upto[-1])]
+        return ids, np.diff(upto[last], prepend=0)
 
     def encode(self, text: str | None) -> list[int]:
-        return self.array(text).tolist()
-
-    def array(self, text: str | None, end: int | None = None) -> np.ndarray:
-        ids = self.packed(text)
-        return np.frombuffer(ids if end is None else ids + array("I", [end]).tobytes(), np.uint32)
+        return np.frombuffer(self.packed(text), np.uint32).tolist()
 
 
 @functools.lru_cache(maxsize=2)
