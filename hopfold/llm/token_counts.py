@@ -19,7 +19,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from hopfold.llm.common import map_batches
+from hopfold.llm.common import map_batches, stage
 from hopfold.llm.tokens import encoder
 
 RANGE = 256
@@ -31,7 +31,7 @@ def length_histogram(docs: DataFrame, vocabulary: str | None = None) -> DataFram
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         enc, counts = encoder(vocabulary), Counter()
         for batch in batches:
-            counts.update(enc.count(text.as_py()) for text in batch.column(0))
+            counts.update(enc.counts(batch.column(0)).tolist())
         yield pa.RecordBatch.from_arrays([pa.array(list(counts), pa.int64()), pa.array(list(counts.values()), pa.int64())], names=["n_tokens", "n"])
 
     return map_batches(docs.select(F.col("text").cast("string")), run, "n_tokens long, n long").groupBy("n_tokens").agg(F.sum("n").alias("n_docs"))
@@ -57,7 +57,7 @@ def with_suffix_sums(histogram: DataFrame) -> DataFrame:
 
 
 def token_counts(docs: DataFrame, vocabulary: str | None = None) -> DataFrame:
-    return with_suffix_sums(length_histogram(docs, vocabulary))
+    return with_suffix_sums(stage(length_histogram(docs, vocabulary), "lengths"))  # read twice, encoded once
 
 
 def truncated_total(sums: DataFrame, limit: int) -> int:
