@@ -2,7 +2,7 @@
 
 Every three consecutive lines of a document are a window, named by 128 bits of
 hash. A window found more than once keeps its first occurrence in the order
-(doc_id, place); every later one covers its three lines, covered places of a
+(doc_id, place, text hash); every later one covers its three lines, covered places of a
 document are merged to ranges, and the lines in them go. Only built-in column
 functions run: windows are counted with partial aggregation, and the lines of a
 document are cut by slices between the merged ranges, linear in its lines.
@@ -10,7 +10,8 @@ document are cut by slices between the merged ranges, linear in its lines.
 Defined results: a null text stays null and has no lines; an empty text has one
 empty line; texts of fewer than three lines have no window; a window of blank
 lines never counts as repeated; rows that share ``doc_id`` and text are one
-document and are treated alike; ``doc_id`` null sorts before all others; other
+document and are treated alike; texts under one ``doc_id`` are documents of
+their own, in the order of their hash where their windows share a place; ``doc_id`` null sorts before all others; other
 columns are ignored by ``dedup_lines`` and kept by ``without_repeated_lines``.
 """
 
@@ -19,6 +20,8 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from hopfold.llm.common import join_counted, stage
+
 WINDOW = 3
 
 
@@ -50,18 +53,25 @@ def windows(docs: DataFrame, window: int = WINDOW) -> DataFrame:
     return hashed.select("d", "t", F.explode(runs).alias("w")).select("d", "t", F.col("w.at").alias("at"), F.col("w.a").alias("a"), F.col("w.b").alias("b"))
 
 
+def _place() -> Column:
+    """Document, line and (where one id has several texts) 31 bits of the text's hash in one sortable number."""
+    d, at, t = F.coalesce(F.col("d"), F.lit(-(2**63)).cast("long")), F.col("at"), F.pmod("t", F.lit(2**31))
+    half = F.lit(2**31).cast("decimal(10,0)")
+    whole = (d.cast("decimal(20,0)") * half + at).cast("decimal(29,0)")
+    return (whole * half + t).cast("decimal(38,0)")
+
+
 def _repeated(found: DataFrame) -> DataFrame:
-    """(a, b, fd, fp): windows that occur twice or more, with their first place; d and at pack into one sortable decimal."""
-    place = (F.coalesce(F.col("d"), F.lit(-(2**63)).cast("long")).cast("decimal(20,0)") * F.lit(2**31).cast("decimal(10,0)") + F.col("at")).cast("decimal(38,0)")
-    rows = found.select("a", "b", place.alias("place"))
-    return rows.groupBy("a", "b").agg(F.min("place").alias("first"), F.max("place").alias("last")).where("first < last")
+    """(a, b, first, n): windows that occur twice or more, with their first place and number."""
+    rows = found.select("a", "b", _place().alias("place"))
+    return rows.groupBy("a", "b").agg(F.min("place").alias("first"), F.max("place").alias("last"), F.count("*").alias("n")).where("first < last").drop("last")
 
 
 def covered(docs: DataFrame, window: int = WINDOW) -> DataFrame:
     """(d, t, ranges): merged line ranges [lo, hi) of later occurrences; only documents that have some."""
-    found = windows(docs, window)
-    place = (F.coalesce(F.col("d"), F.lit(-(2**63)).cast("long")).cast("decimal(20,0)") * F.lit(2**31).cast("decimal(10,0)") + F.col("at")).cast("decimal(38,0)")
-    later = found.join(_repeated(found), ["a", "b"]).where(place > F.col("first")).select("d", "t", "at")
+    found = stage(windows(docs, window), "windows")
+    repeated = stage(_repeated(found), "repeated")
+    later = join_counted(found, repeated, ["a", "b"], "n").where(_place() > F.col("first")).select("d", "t", "at")
     p = F.col("p")
     starts = F.filter(p, lambda x, i: (i == 0) | (x > F.get(p, i - 1) + window))
     ends = F.transform(F.filter(p, lambda x, i: (i == F.size(p) - 1) | (F.get(p, i + 1) > x + window)), lambda x: x + window)

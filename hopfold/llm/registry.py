@@ -69,7 +69,7 @@ FROM d_ LEFT JOIN words_ a USING (rid) LEFT JOIN items_ b USING (rid)
 WITH d_ AS (SELECT row_number() OVER () AS rid, doc_id, text, string_split(text, chr(10)) AS l FROM documents),
 win_ AS (SELECT rid, doc_id, i, l[i] AS x, l[i+1] AS y, l[i+2] AS z FROM (SELECT rid, doc_id, l, unnest(range(1, len(l) - 1)) AS i FROM d_ WHERE len(l) >= 3)
   WHERE NOT (trim(translate(l[i] || l[i+1] || l[i+2], chr(9) || chr(13) || chr(11) || chr(12), '    ')) = '')),
-norm_ AS (SELECT rid, doc_id, i, CASE WHEN trim(x) = '' THEN NULL ELSE x END AS x, CASE WHEN trim(y) = '' THEN NULL ELSE y END AS y, CASE WHEN trim(z) = '' THEN NULL ELSE z END AS z FROM win_),
+norm_ AS (SELECT rid, doc_id, i, CASE WHEN trim(translate(x, chr(9) || chr(13) || chr(11) || chr(12), '    ')) = '' THEN NULL ELSE x END AS x, CASE WHEN trim(translate(y, chr(9) || chr(13) || chr(11) || chr(12), '    ')) = '' THEN NULL ELSE y END AS y, CASE WHEN trim(translate(z, chr(9) || chr(13) || chr(11) || chr(12), '    ')) = '' THEN NULL ELSE z END AS z FROM win_),
 later_ AS (SELECT rid, i FROM (SELECT rid, i, row_number() OVER (PARTITION BY x, y, z ORDER BY doc_id, i) AS r FROM norm_) WHERE r > 1),
 gone_ AS (SELECT DISTINCT rid, i + k AS p FROM later_, (SELECT unnest([0, 1, 2]) AS k)),
 lines_ AS (SELECT rid, l[p] AS line, p FROM (SELECT rid, l, unnest(range(1, len(l) + 1)) AS p FROM d_)),
