@@ -1,30 +1,35 @@
 """Mixing sources to target weights by proportionate-fair scheduling.
 
-A source is cut into blocks. With weight w a source's block j may not go out
-before slot floor(j / w) and must be out by slot ceil((j + 1) / w); taking among
-the released blocks the one with the earliest deadline keeps every source, after
-every slot, within less than one block of its share. Weights are taken as they
-are given, as exact fractions, so nothing adds up however many slots there are.
-When a source runs out, the others go on at their relative weights from that
-slot (a new phase); every document is placed once. The schedule is made on the
-driver in one pass over the blocks (not the documents) and kept as eight bytes a
-block; it goes out in rows of ``CHUNK`` blocks of a source.
+A source is cut into blocks. The mix that is aimed at gives every source its
+share of each moment: with weight w it has sent min(w * v, blocks) when the
+common clock v has passed, and all sources together have filled one slot for
+each block sent. When a source runs out, the clock goes faster and the others go
+on at their relative weights. Block j of a source may not go out before the slot
+in which that mix begins it and must be out by the slot in which the mix ends
+it; taking among the released blocks the one with the earliest deadline meets
+every deadline, because in any run of slots the mix itself has room for all
+blocks that begin and end there. So every source is, after every slot, within
+less than one block of the mix. Weights are taken as they are given, as whole
+numbers in exact proportion, so nothing adds up however many slots there are.
+The schedule is made on the driver in one pass over the blocks (not the
+documents): every block costs the logarithm of the number of sources, and 16
+bytes; it goes out in rows of ``CHUNK`` blocks of a source.
 
 The order inside a source is a keyed shuffle. Ranks inside a source are found in
 hash ranges with counted offsets, so a source of any size is spread over tasks.
 
 Defined results: a null source is a source of its own; sources without a target
-get the weight ``default``; a weight of zero or less goes out after all others;
-repeated rows are placed each; an empty table gives no rows; other columns stay.
+get the weight ``default``; sources of a weight of zero or less go out after all
+others, in equal shares; repeated rows are placed each; an empty table gives no
+rows; other columns stay.
 """
 
 from __future__ import annotations
 
 import heapq
 from array import array
-from collections.abc import Iterator
+from bisect import bisect_left
 from fractions import Fraction
-from itertools import islice
 from math import gcd, lcm
 
 import numpy as np
@@ -35,39 +40,10 @@ from pyspark.sql import functions as F
 BLOCK_DOCS = 64
 #: Blocks of a source in one row of the slot table.
 CHUNK = 1024
-#: Blocks of the slot table that may be broadcast (eight bytes each).
+#: Blocks of the slot table that may be broadcast (16 bytes each).
 MOST_BROADCAST = 1_000_000
 
 
-def turns(parts: dict[str, int]) -> Iterator[str]:
-    """The source of slot 0, 1, ... without end, earliest deadline first; the weight of a source is its share of the parts."""
-    total = sum(parts.values())
-    waiting = [(0, s) for s in sorted(parts)]  # (release, source)
-    heapq.heapify(waiting)
-    ready: list[tuple[int, str]] = []
-    sent = dict.fromkeys(parts, 0)
-    slot = 0
-    while True:
-        while waiting and waiting[0][0] <= slot:
-            s = heapq.heappop(waiting)[1]
-            heapq.heappush(ready, (-(-(sent[s] + 1) * total // parts[s]), s))
-        due, s = heapq.heappop(ready)
-        if due <= slot:
-            raise AssertionError("a deadline was missed")
-        yield s
-        sent[s] += 1
-        heapq.heappush(waiting, (sent[s] * total // parts[s], s))
-        slot += 1
-
-
-def period_slots(parts: dict[str, int]) -> dict[str, list[int]]:
-    """Slots of each source in one period of sum(parts) slots, earliest deadline first."""
-    out: dict[str, list[int]] = {s: [] for s in parts}
-    for slot, s in enumerate(islice(turns(parts), sum(parts.values()))):
-        out[s].append(slot)
-    return out
-
-
 def whole_parts(weights: dict[str, float]) -> dict[str, int]:
     """Whole numbers in exactly the proportion of the weights; zero for a weight of zero or less."""
     exact = {s: max(Fraction(w), Fraction(0)) for s, w in weights.items()}
@@ -77,30 +53,72 @@ def whole_parts(weights: dict[str, float]) -> dict[str, int]:
     return {s: p // common for s, p in parts.items()}
 
 
-def schedule(blocks: dict[str, int], weights: dict[str, float]) -> dict[str, array]:
-    """The slot of every block of every source, phase after phase."""
-    parts, left, slot = whole_parts(weights), {s: n for s, n in blocks.items() if n > 0}, 0
-    out = {s: array("q") for s in left}
-    while left:
-        active = {s: parts[s] for s in left if parts[s] > 0} or dict.fromkeys(left, 1)
-        for s in turns(active):
-            out[s].append(slot)
-            slot += 1
-            left[s] -= 1
-            if not left[s]:
-                del left[s]
-                break
+class FluidMix:
+    """The mix aimed at: a source with ``parts`` p has sent min(p * v, blocks) at clock v."""
+
+    def __init__(self, blocks: dict[str, int], parts: dict[str, int]):
+        ends = sorted((Fraction(n, parts[s]), s) for s, n in blocks.items())  # when a source runs out
+        self.parts, self.ends = parts, [(blocks[s], parts[s]) for _, s in ends]
+        self.near = [n / p for n, p in self.ends]
+        sent, rate = 0, sum(parts[s] for s in blocks)
+        self.spans = [(sent, rate)]  # blocks of sources that ran out, and parts of the others
+        for n, p in self.ends:
+            sent, rate = sent + n, rate - p
+            self.spans.append((sent, rate))
+
+    def slots(self, source: str, j: int) -> tuple[int, int]:
+        """Slots filled, whole part and rest (0 or 1), when ``j`` blocks of the source are sent."""
+        p = self.parts[source]
+        k = bisect_left(self.near, j / p)  # near enough; the neighbours are compared exactly
+        while k and j * self.ends[k - 1][1] <= self.ends[k - 1][0] * p:
+            k -= 1
+        while k < len(self.ends) and j * self.ends[k][1] > self.ends[k][0] * p:
+            k += 1
+        sent, rate = self.spans[k]
+        whole, rest = divmod(rate * j, p)
+        return sent + whole, int(rest > 0)
+
+
+def fair_slots(blocks: dict[str, int], parts: dict[str, int], first: int = 0) -> dict[str, array]:
+    """The slot, from ``first`` on, of every block of every source, earliest deadline first among those released."""
+    mix, out = FluidMix(blocks, parts), {s: array("q") for s in blocks}
+    waiting = [(0, s) for s in sorted(blocks)]  # (release, source)
+    ready: list[tuple[int, str]] = []  # (deadline, source)
+    for slot in range(sum(blocks.values())):
+        while waiting and waiting[0][0] <= slot:
+            s = heapq.heappop(waiting)[1]
+            whole, rest = mix.slots(s, len(out[s]) + 1)
+            heapq.heappush(ready, (whole + rest, s))
+        due, s = heapq.heappop(ready)
+        if due <= slot:
+            raise AssertionError("a deadline was missed")
+        out[s].append(first + slot)
+        if len(out[s]) < blocks[s]:
+            heapq.heappush(waiting, (mix.slots(s, len(out[s]))[0], s))
     return out
 
 
-def slot_table(spark: SparkSession, slots: dict[str, array]) -> DataFrame:
-    """(__hf_s, __hf_chunk, __hf_slots): the slots of ``CHUNK`` blocks of a source in a row."""
+def schedule(blocks: dict[str, int], weights: dict[str, float]) -> dict[str, array]:
+    """The slot of every block of every source; sources without weight follow the others."""
+    parts = whole_parts({s: weights[s] for s in blocks})
+    live = {s: n for s, n in blocks.items() if n > 0 and parts[s] > 0}
+    last = {s: n for s, n in blocks.items() if n > 0 and parts[s] == 0}
+    return fair_slots(live, {s: parts[s] for s in live}) | fair_slots(last, dict.fromkeys(last, 1), sum(live.values()))
+
+
+def slot_table(spark: SparkSession, slots: dict[str, array], sizes: dict[str, int], block_docs: int) -> DataFrame:
+    """(__hf_s, __hf_chunk, __hf_slots, __hf_starts): slots, and first places in the mix, of ``CHUNK`` blocks of a source in a row."""
+    held = np.full(sum(map(len, slots.values())), block_docs, np.int64)
+    for s, at in slots.items():
+        held[at[-1]] = sizes[s] - (len(at) - 1) * block_docs  # the last block of a source may be short
+    starts = np.cumsum(held) - held
     cuts = [(s, lo) for s, at in slots.items() for lo in range(0, len(at), CHUNK)]
     flat = np.concatenate([np.zeros(0, np.int64), *[np.frombuffer(at, np.int64) for at in slots.values()]])
-    ends = np.cumsum([0, *[min(CHUNK, len(slots[s]) - lo) for s, lo in cuts]])
-    lists = pa.ListArray.from_arrays(pa.array(ends, pa.int32()), pa.array(flat, pa.int64()))
-    schema = "__hf_s string, __hf_chunk long, __hf_slots array<long>"
-    return spark.createDataFrame(pa.table([pa.array([s for s, _ in cuts], pa.string()), pa.array([lo // CHUNK for _, lo in cuts], pa.int64()), lists], names=["__hf_s", "__hf_chunk", "__hf_slots"]), schema)
+    ends = pa.array(np.cumsum([0, *[min(CHUNK, len(slots[s]) - lo) for s, lo in cuts]]), pa.int32())
+    columns = [pa.array([s for s, _ in cuts], pa.string()), pa.array([lo // CHUNK for _, lo in cuts], pa.int64())]
+    columns += [pa.ListArray.from_arrays(ends, pa.array(x, pa.int64())) for x in (flat, starts[flat])]
+    schema = "__hf_s string, __hf_chunk long, __hf_slots array<long>, __hf_starts array<long>"
+    return spark.createDataFrame(pa.table(columns, names=["__hf_s", "__hf_chunk", "__hf_slots", "__hf_starts"]), schema)
 
 
 def place(docs: DataFrame, weights: dict[str, float] | None = None, power: float = 0.5, default: float | None = None, block_docs: int = BLOCK_DOCS, seed: int = 7) -> DataFrame:
@@ -125,9 +143,7 @@ def place(docs: DataFrame, weights: dict[str, float] | None = None, power: float
         target = {s: weights.get(s[1:] if s != "null" else None, fallback) for s in sizes}
     blocks = {s: -(-n // block_docs) for s, n in sizes.items()}
     slots = schedule(blocks, target)
-    # the last block of a source may be short; what follows it moves up by what is missing
-    short = sorted((slots[s][-1], n * block_docs - sizes[s]) for s, n in blocks.items() if sizes[s] % block_docs)
-    table = slot_table(spark, slots)
+    table = slot_table(spark, slots, sizes, block_docs)
     if sum(blocks.values()) <= MOST_BROADCAST:
         table = F.broadcast(table)
 
@@ -137,13 +153,9 @@ def place(docs: DataFrame, weights: dict[str, float] | None = None, power: float
     rank = F.col("__hf_before") + F.col("__hf_row")
     ranked = ranked.withColumns({"__hf_block": F.floor(rank / block_docs), "__hf_in": rank % block_docs})
     chunk = F.floor(F.col("__hf_block") / CHUNK)
-    slot = F.get(F.col("__hf_slots"), (F.col("__hf_block") % CHUNK).cast("int"))
-    placed = ranked.join(table, (F.col("__hf_source") == F.col("__hf_s")) & (chunk == F.col("__hf_chunk"))).withColumn("__hf_slot", slot)
-    missing = F.lit(0).cast("long")
-    if short:
-        pairs = F.array(*[F.struct(F.lit(a).cast("long").alias("at"), F.lit(b).cast("long").alias("by")) for a, b in short])
-        missing = F.aggregate(pairs, F.lit(0).cast("long"), lambda acc, x: acc + F.when(x["at"] < F.col("__hf_slot"), x["by"]).otherwise(F.lit(0)))
-    placed = placed.withColumn("__hf_position", F.col("__hf_slot") * block_docs + F.col("__hf_in") - missing)
+    of_block = lambda c: F.get(F.col(c), (F.col("__hf_block") % CHUNK).cast("int"))
+    placed = ranked.join(table, (F.col("__hf_source") == F.col("__hf_s")) & (chunk == F.col("__hf_chunk")))
+    placed = placed.withColumns({"__hf_slot": of_block("__hf_slots"), "__hf_position": of_block("__hf_starts") + F.col("__hf_in")})
     return placed.select(*[F.col(f"`{c}`") for c in docs.columns], "__hf_source", "__hf_block", "__hf_slot", "__hf_position")
 
 
