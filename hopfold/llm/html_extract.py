@@ -13,8 +13,8 @@ Text of a block: character references decoded, white space to one space,
 trimmed; blocks join in page order by a line feed. A block ends at the start or
 end of any block-level element. ``br`` is white space.
 
-Defined results: null, empty and textless pages give an empty text; unclosed and
-stray tags are accepted; repeated rows are extracted each; other columns are
+Defined results: null, empty and textless pages give an empty text; a page
+without any tag is all article; unclosed and stray tags are accepted; repeated rows are extracted each; other columns are
 ignored.
 """
 
@@ -48,8 +48,11 @@ ENDS = {"li": {"li"}, "dt": {"dt", "dd"}, "dd": {"dt", "dd"}, "tr": {"tr", "td",
 ENDS_P = BLOCK - {"td", "th", "tr", "tbody", "thead", "tfoot", "caption", "body", "html", "head", "option", "select", "textarea", "title", "legend"}
 STOP = frozenset("table ul ol dl div article section body select html aside nav main header footer form blockquote menu".split())
 
-_TOKEN = re.compile(r"<!--.*?(?:-->|\Z)|<![^>]*>|<\?[^>]*>|<(/?)([a-zA-Z][a-zA-Z0-9:_-]*)((?:[^>\"']|\"[^\"]*\"|'[^']*')*)>", re.S)
-_ATTR = re.compile(r"([a-zA-Z_:][-\w:.]*)(?:\s*=\s*(\"[^\"]*\"|'[^']*'|[^\s>]+))?")
+# A tag ends at the first ">" outside a quoted value; a quote opens a value only after "=", as in browsers.
+_VALUE = r"=\s*(?>\"[^\"]*\"|'[^']*'|[^\s>]*)"
+_TOKEN = re.compile(rf"<!--(?>-?>|.*?(?:--!?>|\Z))|<[!?][^>]*(?:>|\Z)|</(?![a-zA-Z])[^>]*(?:>|\Z)|<(/?)([a-zA-Z][^\s/>]*)((?>{_VALUE}|[^>=]+)*+)(?:>|\Z)", re.S)
+_ATTR = re.compile(r"([^\s=/>\"']+)\s*=\s*(\"[^\"]*\"|'[^']*'|[^\s>]+)")
+_BODY = re.compile(r"<(?:html|body)(?=[\s/>])", re.I)
 _SPACE = re.compile(r"[ \t\n\r\f\v   　]+")
 _NAME_PART = re.compile(r"[a-z]+")
 _KEYS = ("class", "id", "role", "itemprop", "aria-label")
@@ -73,6 +76,12 @@ class Node:
     linked: int = 0
     total: int = 0
     kids: int = 0
+    kind: str = "block"
+
+
+@functools.cache
+def _end_of(tag: str) -> re.Pattern:
+    return re.compile(rf"</{tag}(?=[\s/>])[^>]*>", re.I)
 
 
 def parse(page: str) -> tuple[list[Node], list[tuple[int, int | None, str]]]:
@@ -80,6 +89,9 @@ def parse(page: str) -> tuple[list[Node], list[tuple[int, int | None, str]]]:
     nodes = [Node("#", -1)]
     events: list[tuple[int, int | None, str]] = []
     stack = [0]
+    if not _BODY.search(page):  # a browser adds the body that is not written
+        nodes.append(Node("body", 0))
+        stack.append(1)
     at, n = 0, len(page)
 
     def text(raw: str) -> None:
@@ -129,10 +141,10 @@ def parse(page: str) -> tuple[list[Node], list[tuple[int, int | None, str]]]:
         nodes.append(Node(tag, stack[-1], frozenset(names)))
         nodes[stack[-1]].kids += 1
         me = len(nodes) - 1
-        if tag in VOID or m.group(3).endswith("/") and tag not in BLOCK:
+        if tag in VOID:
             continue
         if tag in RAW:
-            end = re.compile(rf"</{tag}\s*>", re.I).search(page, at)
+            end = _end_of(tag).search(page, at)
             at = end.end() if end else (n if tag in ("script", "style") else at)
             continue
         stack.append(me)
@@ -140,7 +152,7 @@ def parse(page: str) -> tuple[list[Node], list[tuple[int, int | None, str]]]:
 
 
 def measure(nodes: list[Node], events: list[tuple[int, int | None, str]]) -> None:
-    """Letters of each element: its own, in links, and in all below it."""
+    """Letters of each element: its own, in links, and in all below it; and the kind of its edge."""
     for node, end, raw in events:
         if end is None:
             nodes[node].own += len(raw.strip())
@@ -156,6 +168,9 @@ def measure(nodes: list[Node], events: list[tuple[int, int | None, str]]) -> Non
         if x.parent >= 0:
             nodes[x.parent].total += x.total
             nodes[x.parent].linked += x.linked
+    held = any(_holds(x) for x in nodes)
+    for x in nodes[1:]:
+        x.kind = edge_kind(x, nodes[x.parent], held)
 
 
 def _size(n: int) -> int:
@@ -168,8 +183,15 @@ def unary_features(x: Node) -> tuple[str, ...]:
     return (f"tag={x.tag}", f"own={_size(x.own)}", f"total={_size(x.total)}", f"links={share}")
 
 
-def edge_kind(x: Node) -> str:
-    """Pair potentials depend on what kind of element hangs on the edge."""
+def _holds(x: Node) -> bool:
+    """Whether an element says of itself that it holds an article."""
+    return x.tag in ("article", "main") or bool(x.names & GOOD and x.tag in BLOCK and not x.names & BAD)
+
+
+def edge_kind(x: Node, parent: Node, held: bool) -> str:
+    """Pair potentials depend on what kind of element hangs on the edge; ``held``: some element of the page says that it holds an article."""
+    if x.tag == "header" and parent.tag in ("article", "main", "section"):
+        return "lead"
     if x.tag in ("nav", "header", "footer", "aside", "form", "menu", "dialog", "button"):
         return "frame"
     if x.names & BAD:
@@ -178,6 +200,8 @@ def edge_kind(x: Node) -> str:
         return "core"
     if x.names & GOOD:
         return "good"
+    if not held and (x.tag in ("html", "body") or parent.tag in ("html", "body")):
+        return "bare"
     return "block" if x.tag in BLOCK else "inline"
 
 
@@ -199,7 +223,7 @@ class TreeModel:
         local[0] = [1.0, 1e-9]
         up = [[1.0, 1.0] for _ in nodes]
         sent: list[tuple[float, float]] = [(1.0, 1.0)] * n
-        pairs = [self.pair[edge_kind(x)] for x in nodes]
+        pairs = [self.pair[x.kind] for x in nodes]
         for k in range(n - 1, 0, -1):
             b0, b1 = local[k][0] * up[k][0], local[k][1] * up[k][1]
             t = pairs[k]
@@ -246,11 +270,11 @@ def train(pages: list[tuple[str, str]], temper: float = 0.25) -> TreeModel:
         measure(nodes, events)
         truth = _truth(page, nodes)
         for k, x in enumerate(nodes[1:], 1):
-            edges[edge_kind(x)][truth[x.parent], truth[k]] += 1
+            edges[x.kind][truth[x.parent], truth[k]] += 1
             shown[truth[k]].update(unary_features(x))
             totals[truth[k]] += 1
     pair = {}
-    for kind in ("frame", "bad", "core", "good", "block", "inline"):
+    for kind in ("frame", "lead", "bad", "core", "good", "bare", "block", "inline"):
         lines = []
         for parent in (0, 1):
             c = [edges[kind][parent, own] + 1 for own in (0, 1)]
@@ -272,7 +296,7 @@ def _truth(page: str, nodes: list[Node]) -> list[int]:
         if m.group(2) and not m.group(1):
             tag = m.group(2).lower()
             marks.append(1 if f'{_MARK}="1"' in m.group(3) else 0)
-            if tag in RAW and (end := re.compile(rf"</{tag}\s*>", re.I).search(page, at)):
+            if tag in RAW and (end := _end_of(tag).search(page, at)):
                 at = end.end()
     assert len(marks) == len(nodes) - 1
     return [0, *marks]
@@ -312,6 +336,8 @@ def labelled_pages(n: int = 400, seed: int = 5) -> list[tuple[str, str]]:
 
     def body() -> str:
         out = [el("h1", words(2, 9), truth=True)] if rng.random() < 0.9 else []
+        if out and rng.random() < 0.25:
+            out = [el("header", out[0] + (el("p", words(2, 9), "", True) if rng.random() < 0.5 else ""), "", True)]
         for _ in range(rng.randint(1, 12)):
             r = rng.random()
             if r < 0.68:
@@ -335,9 +361,20 @@ def labelled_pages(n: int = 400, seed: int = 5) -> list[tuple[str, str]]:
                 out.append(box())
         return "".join(out)
 
+    def bare() -> str:
+        """The article in the body itself, between the usual surroundings."""
+        text = body() if rng.random() < 0.8 else words(20, 120) + f"<br {_MARK}=\"1\">" + words(5, 60)
+        parts = [frame(k) for k in ("header", "nav") if rng.random() < 0.5] + [box() for _ in range(rng.randint(0, 1))] + [text]
+        parts += [box() for _ in range(rng.randint(0, 2))] + [frame(k) for k in ("aside", "form", "footer") if rng.random() < 0.4]
+        inside = "".join(parts)
+        return el("html", el("head", el("title", words(2, 8))) + el("body", inside, "", True)) if rng.random() < 0.8 else el("body", inside, "", True)
+
     pages = []
     for _ in range(n):
         style = rng.random()
+        if rng.random() < 0.2:
+            pages.append((bare(), _MARK))
+            continue
         if style < 0.55:
             core = el("article", body(), rng.choice(("", "", 'class="post"', 'id="content"')), True)
         elif style < 0.7:
