@@ -1,8 +1,10 @@
 """Folds: how the vectors of a group become one vector.
 
 ``fold_groups`` runs a fold over grouped rows of (keys, x). Mergeable folds are
-d scalar aggregates, so Spark combines them before the exchange; the ordered
-fold needs its group as a list.
+scalar aggregates, so Spark combines them before the exchange. Softmax and
+attention take two of them: the greatest value (or score) of a group first, then
+sums of exponentials that cannot overflow; no group is ever sorted or gathered.
+Only the ordered fold needs its group as a list.
 """
 
 from __future__ import annotations
@@ -10,7 +12,7 @@ from __future__ import annotations
 from collections.abc import Callable
 from dataclasses import dataclass
 
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from hopfold.functions import vector as V
@@ -61,15 +63,16 @@ def fold_groups(rows: DataFrame, keys: list[str], fold: Fold, d: int, order: str
     if fold.kind == "weighted_sum":
         return _gather(rows.groupBy(*keys).agg(*[F.sum(F.col("weight") * c).alias(f"__x{i}") for i, c in enumerate(x)]), keys, d)
     if fold.kind == "softmax":
-        w = Window.partitionBy(*keys)
-        tops = rows.select(*keys, *[c.alias(f"__x{i}") for i, c in enumerate(x)]).select("*", *[F.max(f"__x{i}").over(w).alias(f"__m{i}") for i in range(d)])
+        flat = rows.select(*keys, *[c.alias(f"__x{i}") for i, c in enumerate(x)])
+        tops = flat.groupBy(*keys).agg(*[F.max(f"__x{i}").alias(f"__m{i}") for i in range(d)])
         e = [F.exp(F.col(f"__x{i}") - F.col(f"__m{i}")) for i in range(d)]
-        sums = tops.groupBy(*keys).agg(*[(F.sum(F.col(f"__x{i}") * e[i]) / F.sum(e[i])).alias(f"__y{i}") for i in range(d)])
+        sums = flat.join(tops, keys).groupBy(*keys).agg(*[(F.sum(F.col(f"__x{i}") * e[i]) / F.sum(e[i])).alias(f"__y{i}") for i in range(d)])
         return sums.select(*keys, F.array(*[F.col(f"__y{i}") for i in range(d)]).alias("x"))
     if fold.kind == "attention":
         score = V.ACTIVATIONS["leaky"](sum((c * float(a) for c, a in zip(x, fold.attention, strict=True)), F.lit(0.0)))
-        w = Window.partitionBy(*keys)
-        scored = rows.withColumn("__s", score).withColumn("__e", F.exp(F.col("__s") - F.max("__s").over(w)))
+        scored = rows.select(*keys, "x", score.alias("__s"))
+        tops = scored.groupBy(*keys).agg(F.max("__s").alias("__m"))
+        scored = scored.join(tops, keys).withColumn("__e", F.exp(F.col("__s") - F.col("__m")))
         return _gather(scored.groupBy(*keys).agg(*[(F.sum(c * F.col("__e")) / F.sum("__e")).alias(f"__x{i}") for i, c in enumerate(x)]), keys, d)
     if fold.kind == "ordered":
         # state <- decay * state + x, in the order of the group: no partial state exists

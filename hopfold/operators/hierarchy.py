@@ -2,7 +2,8 @@
 
 from __future__ import annotations
 
-from dataclasses import dataclass, field
+from collections.abc import Callable
+from dataclasses import dataclass, field, replace
 
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
@@ -13,10 +14,12 @@ from hopfold.staging import stage
 
 @dataclass(frozen=True)
 class SchemaTree:
-    """Neighbour types as leaves of a small tree: type ranks 0..n-1, optionally gathered in groups below the root."""
+    """Neighbour types as leaves of a small tree: type ranks 0..n-1, optionally gathered in groups below the root, and
+    those in groups of groups (``above``, level after level)."""
 
     patterns: tuple[tuple[int, ...], ...] = ()
     groups: tuple[tuple[int, ...], ...] = ()
+    above: tuple[tuple[tuple[int, ...], ...], ...] = ()
 
     @property
     def types(self) -> int:
@@ -29,12 +32,19 @@ class SchemaTree:
 
     @property
     def nodes(self) -> int:
-        return 1 if self.single else 1 + self.types + len(self.groups)
+        return 1 if self.single else 1 + self.types + sum(map(len, self.levels))
+
+    @property
+    def levels(self) -> tuple[tuple[tuple[int, ...], ...], ...]:
+        """Groups of each level between the types and the root, lowest first."""
+        return ((self.groups,) if self.groups else ()) + self.above
 
     def __post_init__(self):
-        ranks = [t for g in self.groups for t in g]
-        if self.groups and sorted(ranks) != list(range(self.types)):
-            raise ValueError("groups must hold every type rank once")
+        below = self.types
+        for level in self.levels:
+            if sorted(t for g in level for t in g) != list(range(below)):
+                raise ValueError("groups must hold every type or group below them once")
+            below = len(level)
 
     def table(self, spark) -> DataFrame:
         rows = [(0, -1, 0, -1, [])] + [(1 + t, 0, 1, t, list(p)) for t, p in enumerate(self.patterns)]
@@ -49,6 +59,8 @@ class DependencyHierarchy:
     tree: SchemaTree = field(default_factory=SchemaTree)
     flat: bool = False
     leaves_per_record: int | None = None
+    #: (set_no, leaf) where all roots have the same sets of leaves.
+    shared: DataFrame | None = None
 
     def numbered(self) -> DataFrame:
         """Records with inst_no, counted from 0 in each root and type by leaves."""
@@ -82,23 +94,30 @@ def build_hierarchy(records: DataFrame, tree: SchemaTree, flat: bool = False, wi
     return DependencyHierarchy(records, tree, flat, width)
 
 
+def running_sums(rows: DataFrame, key: str, value: str) -> DataFrame:
+    """``rows`` (distinct keys) with __before, the sum of ``value`` over all smaller keys, by ranges with counted offsets: no task sorts everything."""
+    n = max(1, int(rows.sparkSession.conf.get("spark.sql.shuffle.partitions", "200")))
+    ranged = stage(rows.repartitionByRange(n, key).withColumn("__p", F.spark_partition_id()), "ranges")
+    sums = ranged.groupBy("__p").agg(F.sum(value).alias("__s"))  # a row for each range
+    before = sums.select("__p", F.coalesce(F.sum("__s").over(Window.orderBy("__p").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)).alias("__b"))
+    own = F.coalesce(F.sum(value).over(Window.partitionBy("__p").orderBy(key).rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
+    return ranged.withColumn("__own", own).join(F.broadcast(before), "__p").withColumn("__before", (F.col("__own") + F.col("__b")).cast("long")).drop("__p", "__own", "__b")
+
+
 def local_ranks(ids: DataFrame, col: str) -> DataFrame:
-    """(id, rank): dense ranks from 0 in ascending order, by ranges with counted offsets: no task sorts everything."""
-    spark = ids.sparkSession
-    n = max(1, int(spark.conf.get("spark.sql.shuffle.partitions", "200")))
-    ranged = ids.select(F.col(col).alias("id")).distinct().repartitionByRange(n, "id").select("id", F.spark_partition_id().alias("p"))
-    ranged = stage(ranged, "ranges")
-    counts = ranged.groupBy("p").agg(F.count("*").alias("n"))  # a row for each range
-    before = counts.select("p", F.coalesce(F.sum("n").over(Window.orderBy("p").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)).alias("before"))
-    own = ranged.withColumn("own", F.row_number().over(Window.partitionBy("p").orderBy("id")) - 1)
-    return own.join(F.broadcast(before), "p").select("id", (F.col("own") + F.col("before")).alias("rank"))
+    """(id, rank): dense ranks from 0 in ascending order."""
+    rows = ids.select(F.col(col).alias("id")).distinct().withColumn("one", F.lit(1))
+    return running_sums(rows, "id", "one").select("id", F.col("__before").alias("rank"))
 
 
 def pack_csc(level: DataFrame) -> DataFrame:
-    """(dst, n, offset, srcs): neighbours of each destination and where its run begins, destinations ascending."""
-    runs = level.groupBy("dst").agg(F.sort_array(F.collect_list("src")).alias("srcs"))
-    w = Window.orderBy("dst").rowsBetween(Window.unboundedPreceding, -1)
-    return runs.select("dst", F.size("srcs").cast("long").alias("n"), F.coalesce(F.sum(F.size("srcs")).over(w), F.lit(0)).cast("long").alias("offset"), "srcs")
+    """(dst, n, offset, srcs): neighbours of each destination and where its run begins, destinations ascending.
+
+    Offsets come from the counts alone; the neighbour lists never pass a window.
+    """
+    counts = level.groupBy("dst").agg(F.count("*").alias("n"))
+    offsets = running_sums(counts, "dst", "n").select("dst", "n", F.col("__before").alias("offset"))
+    return offsets.join(level.groupBy("dst").agg(F.sort_array(F.collect_list("src")).alias("srcs")), "dst")
 
 
 def pack_compact(h: DependencyHierarchy) -> DataFrame:
@@ -146,21 +165,27 @@ def hierarchy_size(h: DependencyHierarchy, graph: PropertyGraph) -> DataFrame:
 
 
 class HierarchyCache:
-    """Keeps selected hierarchies for the scope of their reuse: 'layer' (none), 'epoch' or 'training'."""
+    """Keeps selected hierarchies for as long as their layers allow: for one use ('layer'), an epoch, or the training.
+
+    A hierarchy belongs to the selection that made it (``key``), to a graph and, if
+    it is drawn anew each epoch, to that epoch; those of other epochs are let go.
+    """
+
+    SCOPES = ("layer", "epoch", "training")
 
-    def __init__(self, scope: str = "training"):
-        if scope not in ("layer", "epoch", "training"):
-            raise ValueError(scope)
-        self.scope, self.held, self.calls = scope, {}, 0
+    def __init__(self):
+        self.held: dict[tuple, tuple[PropertyGraph, DependencyHierarchy]] = {}
+        self.calls = 0
 
-    def get(self, name: str, epoch: int, make) -> DependencyHierarchy:
-        key = {"layer": None, "epoch": (name, epoch), "training": (name,)}[self.scope]
-        if key is None or key not in self.held:
+    def get(self, key: object, graph: PropertyGraph, epoch: int, reuse: str, make: Callable[[], DependencyHierarchy]) -> DependencyHierarchy:
+        if reuse not in self.SCOPES:
+            raise ValueError(reuse)
+        full = (key, id(graph), epoch if reuse == "epoch" else None)
+        if reuse == "layer" or full not in self.held:
             self.calls += 1
             h = make()
-            if not h.flat or "weight" in h.records.columns or self.scope != "layer":
-                h = DependencyHierarchy(stage(h.records, "records"), h.tree, h.flat, h.leaves_per_record)
-            if key is None:
+            if reuse == "layer":
                 return h
-            self.held[key] = h
-        return self.held[key]
+            self.held = {k: v for k, v in self.held.items() if k[2] in (None, epoch)}
+            self.held[full] = graph, replace(h, records=stage(h.records, "records"))  # the graph stays, so its id does
+        return self.held[full][1]

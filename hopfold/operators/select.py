@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 
 from hopfold.functions.rng import draw, unit
 from hopfold.graph import TYPES, PropertyGraph, etype
-from hopfold.operators.hierarchy import DependencyHierarchy, SchemaTree
+from hopfold.operators.hierarchy import DependencyHierarchy, SchemaTree, running_sums
 from hopfold.staging import stage
 
 #: The six patterns over customers (0), parts (1) and suppliers (2): two for each kind of root.
@@ -39,6 +39,17 @@ def adjacency(g: PropertyGraph) -> DataFrame:
     return g.edges.select(F.col("src").alias("vid"), "dst").distinct().groupBy("vid").agg(F.sort_array(F.collect_list("dst")).alias("nbrs"))
 
 
+def numbered_edges(g: PropertyGraph) -> tuple[DataFrame, DataFrame]:
+    """((at, dst), (vid, first, n)): distinct edges numbered by source and destination, and each source's run of numbers.
+
+    A hub's edges are spread over tasks like all others: numbers come from ranges of (src, dst).
+    """
+    edges = g.edges.select(F.struct("src", "dst").alias("e")).distinct().withColumn("one", F.lit(1))
+    rows = stage(running_sums(edges, "e", "one").select(F.col("__before").alias("at"), F.col("e.src").alias("src"), F.col("e.dst").alias("dst")), "numbered")
+    spans = rows.groupBy(F.col("src").alias("vid")).agg(F.min("at").alias("first"), F.count("*").alias("n"))
+    return rows.select("at", "dst"), stage(spans, "spans")
+
+
 def walk_traces(g: PropertyGraph, walks: int = 10, hops: int = 3, seed: int = 42, epoch: int = 0) -> DataFrame:
     """(root, walk, step, vid): steps of all walks, step 0 at the root; a walk ends where nothing leads on."""
     wide = _walk_rows(g, walks, hops, seed, epoch)
@@ -47,12 +58,13 @@ def walk_traces(g: PropertyGraph, walks: int = 10, hops: int = 3, seed: int = 42
 
 
 def _walk_rows(g: PropertyGraph, walks: int, hops: int, seed: int, epoch: int) -> DataFrame:
-    adj = adjacency(g)
+    """(root, walk, v0, v1, ...): a step looks up the run of its vertex, draws a number in it, and joins the edge of that number."""
+    edges, spans = numbered_edges(g)
     rows = g.vertices.select(F.col("vid").alias("root"), F.explode(F.sequence(F.lit(0).cast("long"), F.lit(walks - 1).cast("long"))).alias("walk")).withColumn("v0", F.col("root"))
     for k in range(1, hops + 1):
-        near = adj.select(F.col("vid").alias(f"v{k - 1}"), "nbrs")
-        pick = F.pmod(draw(F.col("root"), F.col("walk"), k, epoch, seed), F.size("nbrs"))
-        rows = rows.join(near, f"v{k - 1}", "left").withColumn(f"v{k}", F.get("nbrs", pick.cast("int"))).drop("nbrs")
+        pick = F.col("first") + F.pmod(draw(F.col("root"), F.col("walk"), k, epoch, seed), F.col("n"))
+        rows = rows.join(spans.withColumnRenamed("vid", f"v{k - 1}"), f"v{k - 1}", "left").withColumn("at", pick).drop("first", "n")
+        rows = rows.join(edges.withColumnRenamed("dst", f"v{k}"), "at", "left").drop("at")
     return rows
 
 
@@ -132,9 +144,10 @@ def anchor_sets(g: PropertyGraph, k: int, size: int, seed: int = 42) -> DataFram
 
 def select_anchor_sets(g: PropertyGraph, k: int = 3, size: int = 5, seed: int = 42) -> DependencyHierarchy:
     """Every root has the same k sets as neighbours; k * size rows are stored and joined on demand."""
-    sets = anchor_sets(g, k, size, seed).groupBy("set_no").agg(F.sort_array(F.collect_list("leaf")).alias("leaves"))
+    drawn = stage(anchor_sets(g, k, size, seed), "sets")
+    sets = drawn.groupBy("set_no").agg(F.sort_array(F.collect_list("leaf")).alias("leaves"))
     rows = g.vertices.select(F.col("vid").alias("root")).crossJoin(F.broadcast(sets))  # k rows on one side
-    return DependencyHierarchy(rows.select("root", F.lit(0).alias("type_rank"), "leaves"), SchemaTree(((0,),)), leaves_per_record=size)
+    return DependencyHierarchy(rows.select("root", F.lit(0).alias("type_rank"), "leaves"), SchemaTree(((0,),)), leaves_per_record=size, shared=drawn)
 
 
 def ring_pairs(g: PropertyGraph, k: int) -> DataFrame:

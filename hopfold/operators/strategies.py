@@ -3,12 +3,17 @@
 ``scatter_only`` writes the gathered vectors of every gap before it reduces
 them. ``scatter_fused`` joins and reduces the deepest gap in one stage, so its
 messages are never stored. ``hybrid`` also folds the schema tree inside the row:
-all types of a root meet in one aggregate as slots of one array.
+all types of a root meet in one aggregate as slots, and the levels above them
+fold slots to slots without an exchange.
+
+A nested hierarchy takes one fold a gap: leaves to instances, instances to
+types, then one for every level of the schema tree up to the root. A single
+fold above the types serves all levels there.
 """
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from hopfold.functions import vector as V
@@ -29,22 +34,46 @@ def fold_hierarchy(h: DependencyHierarchy, features: DataFrame, folds: tuple[Fol
     """(vid, x) for every root that has records; ``folds`` go from the deepest gap to the root."""
     if strategy not in STRATEGIES:
         raise ValueError(strategy)
-    if len(folds) != (1 if h.flat else 3):
-        raise ValueError(f"a {'flat' if h.flat else 'nested'} hierarchy takes {1 if h.flat else 3} folds")
+    gaps = 1 if h.flat else 3 + len(h.tree.levels)
+    if len(folds) not in ({1} if h.flat else {3, gaps}):
+        raise ValueError(f"a {'flat' if h.flat else 'nested'} hierarchy of this tree takes {gaps} folds")
     if h.flat:
         rows = messages(h, features).withColumnRenamed("root", "vid")
         if strategy == "scatter_only":
             rows = stage(rows.select("vid", "leaf", "x", *(["weight"] if "weight" in rows.columns else [])), "messages")
         return fold_groups(rows, ["vid"], folds[0], d)
-    deep, middle, top = folds
+    deep, middle, tops = folds[0], folds[1], folds[2:]
+    tops = tops * (gaps - 2) if len(tops) == 1 else tops
+    if any(f.kind == "concat" for f in tops[:-1]):
+        raise ValueError("slots are concatenated at the root only")
     if strategy == "hybrid":
-        return _hybrid(h, features, deep, middle, top, d)
+        return _hybrid(h, features, deep, middle, tops, d)
     rows = messages(h, features).select("root", "type_rank", "leaves", "pos", "leaf", "x")
     if strategy == "scatter_only":
         rows = stage(rows, "messages")
     instances = stage(fold_groups(rows, ["root", "type_rank", "leaves"], deep, d, "pos"), "instances")
     types = stage(fold_groups(instances, ["root", "type_rank"], middle, d), "types")
-    return fold_groups(types.withColumnRenamed("root", "vid"), ["vid"], top, d)
+    return _scatter_up(types, h, tops, d, lambda rows, name: stage(rows, name))
+
+
+def _parents(level: tuple[tuple[int, ...], ...]) -> list[int]:
+    """The group of each member."""
+    of = {t: k for k, group in enumerate(level) for t in group}
+    return [of[t] for t in range(len(of))]
+
+
+def _scatter_up(types: DataFrame, h: DependencyHierarchy, tops: tuple[Fold, ...], d: int, written=lambda rows, name: rows) -> DataFrame:
+    """(vid, x) from (root, type_rank, x): an exchange for every level of the schema tree."""
+    rows, slots = types.withColumnRenamed("type_rank", "slot"), h.tree.types
+    for level, fold in zip(h.tree.levels, tops, strict=False):
+        up = F.get(F.array(*map(F.lit, _parents(level))), F.col("slot"))
+        rows, slots = written(fold_groups(rows.withColumn("slot", up), ["root", "slot"], fold, d), "groups"), len(level)
+    rows = rows.withColumnRenamed("root", "vid")
+    if tops[-1].kind != "concat":
+        return fold_groups(rows, ["vid"], tops[-1], d)
+    x = V.items(F.col("x"), d)
+    wide = rows.groupBy("vid").agg(*[F.max(F.when(F.col("slot") == t, x[i])).alias(f"s{t}_{i}") for t in range(slots) for i in range(d)])
+    return wide.select("vid", F.array(*[F.coalesce(f"s{t}_{i}", F.lit(0.0)) for t in range(slots) for i in range(d)]).alias("x"))
 
 
 def instance_vectors(h: DependencyHierarchy, features: DataFrame, deep: Fold, d: int) -> DataFrame:
@@ -58,44 +87,40 @@ def instance_vectors(h: DependencyHierarchy, features: DataFrame, deep: Fold, d:
     return rows.select("root", "type_rank", dense_gap(F.concat(*[F.col(f"x{p}") for p in range(k)]), k, d, deep.kind).alias("x"))
 
 
-def _hybrid(h: DependencyHierarchy, features: DataFrame, deep: Fold, middle: Fold, top: Fold, d: int) -> DataFrame:
+_DENSE = ("sum", "mean", "max", "min", "concat")
+
+
+def _fold_slots(slots: list[list[Column]], kind: str, d: int) -> list[Column]:
+    """One slot from several; a slot without a vector is null in all its places."""
+    if kind in ("max", "min"):
+        pick = F.greatest if kind == "max" else F.least
+        return [pick(*[x[i] for x in slots]) if len(slots) > 1 else slots[0][i] for i in range(d)]
+    total = [sum((F.coalesce(x[i], F.lit(0.0)) for x in slots), F.lit(0.0)) for i in range(d)]
+    present = sum((x[0].isNotNull().cast("int") for x in slots), F.lit(0))
+    return [F.when(present > 0, t / present if kind == "mean" else t) for t in total]
+
+
+def _hybrid(h: DependencyHierarchy, features: DataFrame, deep: Fold, middle: Fold, tops: tuple[Fold, ...], d: int) -> DataFrame:
     rows = instance_vectors(h, features, deep, d)
-    types = h.tree.types
-    if middle.kind in ("sum", "mean"):
-        # conditional sums of all types in one aggregate: one exchange for both upper gaps
-        x = V.items(F.col("x"), d)
-        mine = [F.col("type_rank") == t for t in range(types)]
-        aggs = [F.sum(F.when(mine[t], x[i])).alias(f"s{t}_{i}") for t in range(types) for i in range(d)] + [F.count(F.when(mine[t], 1)).alias(f"n{t}") for t in range(types)]
-        wide = rows.groupBy("root").agg(*aggs)
-        share = [F.greatest(F.col(f"n{t}"), F.lit(1)) if middle.kind == "mean" else F.lit(1) for t in range(types)]
-        slots = F.array(*[F.coalesce(F.col(f"s{t}_{i}") / share[t], F.lit(0.0)) for t in range(types) for i in range(d)])
-        held = [F.col(f"n{t}") > 0 for t in range(types)]
+    types, x = h.tree.types, V.items(F.col("x"), d)
+    names = [[f"s{t}_{i}" for i in range(d)] for t in range(types)]
+    dense = all(f.kind in _DENSE for f in tops)
+    if dense and middle.kind in ("sum", "mean", "max", "min"):
+        # conditional folds of all types in one aggregate: one exchange for both gaps below and above the types
+        how = {"sum": F.sum, "mean": F.avg, "max": F.max, "min": F.min}[middle.kind]
+        wide = rows.groupBy("root").agg(*[how(F.when(F.col("type_rank") == t, x[i])).alias(names[t][i]) for t in range(types) for i in range(d)])
     else:
-        # the exchange by root serves the fold inside types and the one over types
-        by_root = rows.repartition("root")
-        inner = fold_groups(by_root, ["root", "type_rank"], middle, d)
-        x = V.items(F.col("x"), d)
-        aggs = [F.max(F.when(F.col("type_rank") == t, x[i])).alias(f"s{t}_{i}") for t in range(types) for i in range(d)]
-        wide = inner.groupBy("root").agg(*aggs)
-        slots = F.array(*[F.coalesce(F.col(f"s{t}_{i}"), F.lit(0.0)) for t in range(types) for i in range(d)])
-        held = [F.col(f"s{t}_0").isNotNull() for t in range(types)]
-    if top.kind in ("max", "min"):
-        pick = F.greatest if top.kind == "max" else F.least
-        cols = [pick(*[F.when(held[t], F.get(slots, F.lit(t * d + i))) for t in range(types)]) if types > 1 else F.get(slots, F.lit(i)) for i in range(d)]
-        return wide.select(F.col("root").alias("vid"), F.array(*cols).alias("x"))
-    if top.kind not in ("sum", "mean", "concat"):
-        raise ValueError(f"{top.kind} cannot fold slots")
-    present = sum((c.cast("int") for c in held[1:]), held[0].cast("int"))
-    groups = h.tree.groups
-    if not groups:
-        return wide.select(F.col("root").alias("vid"), dense_gap(slots, types, d, top.kind, present).alias("x"))
-    # a deeper tree: fold the types of each group, then the groups, all in the row
-    inner_slots, inner_held = [], []
-    for g in groups:
-        some = sum((held[t].cast("int") for t in g[1:]), held[g[0]].cast("int"))
-        inner_slots.append(dense_gap(F.concat(*[F.slice(slots, 1 + t * d, d) for t in g]), len(g), d, top.kind, some))
-        inner_held.append((some > 0).cast("int"))
-    return wide.select(F.col("root").alias("vid"), dense_gap(F.concat(*inner_slots), len(groups), d, top.kind, sum(inner_held[1:], inner_held[0])).alias("x"))
+        inner = fold_groups(rows, ["root", "type_rank"], middle, d)
+        if not dense:
+            return _scatter_up(inner, h, tops, d)
+        wide = inner.groupBy("root").agg(*[F.max(F.when(F.col("type_rank") == t, x[i])).alias(names[t][i]) for t in range(types) for i in range(d)])
+    slots = [[F.col(n) for n in ns] for ns in names]
+    for k, (level, fold) in enumerate(zip(h.tree.levels, tops, strict=False)):
+        made = [_fold_slots([slots[t] for t in group], fold.kind, d) for group in level]
+        wide = wide.select("root", *[c.alias(f"g{k}_{j}_{i}") for j, cs in enumerate(made) for i, c in enumerate(cs)])
+        slots = [[F.col(f"g{k}_{j}_{i}") for i in range(d)] for j in range(len(level))]
+    out = [F.coalesce(c, F.lit(0.0)) for cs in slots for c in cs] if tops[-1].kind == "concat" else _fold_slots(slots, tops[-1].kind, d)
+    return wide.select(F.col("root").alias("vid"), F.array(*out).alias("x"))
 
 
 def fold_by_type(h: DependencyHierarchy, features: DataFrame, kinds: dict[int, str], d: int) -> DataFrame:

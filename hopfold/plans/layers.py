@@ -20,7 +20,11 @@ from hopfold.staging import stage
 
 @dataclass(frozen=True)
 class LayerProgram:
-    """``select(graph, epoch)`` gives a hierarchy; ``folds`` one rule a gap, deepest first; the update mixes and maps."""
+    """``select(graph, epoch)`` gives a hierarchy; ``folds`` one rule a gap, deepest first; the update mixes and maps.
+
+    ``reuse`` says how long a hierarchy may serve ('layer', 'epoch' or 'training'), and ``selection`` what it depends
+    on: layers with equal selections share one. Without it a layer shares with those of the same ``select`` only.
+    """
 
     name: str
     select: Callable[[PropertyGraph, int], DependencyHierarchy]
@@ -31,11 +35,16 @@ class LayerProgram:
     act: str = "relu"
     indirect: bool = False
     reuse: str = "training"
+    selection: tuple | None = None
     #: Layers of more than a dense map bring their own update: (own, folded, layer number) -> (vid, x).
     custom_update: Callable[[DataFrame, DataFrame, int], DataFrame] | None = None
     #: Folds that look at both ends of an edge bring their own: (hierarchy, features) -> (vid, x).
     custom_fold: Callable[[DependencyHierarchy, DataFrame], DataFrame] | None = None
 
+    @property
+    def selection_key(self) -> object:
+        return self.select if self.selection is None else self.selection
+
     @property
     def in_width(self) -> int:
         return 2 * self.d_in if self.combine == "concat" else self.d_in
@@ -58,7 +67,7 @@ def classify(p: LayerProgram) -> str:
 
 
 def conv_sum(d_in: int, d_out: int) -> LayerProgram:
-    return LayerProgram("conv_sum", lambda g, _: S.select_direct(g), (SUM,), d_in, d_out)
+    return LayerProgram("conv_sum", lambda g, _: S.select_direct(g), (SUM,), d_in, d_out, selection=("direct", "in"))
 
 
 def _norm_edges(g: PropertyGraph, _: int) -> DependencyHierarchy:
@@ -72,7 +81,7 @@ def _norm_edges(g: PropertyGraph, _: int) -> DependencyHierarchy:
 
 def conv_norm(d_in: int, d_out: int) -> LayerProgram:
     """Sum weighted by 1 / sqrt of both degrees, with a loop at each vertex (symmetric graphs)."""
-    return LayerProgram("conv_norm", _norm_edges, (Fold("weighted_sum", linear=True),), d_in, d_out, combine="none")
+    return LayerProgram("conv_norm", _norm_edges, (Fold("weighted_sum", linear=True),), d_in, d_out, combine="none", selection=("normed",))
 
 
 def gin(d_in: int, d_out: int, eps: float = 0.1) -> LayerProgram:
@@ -83,7 +92,7 @@ def gin(d_in: int, d_out: int, eps: float = 0.1) -> LayerProgram:
         rows = own.join(a, "vid").select("vid", V.add(V.scale(F.col("x"), 1 + eps), F.col("a")).alias("x"))
         return dense(dense(rows, V.weights(layer, d_in, d_in)), V.weights(layer + 10, d_in, d_out))
 
-    return LayerProgram("gin", lambda g, _: S.select_direct(g), (SUM,), d_in, d_out, custom_update=mix)
+    return LayerProgram("gin", lambda g, _: S.select_direct(g), (SUM,), d_in, d_out, custom_update=mix, selection=("direct", "in"))
 
 
 def gated(d_in: int, d_out: int, unit: float = 0.01) -> LayerProgram:
@@ -94,7 +103,7 @@ def gated(d_in: int, d_out: int, unit: float = 0.01) -> LayerProgram:
         rows = pairs.join(x.select(F.col("vid").alias("leaf"), F.col("x").alias("xs")), "leaf").join(x.select("vid", F.col("x").alias("xd")), "vid")
         return fold_groups(gate(rows, d_in, unit), ["vid"], SUM, d_in)
 
-    return LayerProgram("gated", lambda g, _: S.select_direct(g), (SUM,), d_in, d_out, custom_fold=fold)
+    return LayerProgram("gated", lambda g, _: S.select_direct(g), (SUM,), d_in, d_out, custom_fold=fold, selection=("direct", "in"))
 
 
 def gate(rows: DataFrame, d: int, unit: float) -> DataFrame:
@@ -106,38 +115,37 @@ def gate(rows: DataFrame, d: int, unit: float) -> DataFrame:
 
 
 def walk_importance(d_in: int, d_out: int, walks: int = 10, hops: int = 3, top_k: int = 10, seed: int = 42) -> LayerProgram:
-    return LayerProgram("walk_importance", lambda g, epoch: S.select_walks(g, walks, hops, top_k, seed, epoch), (SUM,), d_in, d_out, combine="concat", indirect=True, reuse="epoch")
+    return LayerProgram("walk_importance", lambda g, epoch: S.select_walks(g, walks, hops, top_k, seed, epoch), (SUM,), d_in, d_out, combine="concat", indirect=True, reuse="epoch", selection=("walks", walks, hops, top_k, seed))
 
 
 def metapath(d_in: int, d_out: int, patterns=S.SHOP_PATTERNS, folds=(MEAN, SOFTMAX, MEAN)) -> LayerProgram:
-    return LayerProgram("metapath", lambda g, _: S.select_metapaths(g, patterns), tuple(folds), d_in, d_out, combine="none", indirect=True)
+    return LayerProgram("metapath", lambda g, _: S.select_metapaths(g, patterns), tuple(folds), d_in, d_out, combine="none", indirect=True, selection=("metapaths", tuple(patterns)))
 
 
 def anchor_set(d_in: int, d_out: int, k: int = 3, size: int = 5) -> LayerProgram:
     """Sets are folded once and joined to every root; k of them fold in the row."""
 
     def fold(h: DependencyHierarchy, x: DataFrame) -> DataFrame:
-        sets = h.records.select("leaves").distinct()
-        inner = sets.select("leaves", F.explode("leaves").alias("leaf")).join(x.withColumnRenamed("vid", "leaf"), "leaf")
-        means = fold_groups(inner, ["leaves"], MEAN, d_in)
+        inner = F.broadcast(h.shared).join(x.withColumnRenamed("vid", "leaf"), "leaf")  # k * size rows
+        means = fold_groups(inner, ["set_no"], MEAN, d_in)
         total = means.groupBy().agg(*[F.sum(F.get("x", F.lit(i))).alias(f"s{i}") for i in range(d_in)])
         row = total.select(F.array(*[F.col(f"s{i}") for i in range(d_in)]).alias("x"))
         return x.select("vid").crossJoin(F.broadcast(row))  # one row: the sets are the same for all roots
 
-    return LayerProgram("anchor_set", lambda g, _: S.select_anchor_sets(g, k, size), (MEAN, SUM), d_in, d_out, combine="concat", indirect=True, custom_fold=fold)
+    return LayerProgram("anchor_set", lambda g, _: S.select_anchor_sets(g, k, size), (MEAN, SUM), d_in, d_out, combine="concat", indirect=True, custom_fold=fold, selection=("anchors", k, size))
 
 
 def distance_ring(d_in: int, d_out: int, k: int = 3) -> LayerProgram:
-    return LayerProgram("distance_ring", lambda g, _: S.select_rings(g, k), (SUM, MEAN, SUM), d_in, d_out, combine="concat", indirect=True)
+    return LayerProgram("distance_ring", lambda g, _: S.select_rings(g, k), (SUM, MEAN, SUM), d_in, d_out, combine="concat", indirect=True, selection=("rings", k))
 
 
 def direct_by_type(d_in: int, d_out: int) -> LayerProgram:
-    return LayerProgram("direct_by_type", lambda g, _: S.select_direct_by_type(g), (SUM, SUM, MEAN), d_in, d_out)
+    return LayerProgram("direct_by_type", lambda g, _: S.select_direct_by_type(g), (SUM, SUM, MEAN), d_in, d_out, selection=("direct_by_type",))
 
 
 def run_layer(p: LayerProgram, g: PropertyGraph, x: DataFrame, layer: int, w: V.Matrix | None = None, strategy: str = "hybrid", epoch: int = 0, cache: HierarchyCache | None = None) -> DataFrame:
     """(vid, x) of all vertices of ``x`` after one layer."""
-    h = cache.get(p.name, epoch, lambda: p.select(g, epoch)) if cache else p.select(g, epoch)
+    h = cache.get(p.selection_key, g, epoch, p.reuse, lambda: p.select(g, epoch)) if cache else p.select(g, epoch)
     folded = p.custom_fold(h, x) if p.custom_fold else fold_hierarchy(h, x, p.folds, p.d_in, strategy)
     if p.custom_update:
         return p.custom_update(x, folded, layer)

@@ -91,12 +91,84 @@ def test_walks_repeat_for_a_seed_and_differ_between_epochs(spark, toy):
     assert a == b and a != c
 
 
-def test_hierarchy_cache_scopes(spark, toy):
-    for scope, calls in (("layer", 4), ("epoch", 2), ("training", 1)):
-        cache = H.HierarchyCache(scope)
+def test_hierarchies_serve_as_long_as_their_layers_allow(spark, toy):
+    for reuse, calls in (("layer", 4), ("epoch", 2), ("training", 1)):
+        cache = H.HierarchyCache()
         for epoch in (0, 0, 1, 1):
-            cache.get("m", epoch, lambda: S.select_walks(toy, 2, 2, 3))
-        assert cache.calls == calls
+            cache.get("m", toy, epoch, reuse, lambda e=epoch: S.select_walks(toy, 2, 2, 3, epoch=e))
+        assert cache.calls == calls and len(cache.held) == min(1, 4 - calls)
+    cache = H.HierarchyCache()
+    with pytest.raises(ValueError):
+        cache.get("m", toy, 0, "always", lambda: None)
+
+
+def test_forward_draws_walks_anew_each_epoch_and_tells_layers_apart(spark, toy):
+    def build():
+        return L.GraphModel([L.walk_importance(3, 3, walks=4, hops=2, top_k=2), L.walk_importance(3, 3, walks=4, hops=2, top_k=5), L.walk_importance(3, 3, walks=4, hops=2, top_k=2)])
+
+    model = build()
+    runs = [vectors(L.forward(model, toy, toy.features, epoch=e)) for e in (0, 0, 1)]
+    assert model.cache.calls == 4  # two different layers, two epochs; equal layers share one
+    fresh = [vectors(L.forward(build(), toy, toy.features, epoch=e)) for e in (0, 0, 1)]
+    for got, want in zip(runs, fresh, strict=True):
+        for v in want:
+            np.testing.assert_allclose(got[v], want[v], atol=1e-9)
+    assert any(not np.allclose(runs[0][v], runs[2][v]) for v in runs[0])
+    meta = L.GraphModel([L.metapath(3, 3, PATTERNS), L.metapath(3, 3, PATTERNS), L.metapath(3, 3, PATTERNS[:1])])
+    for e in (0, 1):
+        L.forward(meta, toy, toy.features, epoch=e)
+    assert meta.cache.calls == 2  # kept for the training
+    L.forward(meta, G.toy(spark).with_features(toy.features, 3), toy.features)
+    assert meta.cache.calls == 4  # another graph
+
+
+UNEVEN = (((0, 1), (2,), (3, 4, 5)), (((0, 2), (1,)),))
+
+
+@pytest.mark.parametrize("tops", [("mean",), ("max", "mean", "sum"), ("sum", "min", "concat"), ("softmax", "mean", "max")])
+@pytest.mark.parametrize("middle", ["softmax", "mean", "max"])
+def test_strategies_agree_on_uneven_deep_trees(spark, tops, middle):
+    """Five levels of folds over types that some roots lack, against plain Python."""
+    rng = np.random.default_rng(2)
+    records = [(r, t, [i, *map(int, rng.integers(0, 9, size=2))]) for r in range(7) for t in range(6) for i in range(int(rng.integers(0, 4)) if r else t % 2)]
+    x = {v: rng.normal(size=2) * 3 for v in range(9)}
+    features = spark.createDataFrame([(v, [float(q) for q in a]) for v, a in x.items()], "vid long, x array<double>")
+    tree = H.SchemaTree(tuple((0, t, 0) for t in range(6)), *UNEVEN)
+    h = H.DependencyHierarchy(spark.createDataFrame(records, "root long, type_rank int, leaves array<long>"), tree, leaves_per_record=3)
+    folds = (Fo.MEAN, Fo.Fold(middle), *[Fo.Fold(k) for k in tops])
+    want = {}
+    for root in {r for r, _, _ in records}:
+        slots = [[brute("mean", [x[v] for v in leaves]) for r, t, leaves in records if (r, t) == (root, k)] for k in range(6)]
+        now = [brute(middle, s) if s else None for s in slots]
+        ups = list(tops) * 3 if len(tops) == 1 else tops
+        for level, how in zip(tree.levels, ups, strict=False):
+            now = [brute(how, [now[t] for t in group if now[t] is not None]) if any(now[t] is not None for t in group) else None for group in level]
+        want[root] = np.concatenate([np.zeros(2) if v is None else v for v in now]) if ups[-1] == "concat" else brute(ups[-1], [v for v in now if v is not None])
+    for strategy in X.STRATEGIES:
+        got = vectors(X.fold_hierarchy(h, features, folds, 2, strategy))
+        assert set(got) == set(want)
+        for v, a in want.items():
+            np.testing.assert_allclose(got[v], a, atol=1e-9)
+
+
+def test_softmax_and_attention_need_no_window(spark, toy):
+    h = S.select_metapaths(toy, PATTERNS)
+    for middle in (Fo.SOFTMAX, Fo.attention((0.1, 0.2, -0.3))):
+        plan = X.fold_hierarchy(h, toy.features, (Fo.MEAN, middle, Fo.MEAN), 3, "hybrid")._jdf.queryExecution().executedPlan().toString()
+        assert "Window" not in plan and "partial_max" in plan and "partial_sum" in plan
+
+
+def test_offsets_and_ranks_go_over_ranges(spark):
+    pairs = [(d, s) for d in range(40) for s in range(d % 5)] + [(7, s) for s in range(200)]
+    level = spark.createDataFrame(pairs, "dst long, src long")
+    runs: dict = {}
+    for d, s in pairs:
+        runs.setdefault(d, []).append(s)
+    before = 0
+    got = {r["dst"]: r for r in H.pack_csc(level).collect()}
+    for d in sorted(runs):
+        assert (got[d]["n"], got[d]["offset"], got[d]["srcs"]) == (len(runs[d]), before, sorted(runs[d]))
+        before += len(runs[d])
 
 
 @pytest.mark.parametrize("kind", ["sum", "mean", "max", "softmax"])
