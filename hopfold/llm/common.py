@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 from hopfold.session import ship
 from hopfold.staging import new_path, shared_dir, stage
 
-__all__ = ["SPACES", "join_counted", "map_batches", "new_path", "part_count", "shared_dir", "sieved", "split_words", "stage", "table"]
+__all__ = ["HOT_SHARE", "SPACES", "bit_pages", "in_sieve", "join_counted", "map_batches", "new_path", "part_count", "shared_dir", "sieved", "split_words", "stage", "table"]
 
 #: Bytes of rows that a Python worker gets at once: memory does not grow with the length of the texts.
 BATCH_BYTES = 8 << 20
@@ -51,22 +51,33 @@ SIEVE_BITS = 2**29
 _PAGE_BITS = 32_768
 
 
-def sieved(rows: DataFrame, keys: DataFrame, names: list[str]) -> DataFrame:
-    """``rows`` without most of those whose columns ``names`` are not in ``keys`` (a staged table of distinct keys).
+def bit_pages(rows: DataFrame, place: Column) -> DataFrame:
+    """(page, bits): a bit map of all places, in pages of 4 KB."""
+    page, at = F.floor(place / _PAGE_BITS).cast("int"), F.pmod(place, F.lit(_PAGE_BITS)).cast("long")
+    return rows.select(page.alias("page"), at.alias("at")).groupBy("page").agg(F.bitmap_construct_agg("at").alias("bits"))
+
+
+def in_sieve(rows: DataFrame, keys: DataFrame, names: list[str]) -> DataFrame:
+    """``rows`` with __hf_maybe: whether the columns ``names`` may be in ``keys`` (a staged table of distinct keys).
 
-    A bit map of the hashed keys is broadcast, in pages of 4 KB: no key is lost, and
-    about one other row in sixteen stays. Its size is bounded by ``SIEVE_BITS``.
+    A bit map of the hashed keys is broadcast: it is true for every key, and for
+    about one other row in sixteen. Its size is bounded by ``SIEVE_BITS``.
     """
     count = keys.count()
     bits = min(SIEVE_BITS, max(_PAGE_BITS, 1 << (16 * count).bit_length()))
     if 2 * count > bits:
-        return rows
+        return rows.withColumn("__hf_maybe", F.lit(True))
     place = F.pmod(F.xxhash64(*names), F.lit(bits))
-    page, at = (place / _PAGE_BITS).cast("int"), F.pmod(place, F.lit(_PAGE_BITS)).cast("int")
-    pages = keys.select(page.alias("__hf_page"), at.cast("long").alias("at")).groupBy("__hf_page").agg(F.bitmap_construct_agg("at").alias("__hf_bits"))
+    pages = bit_pages(keys, place).withColumnsRenamed({"page": "__hf_page", "bits": "__hf_bits"})
+    at = F.pmod(place, F.lit(_PAGE_BITS)).cast("int")
     byte = F.conv(F.hex(F.substring("__hf_bits", F.floor(at / 8).cast("int") + 1, F.lit(1))), 16, 10).cast("int")
-    joined = rows.join(F.broadcast(pages), page == F.col("__hf_page")).where(F.getbit(byte, at % 8) == 1)
-    return joined.drop("__hf_page", "__hf_bits")
+    joined = rows.join(F.broadcast(pages), F.floor(place / _PAGE_BITS).cast("int") == F.col("__hf_page"), "left")
+    return joined.withColumn("__hf_maybe", F.col("__hf_bits").isNotNull() & (F.getbit(byte, at % 8) == 1)).drop("__hf_page", "__hf_bits")
+
+
+def sieved(rows: DataFrame, keys: DataFrame, names: list[str]) -> DataFrame:
+    """``rows`` without most of those whose columns ``names`` are not in ``keys``; no key is lost."""
+    return in_sieve(rows, keys, names).where("__hf_maybe").drop("__hf_maybe")
 
 
 #: Keys with more than this share of all rows are joined by broadcast; there are fewer of them than its inverse.
