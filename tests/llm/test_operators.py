@@ -6,15 +6,18 @@ import hashlib
 import itertools
 import random
 import re
+import time
 import zlib
 from collections import Counter
 from fractions import Fraction
 
 import numpy as np
+import pyarrow as pa
 import pytest
 from conftest import SMALL
+from pyspark.sql import functions as F
 
-from hopfold.llm import decontaminate, html_extract, line_dedup, mixing, near_dedup, pii, quality, registry, simple8b, token_counts, toxicity
+from hopfold.llm import common, decontaminate, html_extract, line_dedup, mixing, near_dedup, pii, quality, registry, simple8b, token_counts, toxicity
 from hopfold.llm.tokens import Encoder
 
 SCHEMA = "doc_id long, text string, lang string, source string, n_chars long, kept string"
@@ -106,6 +109,19 @@ def test_encoder_equals_the_library():
         assert enc.encode(s) == enc.lib.encode(s, add_special_tokens=False).ids
 
 
+def test_columns_of_texts_equal_the_library():
+    enc = Encoder(remembered=50)
+    rng = random.Random(5)
+    parts = [" ", " ", " ", "\n", "\n\n", "\n\n\n", "  ", "\t", "\x00", "\x02", "\x03", "\x1d", "\u3000", "ab", "Ab's", "sét", "12,", "x.", "<", "<|endoftext|>", "中", "🙂", "don't", "\x031"]
+    for _ in range(150):
+        texts = [rng.choice([None, "", "".join(rng.choice(parts) for _ in range(rng.randint(0, 14)))]) for _ in range(rng.randint(0, 30))]
+        want = [enc.lib.encode(t or "", add_special_tokens=False).ids for t in texts]
+        column = pa.array(["skipped", *texts], pa.string())[1:]
+        ids, counts = enc.column(column, 2)
+        assert counts.tolist() == [len(x) + 1 for x in want] and enc.counts(column).tolist() == [len(x) for x in want]
+        assert ids.tolist() == [i for x in want for i in [*x, 2]]
+
+
 def test_token_files_round_trip(spark):
     docs = spark.read.parquet(f"{SMALL}/documents.parquet")
     lib = Encoder().lib
@@ -118,9 +134,30 @@ def test_token_files_round_trip(spark):
     assert got == want
     lengths = [n - 1 for _, n, _ in want.values()]
     sums = {r["n_tokens"]: r for r in token_counts.token_counts(docs).collect()}
-    for limit in list(sums)[:20]:
-        assert sums[limit]["docs_from"] == sum(x >= limit for x in lengths)
-        assert sums[limit]["truncated_total"] == sum(min(x, limit) for x in lengths)
+    assert sorted(sums) == sorted(set(lengths))
+    for limit, r in sums.items():
+        assert r["n_docs"] == lengths.count(limit)
+        assert (r["docs_from"], r["tokens_from"]) == (sum(x >= limit for x in lengths), sum(x for x in lengths if x >= limit))
+        assert r["truncated_total"] == sum(min(x, limit) for x in lengths)
+    table = token_counts.token_counts(docs)
+    for limit in (0, 1, 57, 1000, 10**6):
+        assert token_counts.truncated_total(table, limit) == sum(min(x, limit) for x in lengths)
+    for q in (0.0, 0.1, 0.5, 0.99, 1.0):
+        assert token_counts.length_quantile(table, q) == min(x for x in lengths if sum(y <= x for y in lengths) >= q * len(lengths))
+
+
+@pytest.mark.parametrize("block", [1, 7, 100])
+def test_blocks_hold_whole_documents(spark, monkeypatch, block):
+    monkeypatch.setattr(simple8b, "BLOCK", block)
+    rng = random.Random(block)
+    rows = [(k, " ".join(["word"] * rng.randint(0, 30))) for k in range(90)]
+    path = simple8b.new_path(spark, "small-blocks")
+    simple8b.write(spark.createDataFrame(rows, "doc_id long, text string"), path, parts=3)
+    held = sorted(simple8b.read(spark, path).collect(), key=lambda r: (r["part"], r["block"]))
+    assert [d for r in held for d in r["doc_ids"]] == list(range(90))
+    assert all(sum(r["counts"][:-1]) < block <= sum(r["counts"]) or r["block"] == max(x["block"] for x in held if x["part"] == r["part"]) for r in held)
+    got = simple8b.decoded(spark, path).orderBy("doc_id").collect()
+    assert [r["n_tokens"] for r in got] == [c for r in held for c in r["counts"]]
 
 
 def test_word_code_round_trip():
@@ -171,6 +208,47 @@ def test_near_duplicates_equal_brute_force(spark):
         assert (r["component_id"], r["n_shingles"], r["kept"]) == (find(r["doc_id"]), len(sets[r["doc_id"]]), find(r["doc_id"]) == r["doc_id"])
 
 
+def test_texts_under_one_id_are_one_node(spark):
+    rng = random.Random(8)
+    x, y = ([f"{c}{rng.randrange(10**6)}" for _ in range(60)] for c in "xy")
+    near = lambda w: " ".join([*w[:-1], "other"])
+    rows = [(5, " ".join(x)), (5, " ".join(y)), (7, near(x)), (9, near(y)), (3, " ".join(y)), (2, "z " * 9), (2, "v w x y z a b"), (4, "v w x y z a b")]
+    got = near_dedup.near_duplicates(spark.createDataFrame(rows, "doc_id long, text string")).collect()
+    assert sorted((r["doc_id"], r["component_id"], r["kept"]) for r in got) == [(2, 2, True), (2, 2, True), (3, 3, True), (4, 2, False), *[(5, 3, False)] * 2, (7, 3, False), (9, 3, False)]
+
+
+def test_members_of_a_hub_are_dealt_to_several_tasks(spark, monkeypatch):
+    monkeypatch.setattr(near_dedup, "HUB_MEMBERS", 3)
+    base = [f"w{k}" for k in range(120)]
+    rows = [(k, " ".join([*base, f"end{k}"])) for k in range(40)]
+    got = near_dedup.near_duplicates(spark.createDataFrame(rows, "doc_id long, text string")).collect()
+    assert {r["component_id"] for r in got} == {0} and len(got) == 40
+
+
+def test_shared_passages_make_few_candidate_pairs(spark):
+    """Documents of one base and four of forty passages: alike, but no links; only pairs close to the bound are compared."""
+    rng = random.Random(4)
+    words = lambda n, c: [f"{c}{rng.randrange(10**6)}" for _ in range(n)]
+    base, passages = words(60, "b"), [words(20, "p") for _ in range(40)]
+    rows = [(k, " ".join([*base, *itertools.chain(*rng.sample(passages, 4)), *words(6, "o")])) for k in range(400)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    sets = [shingles(t) for _, t in rows]
+    close = sum(len(a & b) * 100 >= 70 * len(a | b) for a, b in itertools.combinations(sets, 2))
+    texts = near_dedup._texts(docs)
+    open_rows = near_dedup.stage(texts.select("doc_id", "t", F.col("doc_id").alias("component")), "open")
+    found = near_dedup._prefix_pairs(open_rows, texts, 5, 85).count()
+    linked = sum(len(a & b) * 100 >= 85 * len(a | b) for a, b in itertools.combinations(sets, 2))
+    assert linked <= found <= close
+
+
+def test_sieve_loses_no_key(spark):
+    rows = spark.range(20_000).select(F.col("id").alias("doc_id"), (F.col("id") * 7).alias("t"))
+    keys = near_dedup.stage(rows.where("doc_id % 9 = 0"), "keys")
+    got = {r["doc_id"] for r in common.sieved(rows, keys, ["doc_id", "t"]).collect()}
+    want = {k for k in range(20_000) if k % 9 == 0}
+    assert want <= got and len(got) < len(want) + 2500
+
+
 def test_pipeline_drops_copies_from_four_fifths_on(spark):
     import corpus_pipeline as cp
 
@@ -182,8 +260,10 @@ def test_pipeline_drops_copies_from_four_fifths_on(spark):
     assert sorted(r["doc_id"] for r in got) == [0, 2]
 
 
-@pytest.mark.parametrize("block_rows", [3, 200_000])
-def test_contamination_in_blocks_equals_brute_force(spark, block_rows):
+@pytest.mark.parametrize("bits, hot", [(32_768, 1 / 5000), (1 << 29, 0.01), (1 << 29, 2.0)])
+def test_contamination_equals_brute_force(spark, monkeypatch, bits, hot):
+    """Whatever the sieve lets through, and whether frequent shingles are joined by broadcast or not."""
+    monkeypatch.setattr(decontaminate, "HOT_SHARE", hot)
     rng = random.Random(2)
     voc = [f"W{i}é" for i in range(40)]
     items = [(k, " ".join(rng.choice(voc) for _ in range(n))) for k, n in enumerate((3, 13, 20, 30, 1))]
@@ -194,7 +274,7 @@ def test_contamination_in_blocks_equals_brute_force(spark, block_rows):
         docs.append((k, " ".join(w[:30] + it[rng.randint(0, 2) :] + w[30:])))
     word = re.compile(r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+")
     low = lambda t: word.findall(t.translate({c: c + 32 for c in range(65, 91)}))
-    got = decontaminate.contamination(spark.createDataFrame(docs, "doc_id long, text string"), spark.createDataFrame(items, "item_id long, text string"), block_rows=block_rows)
+    got = decontaminate.contamination(spark.createDataFrame(docs, "doc_id long, text string"), spark.createDataFrame(items, "item_id long, text string"), most_bits=bits)
     for r in got.collect():
         w = low(docs[r["doc_id"]][1])
         hit, ids = set(), set()
@@ -220,26 +300,97 @@ def test_surrogates_keep_identity_form_and_distance(spark):
         assert old not in one
     digits = re.sub(r"\D", "", re.search(r"\+[\d ()-]+", one).group())
     assert digits == re.sub(r"\D", "", re.search(r"\+[\d ]+", two).group())
-    assert re.search(r"\S+@\S+\.org", one).group().rstrip(",") == re.search(r"\S+@\S+\.org", two).group()
+    assert re.search(r"[a-z]\.[a-z]\d@[a-z]+\.example\.com", one).group() == re.search(r"\S+@\S+", two).group()
     card = re.search(r"\d{4} \d{4} \d{4} \d{4}", one).group().replace(" ", "")
     assert sum(sum(divmod(2 * int(c), 10)) if k % 2 else int(c) for k, c in enumerate(reversed(card))) % 10 == 0
     cards = [got[10 + k]["text"] for k in range(200)]
     assert len(set(cards)) == 200 and all(re.fullmatch(r"card \d{16} end", c) for c in cards)
 
 
-def test_pfair_deviation_and_whole_results(spark):
-    for parts in ({"a": 1}, {"a": 3, "b": 2, "c": 5}, {"a": 1, "b": 997, "c": 2}, {"a": 333, "b": 333, "c": 334}):
-        slots, total = mixing.period_slots(parts), sum(parts.values())
-        order = sorted((t, s) for s, ts in slots.items() for t in ts)
-        assert [t for t, _ in order] == list(range(total))
-        sent = dict.fromkeys(parts, 0)
-        for t, s in order:
-            sent[s] += 1
-            assert all(abs(sent[k] * total - parts[k] * (t + 1)) < total for k in parts)
+def test_contaminated_rows_go_and_others_keep_all_columns(spark, bench):
+    item = " ".join(f"q{k}" for k in range(20))
+    rows = [(1, item, "x"), (2, "clean words " * 30, "y"), (None, item + " tail", "z"), (None, "clean", None), (3, None, "n"), (1, "another text under the id", "o"), (4, "", "p")]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, __hf_words string")
+    items = spark.createDataFrame([(7, item), (8, item)], "item_id long, text string")
+    got = decontaminate.drop_contaminated(docs, items)
+    assert got.columns == docs.columns
+    assert sorted(got.collect(), key=repr) == sorted((r for r in docs.collect() if r["__hf_words"] not in ("x", "z")), key=repr)
+    both = [r for r in decontaminate.contamination(docs, items).collect() if r["contaminated"]]
+    assert [(r["n_items"], r["items_sha256"]) for r in both] == [(2, decontaminate.items_digest(["8", "7"]))] * 2
+    spans = decontaminate.hit_spans(decontaminate.found_windows(docs, items)[1]).collect()
+    assert {(r["lo"], r["hi"]) for r in spans} == {(0, 20)}
+    none = spark.createDataFrame([], "item_id long, text string")
+    assert decontaminate.drop_contaminated(docs, none).count() == len(rows)
+
+
+def surrogates(spark, texts, key="k"):
+    got = pii.with_surrogates(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string"), key).collect()
+    return [r["text"] for r in sorted(got, key=lambda r: r["doc_id"])]
+
+
+def test_names_keep_person_family_gender_and_capitals(spark):
+    got = surrogates(spark, ["Mrs Anna Smith came", "Dr Anna Smith and Mrs Smith", "Mr Otto Smith-Jones", "Dr. Kim Park", "MRS? Mr PETER PARK", "Herr Otto", "Miss Otto Vale, Ms Vale"])
+    person = re.fullmatch(r"Mrs (\w+) (\w+) came", got[0]).groups()
+    assert got[1] == f"Dr {person[0]} {person[1]} and Mrs {person[1]}" and "Smith" not in "".join(got) and "Anna" not in "".join(got)
+    assert person[0].endswith("a") and re.fullmatch(r"Mr \w+ [A-Z]\w+-[A-Z]\w+", got[2])
+    kim, park = re.fullmatch(r"Dr\. (\w+en) (\w+)", got[3]).groups()
+    peter = re.fullmatch(r"MRS\? Mr ([A-Z]+) ([A-Z]+)", got[4]).groups()
+    assert peter[1] == park.upper() and peter[0].endswith("OR")  # a man's given name, capitals kept
+    otto = re.fullmatch(r"Herr (\w+)", got[5]).group(1)
+    assert got[6].startswith(f"Miss {otto} ") and otto.endswith("en")  # a given name beside forms of both genders
+
+
+def test_names_keep_their_script(spark):
+    got = surrogates(spark, ["г-н Петр Иванов и госпожа Анна Иванова", "κυρία Μαρία Παππά", "今天 王小明先生 来，李丽女士 走", "Mr Łukasz Nowak"])
+    assert re.fullmatch(r"г-н [А-Я][а-я]+ор [А-Я][а-я]+ и госпожа [А-Я][а-я]+а [А-Я][а-я]+", got[0]) and "Иванов" not in got[0] and "Петр" not in got[0]
+    assert re.fullmatch(r"κυρία [Α-Ω][α-ω]+α [Α-Ω][α-ω]+", got[1]) and "Μαρία" not in got[1]
+    assert re.fullmatch(r"今天 [\u4e00-\u9fff]+强先生 来，[\u4e00-\u9fff]+娟女士 走", got[2]) and "王小明" not in got[2] and "李丽" not in got[2]
+    assert re.fullmatch(r"Mr [A-Z][a-z]+or [A-Z][a-z]+", got[3]) and "ukasz" not in got[3]
+
+
+def test_formats_are_kept_and_reserved(spark):
+    texts = ["from j.doe+x9@shop.example.net to k@shop.example.net", "via max_m@firma.de", "192.168.4.5 or 8.8.4.4", "DE89 3704 0044 0532 0130 00 ok", "GB00 ABCD 1234 5678 9012 34 not"]
+    got = surrogates(spark, texts)
+    one, two = re.fullmatch(r"from [a-z]\.[a-z]{3}\+[a-z]\d@(\w+\.example\.net) to [a-z]@(\w+\.example\.net)", got[0]).groups()
+    assert one == two and re.fullmatch(r"via [a-z]{3}_[a-z]@\w+\.example", got[1])
+    inner, outer = re.fullmatch(r"([\d.]+) or ([\d.]+)", got[2]).groups()
+    assert inner.startswith("10.") and 240 <= int(outer.split(".")[0]) <= 254
+    iban = re.fullmatch(r"(DE\d\d \d{4} \d{4} \d{4} \d{4} \d\d) ok", got[3]).group(1).replace(" ", "")
+    assert int("".join(str(int(c, 36)) for c in iban[4:] + iban[:4])) % 97 == 1 and iban != texts[3][:-3].replace(" ", "")
+    assert got[4].startswith("GB") and got[4] != texts[4]
+    assert got == surrogates(spark, texts) and got != surrogates(spark, texts, "other") and len(surrogates(spark, texts, "")) == 5
+
+
+def test_surrogates_stay_distinct_when_draws_collide(spark, monkeypatch):
+    letters = "abcdefghijklmnopqrstuvwxyz"
+    texts = [f"{c}@x.example.com" for c in letters] + [f"Mr {a.upper()}{b}" for a in letters for b in letters]
+    monkeypatch.setattr(pii, "DRAWS", 1)  # one draw for 26 one-letter addresses and 676 names: many collide
+    got = surrogates(spark, texts)
+    assert len({t.lower() for t in got}) == len(texts) and not {t.lower() for t in got} & {t.lower() for t in texts}
+    assert all(re.fullmatch(r"[a-z](\.[0-9a-f]{32})?@\w+\.example\.com", t) for t in got[:26])
+    assert all(re.fullmatch(r"Mr [A-Z][A-Za-z]+", t) for t in got[26:])
+
+
+def test_texts_under_one_id_lose_what_they_share(spark):
+    rows = [(1, "a1\na2\na3\nx"), (1, "a1\na2\na3\ny"), (2, "b1\n\t\nb3"), (3, "b1\n \nb3"), (None, "b1\n\nb3")]
+    got = {(r["doc_id"], r["text"]): r["n_removed"] for r in line_dedup.dedup_lines(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert sorted(v for (d, _), v in got.items() if d == 1) == [0, 3]
+    assert got[None, "b1\n\nb3"] == 0 and got[2, ""] == got[3, ""] == 3
+
+
+def test_pfair_places_every_document_once(spark):
     rows = [(k, ["a", "b", None][0 if k % 10 < 6 else 1 if k % 10 < 9 else 2]) for k in range(1000)]
     got = mixing.mix_order(spark.createDataFrame(rows, "doc_id long, source string"), block_docs=16).collect()
     assert sorted(r["position"] for r in got) == list(range(1000))
     assert sorted(r["doc_id"] for r in got) == list(range(1000))
+    got.sort(key=lambda r: r["position"])
+    assert [r["slot"] for r in got] == sorted(r["slot"] for r in got)
+    sizes = Counter(s for _, s in rows)
+    named = {s: "null" if s is None else f"={s}" for s in sizes}
+    slots = mixing.schedule({named[s]: -(-n // 16) for s, n in sizes.items()}, {named[s]: n**0.5 for s, n in sizes.items()})
+    for (source, block, slot), same in itertools.groupby(got, key=lambda r: (r["source"], r["block"], r["slot"])):
+        assert slots[named[source]][block] == slot
+        assert len(list(same)) == min(16, sizes[source] - 16 * block)
 
 
 def test_long_secrets_are_replaced_to_their_end(spark):
@@ -250,27 +401,48 @@ def test_long_secrets_are_replaced_to_their_end(spark):
         assert len(r["text"]) == len(dict(rows)[r["doc_id"]])
 
 
-def most_off(slots, weights, until):
-    """Largest distance of a source from its given share after any of the first ``until`` slots, in blocks."""
-    total, worst = sum(map(Fraction, weights.values())), 0
-    for s, at in slots.items():
-        share = Fraction(weights[s]) / total
-        for j, t in enumerate(x for x in at if x < until):
-            worst = max(worst, abs(j - share * t), abs(j + 1 - share * (t + 1)))  # before and after its own slot, where it is furthest off
+def most_off(slots, blocks, weights):
+    """Largest distance of a source from the mix aimed at, after any slot, in blocks: by exact fractions, slot after slot."""
+    exact = {s: Fraction(weights[s]) for s in blocks}
+    ends = sorted((blocks[s] / exact[s], s) for s in blocks)
+    order = dict(sorted((t, s) for s, at in slots.items() for t in at))
+    clock, gone, rate, filled, worst = Fraction(0), set(), sum(exact.values()), Fraction(0), Fraction(0)
+    sent = dict.fromkeys(blocks, 0)
+    for t in range(sum(blocks.values())):
+        left = Fraction(1)
+        while len(gone) < len(ends) and (ends[len(gone)][0] - clock) * rate <= left:
+            v, s = ends[len(gone)]
+            left -= (v - clock) * rate
+            clock, rate = v, rate - exact[s]
+            gone.add(s)
+        clock += left / rate if left else 0
+        sent[order[t]] += 1
+        worst = max(worst, *(abs(sent[s] - min(exact[s] * clock, blocks[s])) for s in blocks))
     return worst
 
 
 def test_deviation_is_from_the_given_weights_over_long_runs():
-    equal = dict.fromkeys("abc", 1 / 3)
-    slots = mixing.schedule(dict.fromkeys("abc", 4000), equal)
-    assert sorted(itertools.chain(*slots.values())) == list(range(12_000))
-    assert most_off(slots, equal, 12_000) < 1
-    many = {"hot": 0.5} | {f"s{k}": 0.5 / 2000 for k in range(2000)}
-    slots = mixing.schedule({"hot": 5000} | {f"s{k}": 3 for k in range(2000)}, many)
-    assert most_off(slots, many, 8000) < 1  # before the first of them runs out
-    roots = {s: n**0.5 for s, n in (("a", 700_001), ("b", 90_017), ("c", 12))}
-    slots = mixing.schedule({"a": 9000, "b": 9000, "c": 9000}, roots)
-    assert most_off(slots, roots, max(slots["a"]) + 1) < 1
+    cases = [
+        ({"a": 40, "b": 700, "c": 260}, {"a": 1 / 3, "b": 2 / 3, "c": 1e-5}),
+        ({"a": 3, "b": 2, "c": 5}, {"a": 3, "b": 2, "c": 5}),
+        ({"a": 1, "b": 997, "c": 2}, {"a": 1, "b": 997, "c": 2}),
+        ({"a": 900, "b": 300, "c": 300}, {"a": 700_001**0.5, "b": 90_017**0.5, "c": 12**0.5}),
+        ({"hot": 500} | {f"s{k}": 3 for k in range(60)}, {"hot": 0.5} | {f"s{k}": 0.5 / 60 for k in range(60)}),
+    ]
+    for blocks, weights in cases:
+        slots = mixing.schedule(blocks, weights)
+        assert {s: len(at) for s, at in slots.items()} == blocks
+        assert sorted(itertools.chain(*slots.values())) == list(range(sum(blocks.values())))
+        assert most_off(slots, blocks, weights) < 1
+
+
+def test_twenty_thousand_sources_take_seconds():
+    rng = random.Random(1)
+    blocks = {f"s{k}": rng.randint(1, 9) for k in range(20_000)}
+    weights = {s: rng.random() for s in blocks}
+    began = time.time()
+    slots = mixing.schedule(blocks, weights)
+    assert time.time() - began < 20 and sorted(itertools.chain(*slots.values())) == list(range(sum(blocks.values())))
 
 
 @pytest.mark.parametrize("broadcast", [0, 1_000_000])
@@ -302,6 +474,33 @@ def test_main_text_of_unseen_layouts():
     assert html_extract.extract(page, model) == "T & U\nOne\nTwo bold line"
 
 
+@pytest.mark.parametrize(
+    "page, want",
+    [
+        ("<article><p title=it's>Hello there</p></article>", "Hello there"),
+        ("<article><p title='a>b' data-x=\"c>d\">Hello there</p><p a= b=>More</p></article>", "Hello there\nMore"),
+        ("<article><p>See <a href=/x/>this link</a> and a < b.</p><script x>if (a</b/) '</p>'</script ><p>End", "See this link and a < b.\nEnd"),
+        ("<article><!-- <p>no</p> --><header><h1>The title</h1></header><p>One</p><!--><p>Two</p></article><p class=ad>buy", "The title\nOne\nTwo"),
+        ("<html><body><h1>The title</h1><p>One two three four five.</p><p>Six seven eight.</p><footer>(c) us</footer></body></html>", "The title\nOne two three four five.\nSix seven eight."),
+        ("<p>One two three four five.<p>Six &lt;seven&gt; eight.", "One two three four five.\nSix <seven> eight."),
+        ("plain words  without\ntags", "plain words without tags"),
+        ("<body>", ""),
+    ],
+)
+def test_markup_never_leaks_and_plain_layouts_have_text(page, want):
+    assert html_extract.extract(page, html_extract.default_model()) == want
+
+
+def test_page_query_equals_extraction_page_by_page(spark):
+    pages = spark.read.parquet(f"{SMALL}/pages.parquet")
+    model = html_extract.default_model()
+    got = {r["page_id"]: (r["url"], r["text"], r["n_chars"]) for r in registry.QUERIES["op6_html_main_text"](spark, SMALL).collect()}
+    for r in pages.collect():
+        text = html_extract.extract(r["html"], model)
+        assert got.pop(r["page_id"]) == (r["url"], text, len(text))
+    assert not got
+
+
 def test_messages_equal_enumeration():
     """Marginals of a small tree against the sum over all labelings."""
     nodes, events = html_extract.parse("<article><p>some words here</p><div class='ad'><p>buy</p></div></article>")
@@ -313,7 +512,7 @@ def test_messages_equal_enumeration():
     for labels in itertools.product((0, 1), repeat=len(nodes)):
         w = 1.0
         for k, x in enumerate(nodes):
-            w *= local[k][labels[k]] * (m.pair[html_extract.edge_kind(x)][labels[x.parent]][labels[k]] if k else 1)
+            w *= local[k][labels[k]] * (m.pair[x.kind][labels[x.parent]][labels[k]] if k else 1)
         z += w
         weight += w * np.array(labels)
     np.testing.assert_allclose(m.marginals(nodes)[1:], (weight / z)[1:], rtol=1e-6)
