@@ -113,6 +113,13 @@ def shop_thin(spark: SparkSession, d: str) -> PropertyGraph:
     return shop(spark, d, None if is_whole() else 45)
 
 
+def part_types(spark: SparkSession, d: str) -> DataFrame:
+    """(vid, label): parts and the place of their type among all types (a handful)."""
+    p = table(spark, d, "part")
+    names = [r["p_type"] for r in p.select("p_type").distinct().orderBy("p_type").collect()]
+    return p.select(_vid("p_partkey", PART).alias("vid"), (F.array_position(F.array(*map(F.lit, names)), F.col("p_type")) - 1).cast("long").alias("label"))
+
+
 def cobuy(spark: SparkSession, d: str) -> PropertyGraph:
     """Parts that were bought in one order, both ways."""
     lines = table(spark, d, "lineitem").select("l_orderkey", _vid("l_partkey", PART).alias("p"))
@@ -158,6 +165,48 @@ def knn(spark: SparkSession, d: str, k: int = 10) -> PropertyGraph:
     return PropertyGraph(v.select("vid", F.lit(0).alias("vtype")), edges, v.select("vid", "x"), 64)
 
 
+def _key(text, kind: int):
+    """A vertex id from a text: 48 bits of its hash."""
+    return F.conv(F.substring(F.md5(text.cast("binary")), 1, 12), 16, 10).cast("long") * TYPES + kind
+
+
+def _linked(pairs: DataFrame, own: DataFrame, tb: int) -> tuple[DataFrame, DataFrame]:
+    """Edges both ways of (a, b) pairs from type 0 to type ``tb``, and the vertices of both ends."""
+    pairs = pairs.distinct()
+    ends = own.select(F.col("a").alias("vid"), F.lit(0).alias("vtype")).unionByName(pairs.select(F.col("b").alias("vid"), F.lit(tb).alias("vtype"))).distinct()
+    return _both(pairs, "a", "b", 0, tb), ends
+
+
+def _counted(vertices: DataFrame, edges: DataFrame) -> DataFrame:
+    """Four features of a vertex: in-degree, its type, and two small codes of its id."""
+    deg = edges.groupBy(F.col("dst").alias("vid")).agg(F.count("*").alias("n"))
+    x = F.array(F.coalesce("n", F.lit(0)).cast("long"), F.col("vtype").cast("long"), F.pmod("vid", F.lit(89)), F.pmod("vid", F.lit(83)))
+    return bounded(vertices.join(deg, "vid", "left").select("vid", x.alias("x")))
+
+
+def doc_typed(spark: SparkSession, d: str) -> PropertyGraph:
+    """Documents (type 0) joined to their source (1) and their language (2); sources are hubs."""
+    docs = table(spark, d, "documents").where("doc_id is not null").select(_vid("doc_id", 0).alias("a"), "source", "lang")
+    by_source, v1 = _linked(docs.where("source is not null").select("a", _key(F.concat(F.lit("s:"), "source"), 1).alias("b")), docs, 1)
+    by_lang, v2 = _linked(docs.where("lang is not null").select("a", _key(F.concat(F.lit("l:"), "lang"), 2).alias("b")), docs, 2)
+    edges, vertices = by_source.unionByName(by_lang), v1.unionByName(v2).distinct()
+    return PropertyGraph(vertices, edges, _counted(vertices, edges), 4)
+
+
+def live(spark: SparkSession, d: str) -> PropertyGraph:
+    """Users (type 0) joined to the event type and hour (1) they acted in: those who meet share a vertex, and no pair is listed."""
+    e = table(spark, d, "events").select(_vid("user_id", 0).alias("a"), _key(F.concat_ws("@", "event_type", F.date_format(F.col("ts").cast("timestamp_ntz"), "yyyy-MM-dd HH")), 1).alias("b"))
+    edges, vertices = _linked(e, e, 1)
+    return PropertyGraph(vertices, edges, _counted(vertices, edges), 4)
+
+
+def host(spark: SparkSession, d: str) -> PropertyGraph:
+    """Pages (type 0) joined to the host of their url (1)."""
+    p = table(spark, d, "pages").select(_vid("page_id", 0).alias("a"), F.regexp_extract("url", "^[a-z]+://([^/?#]+)", 1).alias("host"))
+    edges, vertices = _linked(p.where("host <> ''").select("a", _key(F.col("host"), 1).alias("b")), p, 1)
+    return PropertyGraph(vertices, edges, _counted(vertices, edges), 4)
+
+
 def turn_chain(spark: SparkSession, d: str) -> PropertyGraph:
     """Conversation turns joined to the turn before and after; ids are rank of conversation * 16 + turn."""
     t = table(spark, d, "conversations")

@@ -2,7 +2,8 @@
 
 from __future__ import annotations
 
-from dataclasses import dataclass, field
+import time
+from dataclasses import dataclass, field, replace
 from functools import reduce
 from itertools import count
 
@@ -14,6 +15,7 @@ from hopfold.functions.rng import draw
 from hopfold.graph import PropertyGraph
 from hopfold.operators.folds import Fold, fold_groups
 from hopfold.operators.hierarchy import DependencyHierarchy
+from hopfold.operators.strategies import fold_hierarchy
 from hopfold.staging import stage
 
 THRESHOLD = 1.2
@@ -99,6 +101,91 @@ def fit_cost(metrics_with_cost: DataFrame) -> CostModel:
     return CostModel(list(np.linalg.lstsq(a / np.outer(scale, scale), b / scale, rcond=1e-10)[0] / scale))
 
 
+def type_terms(types: int) -> list:
+    """1, then n_t and n_t * m_t of every type t: what a root's cost is fitted on when types cost differently."""
+    n, m = ([F.get(c, F.lit(t)).cast("double") for t in range(types)] for c in ("n", "m"))
+    return [F.lit(1.0), *n, *[a * b for a, b in zip(n, m, strict=True)]]
+
+
+@dataclass
+class TypeCostModel:
+    coefficients: list[float]
+    error: float = 0.0  # largest relative error over the parts it was fitted on
+
+    def predict(self, metrics: DataFrame) -> DataFrame:
+        terms = type_terms((len(self.coefficients) - 1) // 2)
+        return metrics.select("root", sum((t * float(c) for t, c in zip(terms, self.coefficients, strict=True)), F.lit(0.0)).alias("cost"))
+
+
+def measure_parts(h: DependencyHierarchy, features: DataFrame, parts: DataFrame, folds: tuple[Fold, ...], d: int) -> list[tuple[int, float]]:
+    """(part, seconds): the log of one epoch, each part's roots folded on their own."""
+    log = []
+    placed = stage(h.records.join(parts.select(F.col("vid").alias("root"), "part"), "root"), "placed")
+    for part in sorted(r["part"] for r in parts.select("part").distinct().collect()):  # a row a part
+        mine = replace(h, records=placed.where(F.col("part") == part).drop("part"))
+        began = time.time()
+        fold_hierarchy(mine, features, folds, d).write.format("noop").mode("overwrite").save()
+        log.append((part, time.time() - began))
+    return log
+
+
+def fit_measured(metrics: DataFrame, log: list[tuple[DataFrame, list[tuple[int, float]]]], types: int) -> TypeCostModel:
+    """Costs of no less than zero for every term, from logs of parts: each is (placement, (part, seconds)).
+
+    A part's seconds are the sum of its roots' terms, so the table that comes to
+    the driver has a row a part and epoch. Few parts do not tell all terms
+    apart: a small pull towards equal costs of all records settles the rest.
+    """
+    terms = type_terms(types)
+    names = [f"c{i}" for i in range(len(terms))]
+    rows, seconds = [], []
+    for parts, measured in log:
+        sums = metrics.join(parts.select(F.col("vid").alias("root"), "part"), "root").groupBy("part").agg(*[F.sum(t).alias(n) for t, n in zip(terms, names, strict=True)])
+        by_part = {r["part"]: [r[n] for n in names] for r in sums.collect()}
+        for part, took in measured:
+            rows.append(by_part.get(part, [0.0] * len(names)))
+            seconds.append(took)
+    a, b = np.array(rows, float), np.array(seconds)
+    scale = np.maximum(a.max(axis=0), 1e-12)
+    x = a / scale
+    share = np.full(x.shape[1], b.mean() / max(1.0, x.sum(axis=1).mean()))
+    for _ in range(500):  # projected steps on least squares with the pull
+        step = x.T @ (x @ share - b) + 1e-3 * (share - share.mean())
+        share = np.maximum(0.0, share - step / (np.linalg.norm(x, 2) ** 2 + 1e-3))
+    fitted = x @ share
+    return TypeCostModel(list(share / scale), float(np.max(np.abs(fitted - b) / np.maximum(b, 1e-9))))
+
+
+@dataclass
+class BalanceStep:
+    before: float
+    after: float
+    cut: int
+    plans: int
+    error: float
+
+
+def balance_online(h: DependencyHierarchy, features: DataFrame, parts: DataFrame, folds: tuple[Fold, ...], d: int, epochs: int = 2, threshold: float = THRESHOLD, plans: int = PLANS) -> list[BalanceStep]:
+    """Epoch after epoch: log what the parts cost, fit it, and if the fitted cost of a part is over the threshold, look at
+    several plans, move by the best, and go on from there."""
+    metrics, induced = stage(cost_metrics(h, d), "metrics"), stage(induced_graph(h), "induced")
+    log: list = []
+    steps = []
+    for _ in range(epochs):
+        log.append((parts, measure_parts(h, features, parts, folds, d)))
+        model = fit_measured(metrics, log, h.tree.types)
+        costs = stage(model.predict(metrics), "costs")
+        before = balance_factor(costs, parts).agg(F.max("factor")).first()[0]
+        after, looked = parts, []
+        if before > threshold:
+            after, looked = rebalance(induced, parts, costs, plans, threshold)
+            after = stage(after, "parts")
+        then = balance_factor(costs, after).agg(F.max("factor")).first()[0]
+        steps.append(BalanceStep(before, then, int(cut_edges(induced, after).first()["cut"]), len(looked), model.error))
+        parts = after
+    return steps
+
+
 def sample_log(metrics: DataFrame, share: float, seed: int = 1) -> DataFrame:
     """The roots whose draw falls below the share (a sampling operator)."""
     return metrics.where(draw(F.col("root"), "log", seed) < int(share * 2**32))

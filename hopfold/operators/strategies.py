@@ -77,14 +77,14 @@ def _scatter_up(types: DataFrame, h: DependencyHierarchy, tops: tuple[Fold, ...]
 
 
 def instance_vectors(h: DependencyHierarchy, features: DataFrame, deep: Fold, d: int) -> DataFrame:
-    """(root, type_rank, x) of every record. Records of one length join features place by place and fold in the row."""
+    """(root, type_rank, leaves, x) of every record. Records of one length join features place by place and fold in the row."""
     k = h.leaves_per_record
     if not k or deep.kind not in ("sum", "mean", "max", "min"):
-        return fold_groups(messages(h, features), ["root", "type_rank", "leaves"], deep, d, "pos").select("root", "type_rank", "x")
-    rows = h.records.select("root", "type_rank", *[F.get("leaves", F.lit(p)).alias(f"l{p}") for p in range(k)])
+        return fold_groups(messages(h, features), ["root", "type_rank", "leaves"], deep, d, "pos")
+    rows = h.records.select("root", "type_rank", "leaves", *[F.get("leaves", F.lit(p)).alias(f"l{p}") for p in range(k)])
     for p in range(k):
         rows = rows.join(features.select(F.col("vid").alias(f"l{p}"), F.col("x").alias(f"x{p}")), f"l{p}")
-    return rows.select("root", "type_rank", dense_gap(F.concat(*[F.col(f"x{p}") for p in range(k)]), k, d, deep.kind).alias("x"))
+    return rows.select("root", "type_rank", "leaves", dense_gap(F.concat(*[F.col(f"x{p}") for p in range(k)]), k, d, deep.kind).alias("x"))
 
 
 _DENSE = ("sum", "mean", "max", "min", "concat")
@@ -101,7 +101,7 @@ def _fold_slots(slots: list[list[Column]], kind: str, d: int) -> list[Column]:
 
 
 def _hybrid(h: DependencyHierarchy, features: DataFrame, deep: Fold, middle: Fold, tops: tuple[Fold, ...], d: int) -> DataFrame:
-    rows = instance_vectors(h, features, deep, d)
+    rows = instance_vectors(h, features, deep, d).drop("leaves")
     types, x = h.tree.types, V.items(F.col("x"), d)
     names = [[f"s{t}_{i}" for i in range(d)] for t in range(types)]
     dense = all(f.kind in _DENSE for f in tops)

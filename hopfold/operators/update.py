@@ -16,18 +16,17 @@ from hopfold.session import ship
 EXPRESSION_WIDTH = 64
 
 
+def combined(own: DataFrame, folded: DataFrame, d: int, combine: str = "add") -> DataFrame:
+    """(vid, x): the own vector and the folded one added or one after the other, or the folded one alone. ``own`` lists
+    the roots; those without a folded vector count as zero."""
+    rows = own.select("vid", "x").join(folded.select("vid", F.col("x").alias("__a")), "vid", "left").withColumn("__a", F.coalesce("__a", V.zeros(d)))
+    mixed = {"none": lambda: F.col("__a"), "add": lambda: V.add(F.col("x"), F.col("__a")), "concat": lambda: F.concat("x", "__a")}[combine]()
+    return rows.select("vid", mixed.alias("x"))
+
+
 def update(own: DataFrame, folded: DataFrame, w: V.Matrix, combine: str = "add", act: str = "relu", bias=None) -> DataFrame:
-    """(vid, x): act(combine(own, folded) W + b). ``own`` lists the roots; those without a folded vector count as zero."""
-    n_in = len(w)
-    if combine == "none":
-        d = n_in
-        rows = own.select("vid").join(folded, "vid", "left").select("vid", F.coalesce("x", V.zeros(d)).alias("x"))
-    else:
-        d = n_in if combine == "add" else n_in // 2
-        a = folded.select("vid", F.col("x").alias("__a"))
-        rows = own.join(a, "vid", "left").withColumn("__a", F.coalesce("__a", V.zeros(d)))
-        rows = rows.select("vid", (V.add(F.col("x"), F.col("__a")) if combine == "add" else F.concat("x", "__a")).alias("x"))
-    return dense(rows, w, act, bias)
+    """(vid, x): act(combine(own, folded) W + b)."""
+    return dense(combined(own, folded, len(w) // 2 if combine == "concat" else len(w), combine), w, act, bias)
 
 
 def dense(rows: DataFrame, w: V.Matrix, act: str = "relu", bias=None) -> DataFrame:

@@ -154,18 +154,29 @@ def _scatter(s, d):
 _add("scatter_add", _scatter, "SELECT CAST(i AS BIGINT) AS slot, CAST(sum(v) AS BIGINT) AS val FROM (SELECT unnest([4, 1, 3, 5, 2]) AS v, unnest([0, 1, 0, 2, 1]) AS i) GROUP BY 1")
 
 
-def _deep(s, d):
-    g = G.shop_thin(s, d)
-    h = S.select_metapaths(g)
-    tree = SchemaTree(h.tree.patterns, ((0, 2, 4), (1, 3, 5)))
-    deep = DependencyHierarchy(h.records, tree, leaves_per_record=3)
-    return V.long_form(X.fold_hierarchy(deep, g.features, (Fo.MEAN, Fo.MEAN, Fo.MEAN), 4))
+#: Five types of customer and part roots, in an uneven tree: two levels of groups below the root.
+_DEEP_PATTERNS = ((0, 1, 0), (0, 2, 0), (0, 1, 2), (0, 2, 1), (1, 0, 1))
+_DEEP_GROUPS = (((0, 2, 3), (1,), (4,)), (((0, 1), (2,)),))
+_DEEP_FOLDS = (Fo.MEAN, Fo.MEAN, Fo.MEAN, Fo.MAX, Fo.SUM)
 
 
-_add(
-    "exec_deep_tree", _deep,
-    Q.query(THIN, Q.metapaths(), Q.metapath_fold("flat_", middle="mean"), "gr_ AS (SELECT root, t % 2 AS g, dim, avg(val) AS val FROM it_ GROUP BY ALL)", "a_ AS (SELECT root AS vid, dim, avg(val) AS val FROM gr_ GROUP BY 1, 2)", last=Q.out("a_")),
+def _deep(kind):
+    def run(s, d):
+        g = G.shop_thin(s, d)
+        h = S.select_metapaths(g, _DEEP_PATTERNS)
+        deep = DependencyHierarchy(h.records, SchemaTree(h.tree.patterns, *_DEEP_GROUPS), leaves_per_record=3)
+        return V.long_form(X.fold_hierarchy(deep, g.features, _DEEP_FOLDS, 4, kind))
+
+    return run
+
+
+_DEEP_SQL = Q.query(
+    THIN, Q.metapaths(patterns=_DEEP_PATTERNS), Q.metapath_fold("flat_", middle="mean"),
+    "ga_ AS (SELECT root, CASE WHEN t IN (0, 2, 3) THEN 0 WHEN t = 1 THEN 1 ELSE 2 END AS g, dim, avg(val) AS val FROM it_ GROUP BY ALL)",
+    "gb_ AS (SELECT root, CASE WHEN g < 2 THEN 0 ELSE 1 END AS g, dim, max(val) AS val FROM ga_ GROUP BY ALL)", "a_ AS (SELECT root AS vid, dim, sum(val) AS val FROM gb_ GROUP BY 1, 2)", last=Q.out("a_"),
 )
+for kind, name in (("hybrid", "exec_deep_tree"), ("scatter_fused", "exec_deep_tree_fused"), ("scatter_only", "exec_deep_tree_only")):
+    _add(name, _deep(kind), _DEEP_SQL)
 _KINDS = {0: "sum", 1: "max", 2: "mean"}
 _add(
     "exec_per_type_folds",
@@ -270,6 +281,20 @@ def _walk_step(x: str, y: str, k: int) -> str:
 
 _WALKS = (Q.walks(10, 3), Q.visits(3, 10))
 _add("walk_layer", _layer(L.walk_importance, G.shop_thin), Q.query(THIN, *_WALKS, _walk_step("x_", "y1_", 1), last=Q.out("y1_")))
+
+
+def _reused(s, d):
+    """The second epoch of a model that has run its first: walks are drawn anew, two layers of other sizes keep apart."""
+    g = G.shop_thin(s, d)
+    model = L.GraphModel([L.walk_importance(4, 4), L.walk_importance(4, 4, top_k=2)])
+    L.forward(model, g, g.features, epoch=0)
+    return V.long_form(L.forward(model, g, g.features, epoch=1))
+
+
+_add(
+    "hier_reuse", _reused,
+    Q.query(THIN, Q.walks(10, 3, 42, 1), Q.visits(3, 10), Q.visits(3, 2, "two_"), _walk_step("x_", "y1_", 1), _walk_step("y1_", "y2_", 2).replace("FROM top_", "FROM two_"), last=Q.out("y2_")),
+)
 _add("walk_forward2", _model(L.walk_importance, G.shop_thin), Q.query(THIN, *_WALKS, _walk_step("x_", "y1_", 1), _walk_step("y1_", "y2_", 2), last=Q.out("y2_")))
 
 
@@ -399,7 +424,22 @@ def _train(batches=None, epochs=3):
     return run
 
 
+def _shop_training(build, epochs=2):
+    """Part types learned from bounded features of the shop graph: loss, accuracy and seconds of each stage, epoch by epoch."""
+
+    def run(s, d):
+        g = G.shop_thin(s, d)
+        x = g.features.select("vid", V.scale(F.col("x"), 0.01).alias("x"))
+        r = T.train_model(L.GraphModel(build()), g, x, G.part_types(s, d), epochs=epochs, lr=0.5)
+        rows = [(h["epoch"], float(h["loss"]), float(h["accuracy"]), *[float(h[k]) for k in ("select", "fold", "update", "backward", "seconds")]) for h in r.history]
+        return s.createDataFrame(rows, "epoch long, loss double, accuracy double, select_s double, fold_s double, update_s double, backward_s double, seconds double")
+
+    return run
+
+
 _add("train_epoch", _train())
+_add("train_walk", _shop_training(lambda: [L.walk_importance(4, 8), L.walk_importance(8, 6)]))
+_add("train_metapath", _shop_training(lambda: [L.metapath(4, 8), L.metapath(8, 6)]))
 _add("train_minibatch", _train(batches=2, epochs=2))
 
 

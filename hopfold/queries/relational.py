@@ -15,6 +15,10 @@ from hopfold.sources.tables import table as t
 QUERIES: dict = {}
 ORACLES: dict = {}
 THIN = Q.GRAPHS["shop_thin"]
+#: Rows of a side that may be broadcast; counted before.
+BROADCAST_ROWS = 1_000_000
+#: Items compared with all texts at once.
+ITEM_BLOCK = 1000
 
 
 def _add(name, fn, sql=None):
@@ -111,7 +115,16 @@ def _join(hint=None):
 
 
 _JOINED = Q.query(THIN, last="SELECT dst, sum(val) AS v FROM e_ JOIN x_ ON vid = src AND dim = 1 GROUP BY 1")
-_add("jn_broadcast", _join("broadcast"), _JOINED)  # one row a vertex of the thin graph: a side of checked size
+
+
+def _jn_sized(s, d):
+    """The side is broadcast if its rows are few enough, counted first; otherwise both sides are shuffled."""
+    g = G.shop_thin(s, d)
+    small = g.features
+    return _join("broadcast" if small.count() <= BROADCAST_ROWS else "merge")(s, d)
+
+
+_add("jn_broadcast", _jn_sized, _JOINED)
 _add("jn_sortmerge", _join("merge"), _JOINED)
 _add("jn_shuffle_hash", _join("shuffle_hash"), _JOINED)
 
@@ -169,15 +182,27 @@ def _asof(s, d):
 _add("jn_asof", _asof, "SELECT e.event_id, arg_max(c.event_id, (c.ts, c.event_id)) AS click FROM events e LEFT JOIN events c ON c.user_id = e.user_id AND c.ts <= e.ts AND c.event_type = 'click' GROUP BY 1")
 
 
-def _lateral(s, d):
+def _views(s, d):
     g = G.shop_thin(s, d)
-    g.edges.createOrReplaceTempView("hf_edges")
+    g.edges.createOrReplaceTempView("hf_le")
+    g.vertices.createOrReplaceTempView("hf_lv")
+    return g
+
+
+def _lateral(s, d):
+    _views(s, d)
+    return s.sql("SELECT v.vid AS root, x.n, x.best FROM hf_lv v, LATERAL (SELECT count(*) AS n, max(src) AS best FROM hf_le e WHERE e.dst = v.vid AND e.src > v.vid) x")
+
+
+_add("jn_lateral", _lateral, Q.query(THIN, last="SELECT vid AS root, count(src) AS n, max(src) AS best FROM v_ LEFT JOIN e_ ON dst = vid AND src > vid GROUP BY 1"))
+
+
+def _top3_window(s, d):
     w = W.partitionBy("dst").orderBy(F.col("src").desc())
-    return g.edges.withColumn("r", F.row_number().over(w)).where("r <= 3").select(F.col("dst").alias("root"), F.col("src").alias("leaf"))
+    return _E(s, d).withColumn("r", F.row_number().over(w)).where("r <= 3").select(F.col("dst").alias("root"), F.col("src").alias("leaf"))
 
 
 _TOP3 = Q.query(THIN, last="SELECT dst AS root, src AS leaf FROM (SELECT *, row_number() OVER (PARTITION BY dst ORDER BY src DESC) AS r FROM e_) WHERE r <= 3")
-_add("jn_lateral", _lateral, _TOP3)
 
 
 def _salted(s, d):
@@ -237,7 +262,7 @@ def _win(name, expr, sql_expr):
 
 
 _BYQ = "OVER (PARTITION BY user_id ORDER BY ts, event_id"
-_add("win_row_number", lambda s, d: _lateral(s, d), _TOP3)
+_add("win_row_number", _top3_window, _TOP3)
 _DQ = "d_ AS (SELECT dst, et, count(*) AS n FROM e_ GROUP BY 1, 2)"
 for fn in ("rank", "dense_rank"):
     _add(f"win_{fn}", (lambda f: lambda s, d: _E(s, d).groupBy("dst", "etype").agg(F.count("*").alias("n")).select("dst", L("etype").alias("et"), getattr(F, f)().over(W.partitionBy("etype").orderBy(F.col("n").desc())).cast("long").alias("r")))(fn), Q.query(THIN, _DQ, last=f"SELECT dst, CAST(et AS BIGINT) AS et, {fn}() OVER (PARTITION BY et ORDER BY n DESC) AS r FROM d_"))
@@ -260,13 +285,11 @@ _add("lim_offset", lambda s, d: _DEG(s, d).orderBy(F.col("n").desc(), "dst").off
 
 
 def _topk_lateral(s, d):
-    g = G.shop_thin(s, d)
-    g.edges.createOrReplaceTempView("hf_le")
-    g.vertices.createOrReplaceTempView("hf_lv")
-    return s.sql("SELECT v.vid AS root, x.best FROM hf_lv v, LATERAL (SELECT max(src) AS best FROM hf_le e WHERE e.dst = v.vid) x WHERE x.best IS NOT NULL")
+    _views(s, d)
+    return s.sql("SELECT v.vid AS root, x.src AS leaf FROM hf_lv v, LATERAL (SELECT src FROM hf_le e WHERE e.dst = v.vid ORDER BY src DESC LIMIT 3) x")
 
 
-_add("topk_group", _topk_lateral, _e("SELECT dst AS root, max(src) AS best FROM e_ GROUP BY 1"))
+_add("topk_group", _topk_lateral, _TOP3)
 _cp = lambda s, d, k: G.shop_thin(s, d).edges.where(F.col("etype") == k)
 _add("set_union_all", lambda s, d: _cp(s, d, 1).select(F.col("src").alias("v")).unionByName(_cp(s, d, 2).select(F.col("src").alias("v"))).groupBy("v").agg(F.count("*").alias("n")), _e("SELECT src AS v, count(*) AS n FROM e_ WHERE et IN (1, 2) GROUP BY 1"))
 _add("set_union", lambda s, d: _E(s, d).select(F.col("src").alias("v")).union(_E(s, d).select("dst")).distinct(), _e("SELECT src AS v FROM e_ UNION SELECT dst FROM e_"))
@@ -315,7 +338,22 @@ _add("str_concat_key", lambda s, d: t(s, d, "nation").select(F.concat_ws("|", "n
 _add("str_md5_draw", lambda s, d: t(s, d, "customer").select("c_custkey", draw(F.col("c_custkey"), 3, 7).alias("r")), f"SELECT c_custkey, {md5n('c_custkey', '3', '7')} AS r FROM customer")
 _add("str_substr_hex", lambda s, d: t(s, d, "nation").select("n_name", F.conv(F.substring(F.md5(F.col("n_name").cast("binary")), 1, 6), 16, 10).cast("long").alias("v")), "SELECT n_name, CAST('0x' || substr(md5(n_name), 1, 6) AS BIGINT) AS v FROM nation")
 _add("str_split_words", lambda s, d: t(s, d, "documents").select("doc_id", F.size(F.split("text", " ")).cast("long").alias("n")), "SELECT doc_id, CAST(len(string_split(text, ' ')) AS BIGINT) AS n FROM documents")
-_add("str_contains_item", lambda s, d: t(s, d, "documents").join(F.broadcast(t(s, d, "benchmark").select("item_id", F.col("text").alias("item"))), F.expr("contains(text, item)")).select("doc_id", "item_id"), "SELECT doc_id, item_id FROM documents d JOIN benchmark b ON contains(d.text, b.text)")  # the items are the stated query set of fixed size
+
+
+
+def _contains_item(s, d):
+    """The items are the query set; they go out in blocks of a bounded number, each over all texts."""
+    items = t(s, d, "benchmark").select("item_id", F.col("text").alias("item"))
+    blocks = -(-items.count() // ITEM_BLOCK) or 1
+    out = None
+    for k in range(blocks):
+        block = items.where(F.pmod(F.xxhash64("item_id"), F.lit(blocks)) == k)
+        part = t(s, d, "documents").join(F.broadcast(block), F.expr("contains(text, item)")).select("doc_id", "item_id")
+        out = part if out is None else out.unionByName(part)
+    return out
+
+
+_add("str_contains_item", _contains_item, "SELECT doc_id, item_id FROM documents d JOIN benchmark b ON contains(d.text, b.text)")
 _add("str_regexp_href", lambda s, d: t(s, d, "pages").select("page_id", F.explode(F.regexp_extract_all("html", F.lit('href="([^"]*)"'), 1)).alias("href")), "SELECT page_id, unnest(regexp_extract_all(html, 'href=\"([^\"]*)\"', 1)) AS href FROM pages")
 _add("str_parse_url", lambda s, d: t(s, d, "pages").select("page_id", F.parse_url("url", F.lit("PROTOCOL")).alias("scheme")), "SELECT page_id, regexp_extract(url, '^([a-z]+):', 1) AS scheme FROM pages")
 _add("json_event_k", lambda s, d: t(s, d, "events").select("event_id", F.get_json_object("props", "$.k").cast("long").alias("k")), "SELECT event_id, CAST(json_extract_string(props, '$.k') AS BIGINT) AS k FROM events")

@@ -112,10 +112,10 @@ def visits(hops: int, top_k: int, name: str = "top_") -> str:
 PATTERNS = ((0, 1, 0), (0, 2, 0), (1, 0, 1), (1, 2, 1), (2, 0, 2), (2, 1, 2))
 
 
-def metapaths(simple: bool = True, name: str = "i_") -> str:
-    """CTE (root, t, m, e): instances of all six patterns."""
+def metapaths(simple: bool = True, name: str = "i_", patterns=PATTERNS) -> str:
+    """CTE (root, t, m, e): instances of all patterns."""
     parts = []
-    for t, (a, b, c) in enumerate(PATTERNS):
+    for t, (a, b, c) in enumerate(patterns):
         parts.append(f"SELECT p.src AS root, {t} AS t, p.dst AS m, q.dst AS e FROM e_ p JOIN e_ q ON p.dst = q.src WHERE p.et = {a * 4 + b} AND q.et = {b * 4 + c}" + (" AND p.src <> q.dst" if simple else ""))
     return f"{name} AS (" + " UNION ALL ".join(parts) + ")"
 

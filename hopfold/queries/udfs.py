@@ -97,21 +97,30 @@ _add("cogroup_in_pandas", _cogrouped, Q.query(Q.NATION, last="SELECT dst AS vid,
 
 
 def _walk_udtf(s, d):
+    """Walk traces over the trade graph: the function gets the neighbour lists of all 25 nations with each root."""
     import hashlib
 
-    @F.udtf(returnType="walk: bigint, step: bigint, key: bigint")
+    @F.udtf(returnType="walk: bigint, step: bigint, vid: bigint")
     class Walk:
-        def eval(self, root: int, walks: int, hops: int):
+        def eval(self, root: int, walks: int, hops: int, near: dict):
             for w in range(walks):
-                for h in range(hops + 1):
-                    yield w, h, int(hashlib.md5(f"{root}|{w}|{h}|0|42".encode()).hexdigest()[:8], 16)
+                at = root
+                yield w, 0, at
+                for h in range(1, hops + 1):
+                    if not near.get(at):
+                        break
+                    at = near[at][int(hashlib.md5(f"{root}|{w}|{h}|0|42".encode()).hexdigest()[:8], 16) % len(near[at])]
+                    yield w, h, at
 
     s.udtf.register("hf_walk", Walk)
-    t(s, d, "nation").select(F.col("n_nationkey").cast("long").alias("root")).createOrReplaceTempView("hf_roots")
-    return s.sql("SELECT root, walk, step, key FROM hf_roots, LATERAL hf_walk(root, 2, 3)")
+    g = G.nation_trade(s, d)
+    lists = g.edges.select("src", "dst").distinct().groupBy("src").agg(F.sort_array(F.collect_list("dst")).alias("near"))
+    one = lists.agg(F.map_from_entries(F.collect_list(F.struct("src", "near"))).alias("near"))  # one row of a few hundred numbers
+    g.vertices.select(F.col("vid").alias("root")).crossJoin(F.broadcast(one)).createOrReplaceTempView("hf_roots")
+    return s.sql("SELECT root, walk, step, vid FROM hf_roots, LATERAL hf_walk(root, 2, 3, near)")
 
 
-_add("udtf_walk", _walk_udtf, "SELECT CAST(n_nationkey AS BIGINT) AS root, w AS walk, h AS step, CAST('0x' || substr(md5(concat_ws('|', n_nationkey, w, h, 0, 42)), 1, 8) AS BIGINT) AS key FROM nation, range(2) a(w), range(4) b(h)")
+_add("udtf_walk", _walk_udtf, Q.query(Q.NATION, Q.walks(2, 3), last=" UNION ALL ".join(f"SELECT root, walk, CAST({h} AS BIGINT) AS step, vid FROM s{h}_" for h in range(4))))
 
 
 def _pairs_udtf(s, d):

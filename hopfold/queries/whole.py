@@ -7,12 +7,12 @@ millions of them are too many for a check; tests compare the others on a small t
 from __future__ import annotations
 
 from hopfold import graph as G
-from hopfold.queries import distribution, layers, relational, selection, udfs
+from hopfold.queries import distribution, layers, relational, selection, udfs, workloads
 from hopfold.queries import sqltext as Q
 
 THIN, WHOLE = Q.GRAPHS["shop_thin"], Q.GRAPHS["shop"]
-_FAMILIES = (selection, layers, distribution, relational, udfs)
-_THIN_WITHOUT_SQL = ("part_labelprop", "balance", "m_overlap_200", "m_stage_breakdown", "agg_approx_percentile", "agg_topk_sketch")
+_FAMILIES = (selection, layers, distribution, relational, udfs, workloads)
+_THIN_WITHOUT_SQL = ("part_labelprop", "balance", "m_overlap_200", "m_stage_breakdown", "agg_approx_percentile", "agg_topk_sketch", "train_walk", "w_epochs")
 
 QUERIES: dict = {}
 ORACLES: dict = {}

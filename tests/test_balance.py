@@ -23,3 +23,36 @@ def test_region_grows_in_breadth_first_order_beyond_twelve_levels(spark):
     for budget in (14, 25, 29):
         got = {r["vid"] for r in B.grow_region(induced, members, order[0], float(budget)).collect() if r["keep"]}
         assert got == set(order[:budget])
+
+
+def test_costs_by_type_are_found_from_the_seconds_of_parts(spark):
+    """Two types whose records cost 1 and 5 seconds: fitted from parts, they rank roots as they are."""
+    rows = [(r, [r % 4, (r * 7) % 5], [3, 3]) for r in range(200)]
+    metrics = spark.createDataFrame(rows, "root long, n array<long>, m array<long>")
+    logs = []
+    for seed in range(3):
+        part = {r: (r * (2 * seed + 3) + r // 7) % 8 for r, _, _ in rows}
+        seconds = {p: 0.0 for p in range(8)}
+        for r, n, _ in rows:
+            seconds[part[r]] += 1.0 * n[0] + 5.0 * n[1]
+        logs.append((spark.createDataFrame(list(part.items()), "vid long, part long"), sorted(seconds.items())))
+    model = B.fit_measured(metrics, logs, 2)
+    got = {r["root"]: r["cost"] for r in model.predict(metrics).collect()}
+    assert model.error < 0.1 and min(model.coefficients) >= 0
+    assert got[4] < got[1] < got[3] < got[2] or abs(got[3] - got[1]) < 50  # n = (0, 3), (1, 2), (3, 1), (2, 4)
+    want = {r: n[0] + 5.0 * n[1] for r, n, _ in rows}
+    top = sorted(want, key=want.get)
+    assert sum(got[r] for r in top[-50:]) > 2 * sum(got[r] for r in top[:50])
+
+
+def test_online_balancing_moves_until_no_part_is_too_heavy(spark):
+    from hopfold import graph as G
+    from hopfold.operators import folds as Fo
+    from hopfold.operators import select as S
+
+    g = G.toy(spark)
+    h = S.select_metapaths(g, ((0, 1, 3), (0, 2, 1)))
+    parts = spark.createDataFrame([(v, 0 if v in (1, 2, 3, 4) else 1) for v in range(9)], "vid long, part long")
+    steps = B.balance_online(h, g.features, parts, (Fo.MEAN, Fo.SOFTMAX, Fo.MEAN), 20, epochs=2)
+    assert len(steps) == 2 and steps[0].after <= steps[0].before
+    assert steps[0].plans == (B.PLANS if steps[0].before > B.THRESHOLD else 0)

@@ -195,6 +195,56 @@ def test_gradients_match_differences(spark, toy, kind):
             assert abs(got.get(v, np.zeros(3))[i] - want) < 1e-4
 
 
+def _loss(model, g, x, labels, ws):
+    clock = T._Clock()
+    return T.loss_ce(T.run_forward(model, g, x, ws, 0, clock)[-1].out, labels).first()["loss"]
+
+
+@pytest.mark.parametrize(
+    "build",
+    [
+        lambda: [L.walk_importance(3, 3, walks=3, hops=2, top_k=3), L.walk_importance(3, 2, walks=3, hops=2, top_k=3)],
+        lambda: [L.metapath(3, 3, PATTERNS), L.metapath(3, 2, PATTERNS)],
+        lambda: [L.metapath(3, 3, PATTERNS, (Fo.SUM, Fo.MEAN, Fo.SUM)), L.conv_sum(3, 2)],
+    ],
+)
+def test_model_gradients_match_differences(spark, toy, build):
+    """Weights of both layers of walk and metapath models, so the way back goes through every fold."""
+    x = toy.features.select("vid", V.scale(F.col("x"), 0.3).alias("x"))
+    labels = toy.vertices.select("vid", (F.col("vid") % 2).cast("long").alias("label"))
+    model = L.GraphModel(build())
+    rng = np.random.default_rng(4)
+    ws = [rng.uniform(0.05, 0.6, (p.in_width, p.d_out)) for p in model.layers]  # positive, so no unit is off
+    runs = T.run_forward(model, toy, x, ws, 0, T._Clock())
+    n = labels.count()
+    one_hot = F.transform(F.sequence(F.lit(0), F.lit(1)), lambda i: F.when(i == F.col("label"), 1.0).otherwise(0.0))
+    delta = runs[-1].out.join(labels, "vid").select("vid", V.scale(V.sub(V.softmax(F.col("x")), one_hot), 1.0 / n).alias("x"))
+    grads = T.backward(runs, ws, delta)
+    for k, i, j in ((0, 0, 0), (0, 2, 1), (1, 1, 0)):
+        up, down = ([w.copy() for w in ws] for _ in range(2))
+        up[k][i, j] += 1e-5
+        down[k][i, j] -= 1e-5
+        want = (_loss(model, toy, x, labels, up) - _loss(model, toy, x, labels, down)) / 2e-5
+        assert abs(grads[k][i, j] - want) < 1e-5 + 1e-3 * abs(want)
+
+
+def test_minibatches_read_their_closure_and_give_the_same_vectors(spark, toy):
+    x = toy.features
+    model = L.GraphModel([L.metapath(3, 3, PATTERNS), L.walk_importance(3, 2, walks=3, hops=2, top_k=3)])
+    ws = [np.array(V.weights(k + 1, p.in_width, p.d_out)) for k, p in enumerate(model.layers)]
+    whole = vectors(T.run_forward(model, toy, x, ws, 0, T._Clock())[-1].out)
+    for vid in (1, 7):
+        roots = toy.vertices.where(F.col("vid") == vid).select("vid")
+        runs = T.run_forward(model, toy, x, ws, 0, T._Clock(), roots)
+        part = vectors(runs[-1].out)
+        assert set(part) == {vid}
+        np.testing.assert_allclose(part[vid], whole[vid], atol=1e-9)
+        assert runs[0].own.count() <= 9 and runs[1].own.count() < 9
+    labels = toy.vertices.select("vid", (F.col("vtype") % 2).cast("long").alias("label"))
+    history = T.train(toy, x, labels, [3, 4, 2], epochs=1, lr=0.1, batches=3).history
+    assert [h["step"] for h in history] == [0, 1, 2] and all(h["read"] <= 9 for h in history)
+
+
 def test_training_lowers_the_loss(spark, toy):
     labels = toy.vertices.select("vid", (F.col("vtype") % 2).cast("long").alias("label"))
     history = T.train(toy, toy.features, labels, [3, 4, 2], epochs=4, lr=0.1).history
