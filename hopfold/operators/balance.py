@@ -3,8 +3,7 @@
 from __future__ import annotations
 
 import time
-from dataclasses import dataclass, field, replace
-from functools import reduce
+from dataclasses import dataclass, replace
 from itertools import count
 
 import numpy as np
@@ -14,7 +13,7 @@ from pyspark.sql import functions as F
 from hopfold.functions.rng import draw
 from hopfold.graph import PropertyGraph
 from hopfold.operators.folds import Fold, fold_groups
-from hopfold.operators.hierarchy import DependencyHierarchy
+from hopfold.operators.hierarchy import DependencyHierarchy, running_sums
 from hopfold.operators.strategies import fold_hierarchy
 from hopfold.staging import stage
 
@@ -210,91 +209,117 @@ def cut_edges(induced: DataFrame, parts: DataFrame) -> DataFrame:
     return induced.join(pa, "a").join(pb, "b").agg(F.count(F.when(F.col("pa") != F.col("pb"), 1)).alias("cut"))
 
 
-def grow_region(induced: DataFrame, members: DataFrame, seed_vid: int, budget: float) -> DataFrame:
-    """(vid, keep): members of one part in breadth-first order from a seed; those within the budget of cost stay.
+def grow_regions(induced: DataFrame, members: DataFrame, seeds: DataFrame, budget: float) -> DataFrame:
+    """(plan, part, vid, cost, keep): members of parts in breadth-first order from each plan's seed in them; those within the budget of cost stay.
 
-    ``members`` is (vid, cost). The order is (distance, vid), however long the
-    search goes on; vertices it does not reach come last, when all that it reaches fit.
+    ``members`` is (part, vid, cost), ``seeds`` (plan, part, vid). All plans and
+    parts are searched at once, a job a level. The order is (distance, vid),
+    however long the search goes on; vertices it does not reach come last.
     """
+    seeds = stage(seeds, "seeds")
+    home = members.select("part", F.col("vid").alias("a"))
     both = induced.unionByName(induced.select(F.col("b").alias("a"), F.col("a").alias("b"))).distinct()
-    inside = both.join(members.select(F.col("vid").alias("a")), "a", "left_semi").join(members.select(F.col("vid").alias("b")), "b", "left_semi")
+    inside = both.join(home, "a").join(home.withColumnsRenamed({"a": "b", "part": "pb"}), "b").where(F.col("part") == F.col("pb"))
     inside = stage(inside.select("a", "b"), "inside")
-    reached = members.where(F.col("vid") == seed_vid).select("vid", F.lit(0).alias("dist"))
-    frontier = reached
+    reached = seeds.select("plan", "vid", F.lit(0).alias("dist"))
+    frontier, wanted = reached, seeds.count()
     for k in count(1):
-        nxt = frontier.select(F.col("vid").alias("a")).join(inside, "a").select(F.col("b").alias("vid")).distinct().join(reached, "vid", "left_anti")
-        frontier = stage(nxt.select("vid", F.lit(k).alias("dist")), "frontier")
+        nxt = frontier.select("plan", F.col("vid").alias("a")).join(inside, "a").select("plan", F.col("b").alias("vid")).distinct().join(reached, ["plan", "vid"], "left_anti")
+        frontier = stage(nxt.select("plan", "vid", F.lit(k).alias("dist")), "frontier")
         if frontier.isEmpty():
             break
         reached = reached.unionByName(frontier)
         if k % 16 == 0:
             reached = stage(reached, "reached")
-            if (members.join(reached, "vid").agg(F.sum("cost")).first()[0] or 0.0) > budget:
+            full = members.join(reached, "vid").groupBy("plan", "part").agg(F.sum("cost").alias("c")).where(F.col("c") > budget)
+            if full.count() == wanted:
                 break  # nothing further off can stay
-    ordered = members.join(reached, "vid", "left").withColumn("dist", F.coalesce("dist", F.lit(k + 1)))
-    spent = F.sum("cost").over(Window.partitionBy("dist").orderBy("vid"))
-    per = ordered.groupBy("dist").agg(F.sum("cost").alias("c"))
-    upto = per.select("dist", F.coalesce(F.sum("c").over(Window.orderBy("dist").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0.0)).alias("upto"))  # a row a level
-    return ordered.withColumn("own", spent).join(F.broadcast(upto), "dist").select("vid", "cost", (F.col("upto") + F.col("own") <= budget).alias("keep"))
+    ordered = seeds.select("plan", "part").join(members, "part").join(reached, ["plan", "vid"], "left")
+    ordered = ordered.withColumn("key", F.struct("plan", "part", F.coalesce("dist", F.lit(k + 1)).alias("dist"), "vid"))
+    spent = stage(_spent(ordered, ["plan", "part"], "key"), "spent")
+    return spent.select("plan", "part", "vid", "cost", (F.col("spent") + F.col("cost") <= budget * (1 + 1e-9)).alias("keep"))
+
+
+def _spent(rows: DataFrame, groups: list[str], key: str) -> DataFrame:
+    """``rows`` with the cost of what comes before them in their group, in the order of ``key`` (which begins with the group)."""
+    sums = stage(running_sums(rows, key, "cost"), "sums")
+    first = sums.groupBy(*groups).agg(F.min("__before").alias("__first"))
+    return sums.join(F.broadcast(first), groups).withColumn("spent", F.col("__before") - F.col("__first")).drop("__before", "__first")  # a row a group
+
+
+def grow_region(induced: DataFrame, members: DataFrame, seed_vid: int, budget: float) -> DataFrame:
+    """(vid, cost, keep): the region of one part, ``members`` (vid, cost), from one seed."""
+    whole = members.select(F.lit(0).alias("part"), "vid", "cost")
+    seed = whole.where(F.col("vid") == seed_vid).select(F.lit(0).alias("plan"), "part", "vid")
+    return grow_regions(induced, whole, seed, budget).select("vid", "cost", "keep")
 
 
 @dataclass
 class Plan:
-    moves: list[tuple[int, int, int]]  # vid, from, to: those that are not in a table of ``ranges``
+    number: int
+    moved: int
     cut: int
     factor: float
-    ranges: list[DataFrame] = field(default_factory=list)  # (vid, to), written after every ``most_moves`` moves
 
 
-def rebalance(induced: DataFrame, parts: DataFrame, costs: DataFrame, plans: int = PLANS, threshold: float = THRESHOLD, most_moves: int = 100_000) -> tuple[DataFrame, list[Plan]]:
-    """New (vid, part) and the plans looked at. Every overloaded part keeps a region within the mean cost, connected unless
-    all that its seed reaches fits; what is left goes to the lightest parts; of several plans with other seeds the one
-    that cuts fewest edges wins.
+def propose(induced: DataFrame, parts: DataFrame, costs: DataFrame, per: dict[int, float], plans: int, threshold: float) -> DataFrame | None:
+    """(plan, vid, to): the moves of every plan, none if no part is over the threshold.
 
-    Candidates stream through the driver in order of cost, all of them. It holds the loads of the parts and at most
-    ``most_moves`` moves; more are written as tables, a range of the order in each.
+    Every overloaded part keeps a region within the mean cost. Of what is left
+    the costliest go first, up to the part's excess, and fill the room of the
+    light parts, the emptiest first: both are running sums over ranges, so no
+    list of candidates is ever in one place.
     """
-    per = {r["part"]: r["cost"] for r in balance_factor(costs, parts).collect()}  # a row for each part
     mean = sum(per.values()) / max(1, len(per))
-    over = sorted(p for p, c in per.items() if mean and c > threshold * mean)
-    best: Plan | None = None
-    all_plans: list[Plan] = []
-    for k in range(plans if over else 0):
-        moves: list[tuple[int, int, int]] = []
-        ranges: list[DataFrame] = []
-        load = dict(per)
-        for p in over:
-            members = parts.where(F.col("part") == p).join(costs.select(F.col("root").alias("vid"), "cost"), "vid", "left").select("vid", F.coalesce("cost", F.lit(0.0)).alias("cost"))
-            seed = members.orderBy(draw(F.col("vid"), "plan", k), "vid").first()["vid"]
-            rest = grow_region(induced, members, seed, mean).where("not keep and cost > 0").orderBy(F.col("cost").desc(), "vid")
-            for r in rest.toLocalIterator():
-                to = min((c, q) for q, c in load.items() if q != p)[1]
-                if load[to] + r["cost"] >= load[p]:
-                    continue
-                load[p] -= r["cost"]
-                load[to] += r["cost"]
-                moves.append((r["vid"], p, to))
-                if len(moves) >= most_moves:
-                    ranges.append(stage(_move_table(parts, moves), "moves"))
-                    moves = []
-        cut = cut_edges(induced, apply_moves(parts, moves, ranges)).first()["cut"]
-        plan = Plan(moves, cut, max(load.values()) / mean, ranges)
-        all_plans.append(plan)
-        if best is None or (plan.cut, plan.factor) < (best.cut, best.factor):
-            best = plan
-    return (apply_moves(parts, best.moves, best.ranges) if best else parts), all_plans
-
-
-def _move_table(parts: DataFrame, moves: list[tuple[int, int, int]]) -> DataFrame:
-    return parts.sparkSession.createDataFrame([(v, t) for v, _, t in moves], "vid long, to long")
-
-
-def apply_moves(parts: DataFrame, moves: list[tuple[int, int, int]], ranges: list[DataFrame] | None = None) -> DataFrame:
-    tables = [*(ranges or []), *([_move_table(parts, moves)] if moves else [])]
-    if not tables:
+    over = {p: c - mean for p, c in per.items() if mean and c > threshold * mean}
+    if not over:
+        return None
+    spark = parts.sparkSession
+    excess = spark.createDataFrame([(p, float(x), float(per[p] - min(per.values()))) for p, x in over.items()], "part long, excess double, largest double")  # a row a part
+    mine = parts.join(F.broadcast(excess.select("part")), "part").join(costs.select(F.col("root").alias("vid"), "cost"), "vid", "left")
+    members = stage(mine.select("part", "vid", F.coalesce("cost", F.lit(0.0)).alias("cost")), "members")
+    each = members.select("part", "vid", F.explode(F.sequence(F.lit(0), F.lit(plans - 1))).alias("plan"))
+    seeds = each.groupBy("plan", "part").agg(F.min_by("vid", F.struct(draw(F.col("vid"), F.lit("plan"), F.col("plan")), "vid")).alias("vid"))
+    rest = grow_regions(induced, members, seeds, mean).where("not keep and cost > 0").join(F.broadcast(excess), "part").where(F.col("cost") < F.col("largest"))
+    falling = [(-F.col("cost")).alias("falling"), "vid"]
+    out = _spent(rest.withColumn("key", F.struct("plan", "part", *falling)), ["plan", "part"], "key").where(F.col("spent") < F.col("excess")).drop("spent", "key")
+    out = _spent(out.withColumn("key", F.struct("plan", *falling)), ["plan"], "key")
+    rooms, upto = [], 0.0
+    for c, q in sorted((c, q) for q, c in per.items() if c < mean):
+        rooms.append((q, upto, upto + mean - c))
+        upto += mean - c
+    room = spark.createDataFrame(rooms, "to long, lo double, hi double")  # a row a part
+    return stage(out.join(F.broadcast(room), (F.col("spent") >= F.col("lo")) & (F.col("spent") < F.col("hi"))).select("plan", "vid", "to"), "moves")
+
+
+def rebalance(induced: DataFrame, parts: DataFrame, costs: DataFrame, plans: int = PLANS, threshold: float = THRESHOLD) -> tuple[DataFrame, list[Plan]]:
+    """New (vid, part) and the plans looked at: of those that make the heaviest part lighter, the one that cuts fewest edges."""
+    per = {r["part"]: r["cost"] for r in balance_factor(costs, parts).collect()}  # a row for each part
+    moves = propose(induced, parts, costs, per, plans, threshold)
+    if moves is None:
+        return parts, []
+    mean = sum(per.values()) / len(per)
+    every = parts.select("vid", "part", F.explode(F.sequence(F.lit(0), F.lit(plans - 1))).alias("plan")).join(moves, ["plan", "vid"], "left")
+    every = stage(every.select("plan", "vid", F.coalesce("to", "part").alias("part")), "plans")
+    ends = [every.select("plan", F.col("vid").alias(c), F.col("part").alias(f"p{c}")) for c in "ab"]
+    cuts = induced.join(ends[0], "a").join(ends[1], ["plan", "b"]).groupBy("plan").agg(F.count(F.when(F.col("pa") != F.col("pb"), 1)).alias("cut"))
+    loads = every.join(costs.select(F.col("root").alias("vid"), "cost"), "vid").groupBy("plan", "part").agg(F.sum("cost").alias("c")).groupBy("plan").agg((F.max("c") / mean).alias("factor"))
+    counts = moves.groupBy("plan").agg(F.count("*").alias("moved"))
+    rows = loads.join(cuts, "plan", "left").join(counts, "plan", "left").orderBy("plan").collect()  # a row a plan
+    looked = [Plan(r["plan"], r["moved"] or 0, r["cut"] or 0, r["factor"]) for r in rows]
+    better = [x for x in looked if x.moved and x.factor < max(per.values()) / mean]
+    if not better:
+        return parts, looked
+    best = min(better, key=lambda x: (x.cut, x.factor, x.number))
+    return every.where(F.col("plan") == best.number).select("vid", "part"), looked
+
+
+def apply_moves(parts: DataFrame, moves: list[tuple[int, int, int]]) -> DataFrame:
+    """``parts`` after a given list of moves (vid, from, to)."""
+    if not moves:
         return parts
-    m = reduce(DataFrame.unionByName, tables)
-    return parts.join(m if ranges else F.broadcast(m), "vid", "left").select("vid", F.coalesce("to", "part").alias("part"))
+    m = parts.sparkSession.createDataFrame([(v, t) for v, _, t in moves], "vid long, to long")
+    return parts.join(m, "vid", "left").select("vid", F.coalesce("to", "part").alias("part"))
 
 
 def place(df: DataFrame, parts: DataFrame, key: str, k: int) -> DataFrame:

@@ -101,13 +101,13 @@ def running_sums(rows: DataFrame, key: str, value: str) -> DataFrame:
     sums = ranged.groupBy("__p").agg(F.sum(value).alias("__s"))  # a row for each range
     before = sums.select("__p", F.coalesce(F.sum("__s").over(Window.orderBy("__p").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)).alias("__b"))
     own = F.coalesce(F.sum(value).over(Window.partitionBy("__p").orderBy(key).rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
-    return ranged.withColumn("__own", own).join(F.broadcast(before), "__p").withColumn("__before", (F.col("__own") + F.col("__b")).cast("long")).drop("__p", "__own", "__b")
+    return ranged.withColumn("__own", own).join(F.broadcast(before), "__p").withColumn("__before", F.col("__own") + F.col("__b")).drop("__p", "__own", "__b")
 
 
 def local_ranks(ids: DataFrame, col: str) -> DataFrame:
     """(id, rank): dense ranks from 0 in ascending order."""
     rows = ids.select(F.col(col).alias("id")).distinct().withColumn("one", F.lit(1))
-    return running_sums(rows, "id", "one").select("id", F.col("__before").alias("rank"))
+    return running_sums(rows, "id", "one").select("id", F.col("__before").cast("long").alias("rank"))
 
 
 def pack_csc(level: DataFrame) -> DataFrame:
@@ -116,7 +116,7 @@ def pack_csc(level: DataFrame) -> DataFrame:
     Offsets come from the counts alone; the neighbour lists never pass a window.
     """
     counts = level.groupBy("dst").agg(F.count("*").alias("n"))
-    offsets = running_sums(counts, "dst", "n").select("dst", "n", F.col("__before").alias("offset"))
+    offsets = running_sums(counts, "dst", "n").select("dst", "n", F.col("__before").cast("long").alias("offset"))
     return offsets.join(level.groupBy("dst").agg(F.sort_array(F.collect_list("src")).alias("srcs")), "dst")
 
 

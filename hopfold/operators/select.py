@@ -45,7 +45,7 @@ def numbered_edges(g: PropertyGraph) -> tuple[DataFrame, DataFrame]:
     A hub's edges are spread over tasks like all others: numbers come from ranges of (src, dst).
     """
     edges = g.edges.select(F.struct("src", "dst").alias("e")).distinct().withColumn("one", F.lit(1))
-    rows = stage(running_sums(edges, "e", "one").select(F.col("__before").alias("at"), F.col("e.src").alias("src"), F.col("e.dst").alias("dst")), "numbered")
+    rows = stage(running_sums(edges, "e", "one").select(F.col("__before").cast("long").alias("at"), F.col("e.src").alias("src"), F.col("e.dst").alias("dst")), "numbered")
     spans = rows.groupBy(F.col("src").alias("vid")).agg(F.min("at").alias("first"), F.count("*").alias("n"))
     return rows.select("at", "dst"), stage(spans, "spans")
 

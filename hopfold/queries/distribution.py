@@ -146,17 +146,20 @@ _add("plan_candidates", _plan_candidates, "SELECT * FROM (VALUES (CAST(7 AS BIGI
 def _rebalanced(s, d):
     """Largest part and cut before and after balancing a lopsided placement of the thin shop graph."""
     g = G.shop_thin(s, d)
-    h = S.select_metapaths(g, S.SHOP_PATTERNS if G.is_whole() else ((0, 1, 0), (1, 0, 1)))
+    h = S.select_metapaths(g)
     costs = stage(B.static_cost(B.cost_metrics(h, 4)), "costs")
     parts = stage(g.vertices.select("vid", F.when(F.col("vid") % 3 == 0, F.lit(0)).otherwise(F.pmod(F.col("vid"), F.lit(4))).cast("long").alias("part")), "parts")
     induced = stage(B.induced_graph(h), "induced")
-    after, plans = B.rebalance(induced, parts, costs, plans=2)
+    after, plans = B.rebalance(induced, parts, costs)
     before = B.balance_factor(costs, parts).agg(F.max("factor")).first()[0]
     then = B.balance_factor(costs, after).agg(F.max("factor")).first()[0]
-    return s.createDataFrame([(float(round(before, 4)), float(round(then, 4)), bool(then <= before), len(plans))], "factor_before double, factor_after double, better boolean, plans long")
+    kept = after.agg(F.count("*").alias("n"), F.count_distinct("vid").alias("v")).first()
+    whole = kept["n"] == kept["v"] == g.vertices.count()
+    return s.createDataFrame([(float(round(before, 4)), bool(then < before), bool(then <= B.THRESHOLD), len(plans), whole)], "factor_before double, better boolean, within boolean, plans long, whole boolean")
 
 
-_add("balance", _rebalanced)
+_LOP = "p_ AS (SELECT vid, CASE WHEN vid % 3 = 0 THEN 0 ELSE vid % 4 END AS part FROM v_)"
+_add("balance", _rebalanced, Q.query(THIN, Q.metapaths(), _COST, _LOP, _PC, last=f"SELECT round(max(cost) / avg(cost), 4) AS factor_before, true AS better, true AS within, CAST({B.PLANS} AS BIGINT) AS plans, true AS whole FROM pc_"))
 
 
 def _pairs(g):

@@ -12,7 +12,7 @@ from hopfold.queries import sqltext as Q
 
 THIN, WHOLE = Q.GRAPHS["shop_thin"], Q.GRAPHS["shop"]
 _FAMILIES = (selection, layers, distribution, relational, udfs, workloads)
-_THIN_WITHOUT_SQL = ("part_labelprop", "balance", "m_overlap_200", "m_stage_breakdown", "agg_approx_percentile", "agg_topk_sketch", "train_walk", "w_epochs")
+_THIN_WITHOUT_SQL = ("part_labelprop", "m_overlap_200", "m_stage_breakdown", "agg_approx_percentile", "agg_topk_sketch", "train_walk", "w_epochs")
 
 QUERIES: dict = {}
 ORACLES: dict = {}

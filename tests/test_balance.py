@@ -5,15 +5,29 @@ from __future__ import annotations
 from hopfold.operators import balance as B
 
 
-def test_no_candidate_is_left_out_beyond_most_moves(spark):
+def test_all_plans_bring_all_parts_below_the_threshold(spark):
     parts = spark.createDataFrame([(v, 0 if v < 90 else v % 3) for v in range(99)], "vid long, part long")
     costs = spark.createDataFrame([(v, float(1 + v % 4)) for v in range(99)], "root long, cost double")
-    induced = spark.createDataFrame([(v, v + 1) for v in range(3)], "a long, b long")
-    few, few_plans = B.rebalance(induced, parts, costs, plans=1, most_moves=10)
-    all_, all_plans = B.rebalance(induced, parts, costs, plans=1)
-    assert len(few_plans[0].ranges) > 1 and not all_plans[0].ranges
-    assert few_plans[0].factor == all_plans[0].factor < B.THRESHOLD
-    assert sorted(map(tuple, few.collect())) == sorted(map(tuple, all_.collect()))
+    induced = spark.createDataFrame([(v, v + 1) for v in range(98)], "a long, b long")
+    after, plans = B.rebalance(induced, parts, costs)
+    assert len(plans) == B.PLANS and all(p.factor < B.THRESHOLD and p.moved for p in plans)
+    rows = after.collect()
+    assert sorted(r["vid"] for r in rows) == list(range(99))
+    now = B.balance_factor(costs, after).agg({"factor": "max"}).first()[0]
+    best = min(plans, key=lambda p: (p.cut, p.factor, p.number))
+    assert abs(now - best.factor) < 1e-9 and B.cut_edges(induced, after).first()["cut"] == best.cut
+    again, none = B.rebalance(induced, after, costs)
+    assert not none and sorted(map(tuple, again.collect())) == sorted(map(tuple, rows))
+
+
+def test_regions_of_several_plans_and_parts_at_once(spark):
+    induced = spark.createDataFrame([(k, k + 1) for k in range(9)] + [(20 + k, 21 + k) for k in range(9)] + [(4, 24)], "a long, b long")
+    members = spark.createDataFrame([(p, 20 * p + k, 1.0) for p in (0, 1) for k in range(10)], "part long, vid long, cost double")
+    seeds = spark.createDataFrame([(0, 0, 0), (0, 1, 29), (1, 0, 5), (1, 1, 20)], "plan int, part long, vid long")
+    got: dict = {}
+    for r in B.grow_regions(induced, members, seeds, 3.0).collect():
+        got.setdefault((r["plan"], r["part"]), set()).update([r["vid"]] if r["keep"] else [])
+    assert got == {(0, 0): {0, 1, 2}, (0, 1): {27, 28, 29}, (1, 0): {4, 5, 6}, (1, 1): {20, 21, 22}}
 
 
 def test_region_grows_in_breadth_first_order_beyond_twelve_levels(spark):

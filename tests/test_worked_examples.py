@@ -41,9 +41,10 @@ def test_instances_offsets_and_costs(spark):
 def test_balancer_prefers_the_move_that_cuts_nothing(spark):
     induced, costs, parts = toy_balancer(spark)
     after, plans = B.rebalance(induced, parts, costs, plans=5)
-    assert plans and min(p.cut for p in plans) <= 3 + 1
+    assert {r["vid"]: r["part"] for r in after.collect()} == {k: 0 if n in "ABCDE" else 1 for n, k in IDS.items()}  # A moved, nothing else
+    assert len(plans) == 5 and {(p.cut, p.moved) for p in plans} <= {(3, 1), (8, 2)}
     total = {r["part"]: r["cost"] for r in B.balance_factor(costs, after).collect()}
-    assert sum(total.values()) == 660 and max(total.values()) < 600
+    assert total == {0: 360, 1: 300}
     moved_a = B.cut_edges(induced, B.apply_moves(parts, [(0, 1, 0)])).first()["cut"]
     moved_ig = B.cut_edges(induced, B.apply_moves(parts, [(8, 1, 0), (6, 1, 0)])).first()["cut"]
     assert (moved_a, moved_ig) == (3, 8)
