@@ -11,7 +11,9 @@ from pyspark.sql import functions as F
 
 from hopfold.session import ship
 
-QUERY_BLOCK = 20_000
+#: Queries that go to the executors at once, and base rows compared with them at once: a tile of scores takes 64 MB.
+QUERY_BLOCK = 4096
+TILE = 2048
 
 
 def _blocks(queries: DataFrame, size: int) -> Iterator[tuple[np.ndarray, np.ndarray]]:
@@ -29,8 +31,9 @@ def _blocks(queries: DataFrame, size: int) -> Iterator[tuple[np.ndarray, np.ndar
 def nearest(queries: DataFrame, base: DataFrame, k: int, block: int = QUERY_BLOCK, skip_self: bool = True) -> DataFrame:
     """(vid, other, score, rank): the k most similar base rows of each query row, ties by smaller id.
 
-    A block of queries goes to the executors; each Arrow batch of the base gives
-    its own best k for every query, and a bounded window merges them.
+    A block of queries goes to the executors. A task holds the k best scores of
+    every query so far and gives on what reaches them, ties and all; a window
+    over these few rows of each query settles the ranks.
     """
     spark = base.sparkSession
     ship(spark)
@@ -40,20 +43,20 @@ def nearest(queries: DataFrame, base: DataFrame, k: int, block: int = QUERY_BLOC
 
         def run(batches: Iterator[pa.RecordBatch], sent=sent) -> Iterator[pa.RecordBatch]:
             qid, q = sent.value
+            best = np.full((len(qid), k), -np.inf)
             for batch in batches:
-                if not batch.num_rows:
-                    continue
-                other = batch.column(0).to_numpy()
-                rows = np.array(batch.column(1).to_pylist(), float)
-                rows /= np.linalg.norm(rows, axis=1, keepdims=True)
-                score = q @ rows.T
-                if skip_self:
-                    score[qid[:, None] == other[None, :]] = -np.inf
-                order = np.lexsort((np.broadcast_to(other, score.shape), -np.round(score, 9)), axis=1)[:, :k]
-                at = np.repeat(np.arange(len(qid)), order.shape[1])
-                best = score[at, order.ravel()]
-                ok = np.isfinite(best)
-                yield pa.RecordBatch.from_arrays([pa.array(qid[at][ok]), pa.array(other[order.ravel()][ok]), pa.array(best[ok])], names=["vid", "other", "score"])
+                for lo in range(0, batch.num_rows, TILE):
+                    tile = batch.slice(lo, TILE)
+                    other = tile.column(0).to_numpy()
+                    rows = tile.column(1).flatten().to_numpy().reshape(len(other), -1)
+                    score = q @ (rows / np.linalg.norm(rows, axis=1, keepdims=True)).T
+                    if skip_self:
+                        score[qid[:, None] == other[None, :]] = -np.inf
+                    rounded = np.round(score, 9)
+                    top = np.partition(rounded, -k, axis=1)[:, -k:] if rounded.shape[1] > k else rounded
+                    best = np.partition(np.concatenate([best, top], axis=1), -k, axis=1)[:, -k:]
+                    at, col = np.nonzero((rounded >= best.min(axis=1)[:, None]) & np.isfinite(rounded))
+                    yield pa.RecordBatch.from_arrays([pa.array(qid[at]), pa.array(other[col]), pa.array(score[at, col])], names=["vid", "other", "score"])
 
         part = base.select("vid", "x").mapInArrow(run, "vid long, other long, score double")
         found = part if found is None else found.unionByName(part)

@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from collections.abc import Callable
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from hopfold.functions.rng import draw, unit
@@ -79,15 +79,26 @@ def select_walks(g: PropertyGraph, walks: int = 10, hops: int = 3, top_k: int =
 
 
 def select_weighted_walks(g: PropertyGraph, walks: int, hops: int, top_k: int, seed: int = 42) -> DependencyHierarchy:
-    """As ``select_walks`` with steps chosen by edge weight: the draw falls in a running share of the weights."""
-    w = Window.partitionBy("src").orderBy("dst").rowsBetween(Window.unboundedPreceding, 0)
-    runs = g.edges.groupBy("src", "dst").agg(F.sum("weight").alias("weight")).withColumn("upto", F.sum("weight").over(w))
-    adj = runs.groupBy("src").agg(F.sort_array(F.collect_list(F.struct("upto", "dst"))).alias("nbrs"), F.max("upto").alias("all"))
+    """As ``select_walks`` with steps chosen by edge weight: the draw falls in a running share of the weights.
+
+    A source's weights lie end to end, and their length is cut in as many cells
+    as it has edges. A step joins the cell of its draw with the edges that reach
+    into it: two an edge on average, and a hub's cells are spread over tasks.
+    """
+    edges = g.edges.where("weight > 0").groupBy("src", "dst").agg(F.sum("weight").alias("weight")).select(F.struct("src", "dst").alias("e"), "weight")
+    rows = stage(running_sums(edges, "e", "weight").select("e.src", "e.dst", "weight", F.col("__before").alias("lo")), "shares")
+    spans = stage(rows.groupBy("src").agg(F.min("lo").alias("first"), F.sum("weight").alias("all"), F.count("*").alias("n")), "spans")
+    cell = lambda at: F.least(F.floor(at * F.col("n") / F.col("all")), F.col("n") - 1)
+    near = rows.join(spans, "src").withColumns({"lo": F.col("lo") - F.col("first"), "hi": F.col("lo") - F.col("first") + F.col("weight")})
+    near = stage(near.select("src", "dst", "lo", "hi", F.explode(F.sequence(cell(F.col("lo")), cell(F.col("hi")))).alias("cell")), "cells")
     rows = g.vertices.select(F.col("vid").alias("root"), F.explode(F.sequence(F.lit(0).cast("long"), F.lit(walks - 1).cast("long"))).alias("walk")).withColumn("v0", F.col("root"))
     for k in range(1, hops + 1):
         spot = unit(F.col("root"), F.col("walk"), k, 0, seed) * F.col("all")
-        rows = rows.join(adj.withColumnRenamed("src", f"v{k - 1}"), f"v{k - 1}", "left").withColumn("spot", spot)
-        rows = rows.withColumn(f"v{k}", F.get(F.filter("nbrs", lambda e: e["upto"] >= F.col("spot")), F.lit(0))["dst"]).drop("nbrs", "all", "spot")
+        here = rows.withColumnRenamed(f"v{k - 1}", "src").join(spans.select("src", "all", "n"), "src", "left").withColumn("spot", spot)
+        here = here.withColumn("cell", cell(F.col("spot"))).drop("all", "n")
+        step = near.select(F.col("src").alias("__s"), F.col("cell").alias("__c"), "lo", "hi", F.col("dst").alias(f"v{k}"))
+        found = here.join(step, (F.col("src") == F.col("__s")) & (F.col("cell") == F.col("__c")) & (F.col("lo") < F.col("spot")) & (F.col("spot") <= F.col("hi")), "left")
+        rows = found.drop("__s", "__c", "lo", "hi", "spot", "cell").withColumnRenamed("src", f"v{k - 1}")
     seen = rows.select("root", F.explode(F.array(*[F.col(f"v{k}") for k in range(1, hops + 1)])).alias("leaf")).where("leaf is not null and leaf <> root")
     visits = seen.groupBy("root", "leaf").agg(F.count("*").cast("double").alias("weight"))
     best = Window.partitionBy("root").orderBy(F.col("weight").desc(), "leaf")
@@ -184,3 +195,19 @@ def select_custom(g: PropertyGraph, by_type: list[Callable[[PropertyGraph], Data
         part = fn(g).select("root", F.lit(rank).alias("type_rank"), "leaves")
         out = part if out is None else out.unionByName(part)
     return DependencyHierarchy(out, SchemaTree(tuple((r,) for r in range(len(by_type)))))
+
+
+def select_by_vertex(g: PropertyGraph, by_type: list[Callable[[Column, Column], Column]]) -> DependencyHierarchy:
+    """One function for each neighbour type, asked for every vertex: from its id and its neighbours to lists of leaves.
+
+    The neighbours are an array of (vid, etype, weight) of the in-edges, ascending;
+    the answer is an array of arrays of ids, each a record. A function that looks at
+    one vertex needs its neighbours in one row, hubs included; ``select_custom``
+    has no such need.
+    """
+    near = g.edges.groupBy(F.col("dst").alias("root")).agg(F.sort_array(F.collect_set(F.struct(F.col("src").alias("vid"), "etype", "weight"))).alias("nbrs"))
+    out: DataFrame | None = None
+    for rank, fn in enumerate(by_type):
+        part = near.select("root", F.lit(rank).alias("type_rank"), F.explode(fn(F.col("root"), F.col("nbrs"))).alias("leaves")).where(F.size("leaves") > 0)
+        out = part if out is None else out.unionByName(part)
+    return DependencyHierarchy(out, SchemaTree(tuple((r,) for r in range(len(by_type)))))

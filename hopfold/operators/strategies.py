@@ -53,6 +53,8 @@ def fold_hierarchy(h: DependencyHierarchy, features: DataFrame, folds: tuple[Fol
         rows = stage(rows, "messages")
     instances = stage(fold_groups(rows, ["root", "type_rank", "leaves"], deep, d, "pos"), "instances")
     types = stage(fold_groups(instances, ["root", "type_rank"], middle, d), "types")
+    if h.tree.single and tops[-1].kind != "concat":
+        return types.select(F.col("root").alias("vid"), "x")  # one type: the tree is its root, there is no gap to fold
     return _scatter_up(types, h, tops, d, lambda rows, name: stage(rows, name))
 
 

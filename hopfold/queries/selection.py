@@ -39,7 +39,17 @@ def _walk_sql(epoch: int = 0) -> str:
 _add("sel_walk_top", lambda s, d: _weighted(S.select_walks(G.shop_thin(s, d), *_WALK)), _walk_sql())
 _add("sel_walk_epoch1", lambda s, d: _weighted(S.select_walks(G.shop_thin(s, d), *_WALK, epoch=1)), _walk_sql(1))
 _add("sel_walk_trace", lambda s, d: S.walk_traces(G.shop_thin(s, d), 3, 3), Q.query(THIN, Q.walks(3, 3), last=" UNION ALL ".join(f"SELECT root, walk, CAST({h} AS BIGINT) AS step, vid FROM s{h}_" for h in range(4))))
-_add("sel_walk_weighted", lambda s, d: _weighted(S.select_weighted_walks(G.nation_trade(s, d), 20, 3, 5)))
+
+
+def _weighted_walk_sql() -> str:
+    parts = ["r_ AS (SELECT src, dst, sum(weight) OVER (PARTITION BY src ORDER BY dst) AS upto, sum(weight) OVER (PARTITION BY src) AS al FROM e_ WHERE weight > 0)", "s0_ AS (SELECT vid AS root, k AS walk, vid FROM v_, range(20) t(k))"]
+    for h in range(1, 4):
+        u = f"(CAST(CAST('0x' || substr(md5(concat_ws('|', root, walk, {h}, 0, 42)), 1, 8) AS BIGINT) AS DOUBLE) + 0.5) / 4294967296"
+        parts.append(f"s{h}_ AS (SELECT root, walk, arg_min(dst, upto) AS vid FROM (SELECT *, {u} AS u FROM s{h - 1}_) JOIN r_ ON src = vid AND upto >= u * al GROUP BY 1, 2)")
+    return Q.query(Q.NATION, *parts, Q.visits(3, 5), last="SELECT root, leaf, visits FROM top_")
+
+
+_add("sel_walk_weighted", lambda s, d: _weighted(S.select_weighted_walks(G.nation_trade(s, d), 20, 3, 5)), _weighted_walk_sql())
 
 
 def _digest(rows):
@@ -99,6 +109,20 @@ _add(
     "sel_custom", _custom,
     Q.query(THIN, last="SELECT src AS root, CAST(0 AS BIGINT) AS type_rank, string_agg(CAST(dst AS VARCHAR), ',' ORDER BY dst) AS leaves FROM e_ WHERE et = 2 GROUP BY 1 UNION ALL SELECT src, 1, min(dst) || ',' || max(dst) FROM e_ WHERE et = 1 GROUP BY src"),
 )
+
+
+def _by_vertex(s, d):
+    """For every vertex: its neighbours of the smallest edge type one by one, and its first and last neighbour as a pair."""
+    ids = lambda nbrs: F.transform(nbrs, lambda x: x["vid"])
+    lowest = lambda root, nbrs: F.transform(F.filter(nbrs, lambda x: x["etype"] == F.array_min(F.transform(nbrs, lambda y: y["etype"]))), lambda x: F.array(x["vid"]))
+    ends = lambda root, nbrs: F.array(F.array(F.array_min(ids(nbrs)), F.array_max(ids(nbrs))))
+    return _text(S.select_by_vertex(G.shop_thin(s, d), [lowest, ends]).records)
+
+
+_add(
+    "sel_custom_vertex", _by_vertex,
+    Q.query(THIN, "lo_ AS (SELECT dst, min(et) AS et FROM e_ GROUP BY 1)", last="SELECT e_.dst AS root, CAST(0 AS BIGINT) AS type_rank, CAST(src AS VARCHAR) AS leaves FROM e_ JOIN lo_ ON lo_.dst = e_.dst AND lo_.et = e_.et UNION ALL SELECT dst, 1, min(src) || ',' || max(src) FROM e_ GROUP BY dst"),
+)
 _add(
     "sel_direct_hier",
     lambda s, d: S.select_direct_by_type(G.shop_thin(s, d)).records.select("root", F.col("type_rank").cast("long").alias("type_rank"), F.get("leaves", F.lit(0)).alias("leaf")),

@@ -37,7 +37,7 @@ _add(
 _add("st_pair_edges", lambda s, d: live.pair_edges(_stream(s, d), _stream(s, d)), "SELECT x.event_id AS a, y.event_id AS b FROM events x JOIN events y ON x.event_type = y.event_type AND y.ts > x.ts AND y.ts <= x.ts + INTERVAL 10 MINUTE AND x.user_id <> y.user_id")
 _add("st_dedup", lambda s, d: live.first_pairs(_stream(s, d)), "SELECT DISTINCT user_id, event_type FROM events")
 _add("st_stateful_degree", lambda s, d: live.neighbour_sets(_stream(s, d)), "SELECT user_id, count(DISTINCT event_type) AS n_types, count(*) AS n_events FROM events GROUP BY 1")
-_add("st_late", lambda s, d: live.late_rows(s, _batch(s, d)))
+_add("st_late", lambda s, d: live.late_rows(s, _batch(s, d)), "SELECT count(*) AS window_rows, CAST(count(*) FILTER (ts > (SELECT max(ts) FROM events) - INTERVAL 1 DAY) AS BIGINT) AS kept FROM events")
 
 
 def _fold(edges):

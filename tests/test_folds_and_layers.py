@@ -158,6 +158,25 @@ def test_softmax_and_attention_need_no_window(spark, toy):
         assert "Window" not in plan and "partial_max" in plan and "partial_sum" in plan
 
 
+def test_the_graph_is_not_read_after_selection(spark, toy, tmp_path):
+    toy.edges.write.parquet(f"{tmp_path}/edges")
+    g = G.PropertyGraph(toy.vertices, spark.read.parquet(f"{tmp_path}/edges"), toy.features, 3)
+    cache = H.HierarchyCache()
+    p = L.metapath(3, 3, PATTERNS)
+    plan = lambda df: df._jdf.queryExecution().executedPlan().toString()
+    assert f"{tmp_path}/edges" in plan(p.select(g, 0).records)
+    assert f"{tmp_path}/edges" not in plan(L.run_layer(p, g, g.features, 1, cache=cache))
+
+
+def test_one_type_needs_no_fold_above_it(spark, toy):
+    h = S.select_metapaths(toy, PATTERNS[:1])
+    assert h.tree.single
+    a, b = (vectors(X.fold_hierarchy(h, toy.features, (Fo.MEAN, Fo.SUM, Fo.MEAN), 3, k)) for k in ("scatter_fused", "hybrid"))
+    assert set(a) == set(b)
+    for v in a:
+        np.testing.assert_allclose(a[v], b[v], atol=1e-9)
+
+
 def test_offsets_and_ranks_go_over_ranges(spark):
     pairs = [(d, s) for d in range(40) for s in range(d % 5)] + [(7, s) for s in range(200)]
     level = spark.createDataFrame(pairs, "dst long, src long")
