@@ -94,4 +94,4 @@ def join_counted(rows: DataFrame, table: DataFrame, names: list[str], n: str) ->
     hot = F.col(n) > total * HOT_SHARE
     many = F.broadcast(table.where(hot))
     cold = rows.join(F.broadcast(table.where(hot).select(*names)), names, "left_anti").join(table.where(~hot), names)
-    return rows.join(many, names).unionByName(cold).drop(n)
+    return rows.join(many, names).unionByName(cold)

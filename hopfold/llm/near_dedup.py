@@ -29,7 +29,7 @@ import xxhash
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from hopfold.llm.common import map_batches, sieved, stage
+from hopfold.llm.common import join_counted, map_batches, sieved, stage
 
 SHINGLE = 5
 ROWS = 4
@@ -232,8 +232,8 @@ def _prefix_pairs(open_rows: DataFrame, texts: DataFrame, size: int, percent: in
     """
     sets = stage(_open_sets(open_rows, texts, size), "sets")
     each = sets.select("doc_id", "t", "component", "n", F.explode("hashes").alias("h"))
-    known = each.groupBy("h").agg(F.count("*").alias("df"), F.min("component").alias("lo"), F.max("component").alias("hi")).where("df > 1")
-    shared = each.join(known, "h")
+    known = stage(each.groupBy("h").agg(F.count("*").alias("df"), F.min("component").alias("lo"), F.max("component").alias("hi")).where("df > 1"), "known")
+    shared = join_counted(each, known, ["h"], "df")
     order = Window.partitionBy("doc_id", "t").orderBy("df", "h")
     whole = Window.partitionBy("doc_id", "t")
     length = F.col("n") - F.ceil(F.col("n") * percent / 100.0) + 1
@@ -241,9 +241,9 @@ def _prefix_pairs(open_rows: DataFrame, texts: DataFrame, size: int, percent: in
     first = shared.withColumns({"place": F.row_number().over(order), "lone": lone}).where((F.col("place") <= length - F.col("lone")) & (F.col("lo") < F.col("hi")))
     first = stage(first.select("h", "doc_id", "t", "component", "n", (F.col("place") + F.col("lone")).alias("p")), "prefixes")
     tally = first.groupBy("h", "component").agg(F.count("*").alias("m"))
-    main = tally.groupBy("h").agg(F.max(F.struct("m", "component"))["component"].alias("main"), F.count("*").alias("kinds")).where("kinds > 1").select("h", "main")
+    main = tally.groupBy("h").agg(F.max(F.struct("m", "component"))["component"].alias("main"), F.sum("m").alias("in_all"), F.count("*").alias("kinds")).where("kinds > 1").select("h", "main", "in_all")
     step = log(100 / percent) * 1.001  # sizes that may pass are of the same or the next class
-    cut = first.join(main, "h").join(sets.select("doc_id", "t", "parity"), ["doc_id", "t"])
+    cut = join_counted(first, stage(main, "main"), ["h"], "in_all").join(sets.select("doc_id", "t", "parity"), ["doc_id", "t"])
     cut = stage(cut.withColumn("band", F.floor(F.log(F.col("n")) / step)), "cut")
 
     def side(tag: str, band) -> list:
