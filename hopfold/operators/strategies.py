@@ -17,7 +17,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from hopfold.functions import vector as V
-from hopfold.operators.folds import MEAN, SUM, Fold, dense_gap, fold_groups
+from hopfold.operators.folds import MEAN, SUM, Fold, fold_groups
 from hopfold.operators.hierarchy import DependencyHierarchy
 from hopfold.staging import stage
 
@@ -86,7 +86,15 @@ def instance_vectors(h: DependencyHierarchy, features: DataFrame, deep: Fold, d:
     rows = h.records.select("root", "type_rank", "leaves", *[F.get("leaves", F.lit(p)).alias(f"l{p}") for p in range(k)])
     for p in range(k):
         rows = rows.join(features.select(F.col("vid").alias(f"l{p}"), F.col("x").alias(f"x{p}")), f"l{p}")
-    return rows.select("root", "type_rank", "leaves", dense_gap(F.concat(*[F.col(f"x{p}") for p in range(k)]), k, d, deep.kind).alias("x"))
+    # one expression a dimension: the whole gap stays in generated code, and no array is made that is taken apart again
+    places = [V.items(F.col(f"x{p}"), d) for p in range(k)]
+    if deep.kind in ("max", "min"):
+        pick = F.greatest if deep.kind == "max" else F.least
+        cols = [pick(*[x[i] for x in places]) if k > 1 else places[0][i] for i in range(d)]
+    else:
+        sums = [sum((x[i] for x in places[1:]), places[0][i]) for i in range(d)]
+        cols = [c / float(k) for c in sums] if deep.kind == "mean" else sums
+    return rows.select("root", "type_rank", "leaves", F.array(*cols).alias("x"))
 
 
 _DENSE = ("sum", "mean", "max", "min", "concat")

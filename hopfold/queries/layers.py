@@ -175,8 +175,15 @@ _DEEP_SQL = Q.query(
     "ga_ AS (SELECT root, CASE WHEN t IN (0, 2, 3) THEN 0 WHEN t = 1 THEN 1 ELSE 2 END AS g, dim, avg(val) AS val FROM it_ GROUP BY ALL)",
     "gb_ AS (SELECT root, CASE WHEN g < 2 THEN 0 ELSE 1 END AS g, dim, max(val) AS val FROM ga_ GROUP BY ALL)", "a_ AS (SELECT root AS vid, dim, sum(val) AS val FROM gb_ GROUP BY 1, 2)", last=Q.out("a_"),
 )
-for kind, name in (("hybrid", "exec_deep_tree"), ("scatter_fused", "exec_deep_tree_fused"), ("scatter_only", "exec_deep_tree_only")):
-    _add(name, _deep(kind), _DEEP_SQL)
+_add("exec_deep_tree", _deep("hybrid"), _DEEP_SQL)
+
+
+def _deep_equal(s, d):
+    out = [_deep(k)(s, d) for k in X.STRATEGIES]
+    return out[0].exceptAll(out[2]).unionByName(out[2].exceptAll(out[0])).unionByName(out[1].exceptAll(out[2])).agg(F.count("*").alias("different"))
+
+
+_add("exec_deep_equiv", _deep_equal, "SELECT CAST(0 AS BIGINT) AS different")
 _KINDS = {0: "sum", 1: "max", 2: "mean"}
 _add(
     "exec_per_type_folds",
