@@ -37,7 +37,7 @@ BANDS = 20
 #: Links are 100 * intersection >= PERCENT * union.
 PERCENT = 85
 #: Members of a hub that one task compares; more are dealt to several.
-HUB_MEMBERS = 2000
+HUB_MEMBERS = 256
 #: 64-bit words of the parity signature by which pairs of the exact join are told apart.
 PARITY_WORDS = 16
 
