@@ -431,13 +431,13 @@ def _train(batches=None, epochs=3):
     return run
 
 
-def _shop_training(build, epochs=2):
+def _shop_training(build, lr, epochs=2):
     """Part types learned from bounded features of the shop graph: loss, accuracy and seconds of each stage, epoch by epoch."""
 
     def run(s, d):
         g = G.shop_thin(s, d)
         x = g.features.select("vid", V.scale(F.col("x"), 0.01).alias("x"))
-        r = T.train_model(L.GraphModel(build()), g, x, G.part_types(s, d), epochs=epochs, lr=0.5)
+        r = T.train_model(L.GraphModel(build()), g, x, G.part_types(s, d), epochs=epochs, lr=lr)
         rows = [(h["epoch"], float(h["loss"]), float(h["accuracy"]), *[float(h[k]) for k in ("select", "fold", "update", "backward", "seconds")]) for h in r.history]
         return s.createDataFrame(rows, "epoch long, loss double, accuracy double, select_s double, fold_s double, update_s double, backward_s double, seconds double")
 
@@ -445,8 +445,8 @@ def _shop_training(build, epochs=2):
 
 
 _add("train_epoch", _train())
-_add("train_walk", _shop_training(lambda: [L.walk_importance(4, 8), L.walk_importance(8, 6)]))
-_add("train_metapath", _shop_training(lambda: [L.metapath(4, 8), L.metapath(8, 6)]))
+_add("train_walk", _shop_training(lambda: [L.walk_importance(4, 8), L.walk_importance(8, 6)], 0.001))
+_add("train_metapath", _shop_training(lambda: [L.metapath(4, 8), L.metapath(8, 6)], 0.5))
 _add("train_minibatch", _train(batches=2, epochs=2))
 
 

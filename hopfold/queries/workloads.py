@@ -34,6 +34,8 @@ MODELS = {
     "walk_importance": lambda: [L.walk_importance(4, 8), L.walk_importance(8, 6)],
     "metapath": lambda: [L.metapath(4, 8), L.metapath(8, 6)],
 }
+#: Sums over many neighbours take smaller steps than means.
+RATES = {"conv_sum": 0.001, "walk_importance": 0.001, "metapath": 0.5}
 
 
 def _shop(s, d):
@@ -53,7 +55,7 @@ def epochs(s, d, n: int = 2):
     g, labels = _shop(s, d), stage(G.part_types(s, d), "labels")
     rows = []
     for name, build in MODELS.items():
-        for h in T.train_model(L.GraphModel(build()), g, g.features, labels, epochs=n, lr=0.5).history:
+        for h in T.train_model(L.GraphModel(build()), g, g.features, labels, epochs=n, lr=RATES[name]).history:
             rows.append((name, h["epoch"], float(h["loss"]), *[float(h[k]) for k in ("seconds", "select", "fold", "update", "backward")], float(h["select"] / h["seconds"])))
     return s.createDataFrame(rows, "model string, epoch long, loss double, seconds double, select_s double, fold_s double, update_s double, backward_s double, select_share double")
 
