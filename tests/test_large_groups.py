@@ -1,10 +1,16 @@
 """What must not grow with the records of a root: rows carried along, tables kept, exchanges of records."""
 
+import contextlib
 import re
 
+import pytest
+from conftest import SMALL
 from pyspark.sql import functions as F
+from test_queries import plain
 
+import hopfold.queries as Q
 from hopfold.operators import hierarchy as H
+from hopfold.operators import strategies as X
 
 
 def _plan(df):
@@ -18,3 +24,29 @@ def test_unpack_carries_no_packed_row_along(spark):
     assert re.search(r"Generate explode\(.*\), \[root#\d+L\]", _plan(back))  # before: with all leaves of the root
     key = lambda r: (r["root"], r["type_rank"], tuple(r["leaves"]))
     assert sorted(map(key, back.collect())) == sorted(map(key, rows.collect()))
+
+
+@pytest.mark.parametrize("name", ["exec_hybrid", "exec_deep_tree", "exec_deep_equiv", "exec_levelwise", "exec_scatter_fused", "exec_scatter_only"])
+def test_records_are_folded_or_written_in_blocks_and_equal_sql(spark, duck, monkeypatch, name):
+    """Before, every record's leaves and vector were sent or written at once, for all roots together."""
+    sizes, write = [], X.kept_for_now
+
+    @contextlib.contextmanager
+    def watched(df, name):
+        with write(df, name) as t:
+            if name in ("messages", "instances"):
+                sizes.append(t.count())
+            yield t
+
+    monkeypatch.setattr(X, "kept_for_now", watched)
+    monkeypatch.setattr(X, "MESSAGES_AT_ONCE", 4000)
+    monkeypatch.setattr(X, "messages", None)
+    monkeypatch.setattr(X, "instance_vectors", None)
+    got = sorted(map(tuple, Q.QUERIES[name](spark, SMALL).collect()))
+    assert got == [tuple(plain(v) for v in r) for r in sorted(duck.execute(Q.ORACLES[name]).fetchall())]
+    if name in ("exec_scatter_only", "exec_deep_equiv"):
+        n = duck.execute(Q.ORACLES["m_messages_metapath"]).fetchone()[0] // 3
+        assert len(sizes) >= 4 and max(sizes) < 12000
+        assert name == "exec_deep_equiv" or sum(sizes) == 2 * n
+    else:
+        assert not sizes
