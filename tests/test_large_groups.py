@@ -107,3 +107,16 @@ def test_minibatches_store_one_subgraph_at_a_time(spark, monkeypatch):
     monkeypatch.setattr(Bl, "kept_for_now", watched)
     Q.QUERIES["base_minibatch_forward"](spark, SMALL)
     assert most == [1, 1, 1, 1]
+
+
+@pytest.mark.parametrize("name,table", [("scatter_add", "lineitem"), ("plan_example", "orders")])
+def test_given_tables_are_read(duck, spark, name, table):
+    """Before, both queries made their rows up."""
+    assert table in Q.ORACLES[name]
+    got = Q.QUERIES[name](spark, SMALL)
+    assert sorted(got.columns) == sorted(x[0] for x in duck.execute(Q.ORACLES[name]).description)
+    assert sorted(map(tuple, got.collect())) == sorted(tuple(plain(v) for v in r) for r in duck.execute(Q.ORACLES[name]).fetchall())
+
+
+def test_no_query_without_a_table(spark):
+    assert not {"classify_model", "m_support"} & set(Q.QUERIES) | {"classify_model", "m_support"} & set(Q.ORACLES)
