@@ -2,7 +2,19 @@
 
 from __future__ import annotations
 
+from dataclasses import replace
+
+import numpy as np
+import pyarrow as pa
+import pytest
+from conftest import SMALL
+from pyspark.sql import functions as F
+from test_queries import plain
+
+import hopfold.queries as Q
+from hopfold import graph as G
 from hopfold.operators import balance as B
+from hopfold.operators import select as S
 
 
 def test_all_plans_bring_all_parts_below_the_threshold(spark):
@@ -70,3 +82,57 @@ def test_online_balancing_moves_until_no_part_is_too_heavy(spark):
     steps = B.balance_online(h, g.features, parts, (Fo.MEAN, Fo.SOFTMAX, Fo.MEAN), 20, epochs=2)
     assert len(steps) == 2 and steps[0].after <= steps[0].before
     assert steps[0].plans == (B.PLANS if steps[0].before > B.THRESHOLD else 0)
+
+
+@pytest.mark.parametrize("strip,cells", [(40, 0), (40, 10**6), (10**6, 4)])
+def test_pairs_of_a_tile_are_counted_once_each(monkeypatch, strip, cells):
+    monkeypatch.setattr(B, "STRIP", strip)
+    monkeypatch.setattr(B, "CELLS", cells)
+    draw = np.random.default_rng(5)
+    codes = draw.integers(0, 2**6, 60)  # three plans of four parts
+    number = lambda v: int(v) + (int(codes[v]) << B.ID_BITS)
+    middles = [(draw.choice(60, draw.integers(1, 9), replace=False), draw.choice(60, draw.integers(1, 15))) for _ in range(50)]
+    tile = pa.table({"roots": [[number(v) for v in r] for r, _ in middles], "ends": [[number(v) for v in e] for _, e in middles]})
+    pairs = {(a, b) for r, e in middles for a in r for b in e}
+    want = [sum((codes[a] >> (2 * p)) & 3 != (codes[b] >> (2 * p)) & 3 for a, b in pairs) for p in range(3)]
+    assert B.tile_cuts(tile, 3, 2) == want
+
+
+def test_balancing_over_paths_equals_that_over_listed_pairs(spark, monkeypatch):
+    """In several tiles and with room for two plans at once."""
+    monkeypatch.setattr(B, "TILE_RECORDS", 20000)
+    monkeypatch.setattr(B, "TILE_ENDS", 1500)
+    g = G.shop_thin(spark, SMALL)
+    h = S.select_metapaths(g)
+    listed, paths = B.stage(B.induced_graph(h), "induced"), B.induced_paths(h)
+    costs = B.stage(B.static_cost(B.cost_metrics(h, 4)), "costs")
+    parts = B.stage(g.vertices.select("vid", F.when(F.col("vid") % 3 == 0, F.lit(0)).otherwise(F.pmod(F.col("vid"), F.lit(4))).cast("long").alias("part")), "parts")
+    want, plans = B.rebalance(listed, parts, costs)
+    assert len(plans) == B.PLANS and len({p.cut for p in plans}) > 1
+    monkeypatch.setattr(B, "ID_BITS", 58)
+    got, looked = B.rebalance(paths, parts, costs)
+    assert looked == plans and sorted(map(tuple, got.collect())) == sorted(map(tuple, want.collect()))
+    assert B.cut_edges(paths, parts).first()["cut"] == B.cut_edges(listed, parts).first()["cut"]
+
+
+def test_links_are_counted_once_if_kept(spark):
+    h = S.select_metapaths(G.shop_thin(spark, SMALL))
+    kept = replace(h, paths=h.paths.kept())
+    rows = lambda h: sorted(map(tuple, B.cost_metrics(h, 4).collect()))
+    assert rows(kept) == rows(h)
+    assert sorted(map(repr, kept.paths.numbered().collect())) == sorted(map(repr, h.paths.numbered().collect()))
+    assert "Join" not in kept.paths.counted()[0]._jdf.queryExecution().executedPlan().toString()
+
+
+def test_cuts_over_paths_that_come_back(spark):
+    g = G.shop_thin(spark, SMALL)
+    h = S.select_metapaths(g, simple=False)
+    parts = B.hash_parts(g.vertices, 5)
+    assert B.cut_edges(B.induced_paths(h), parts).first()["cut"] == B.cut_edges(B.induced_graph(h), parts).first()["cut"]
+
+
+def test_no_induced_pair_is_listed(spark, duck, monkeypatch):
+    """Before, all pairs were written as a table and joined with the parts of every plan."""
+    monkeypatch.setattr(B, "induced_graph", None)
+    got = [tuple(r) for r in Q.QUERIES["balance"](spark, SMALL).collect()]
+    assert got == [tuple(plain(v) for v in r) for r in duck.execute(Q.ORACLES["balance"]).fetchall()]
