@@ -15,6 +15,7 @@ import hopfold.queries as Q
 from hopfold import graph as G
 from hopfold.operators import balance as B
 from hopfold.operators import select as S
+from hopfold.queries import whole
 
 
 def test_all_plans_bring_all_parts_below_the_threshold(spark):
@@ -131,8 +132,9 @@ def test_cuts_over_paths_that_come_back(spark):
     assert B.cut_edges(B.induced_paths(h), parts).first()["cut"] == B.cut_edges(B.induced_graph(h), parts).first()["cut"]
 
 
-def test_no_induced_pair_is_listed(spark, duck, monkeypatch):
+@pytest.mark.parametrize("name", ["balance", "balance_whole"])
+def test_no_induced_pair_is_listed(spark, duck, monkeypatch, name):
     """Before, all pairs were written as a table and joined with the parts of every plan."""
     monkeypatch.setattr(B, "induced_graph", None)
-    got = [tuple(r) for r in Q.QUERIES["balance"](spark, SMALL).collect()]
-    assert got == [tuple(plain(v) for v in r) for r in duck.execute(Q.ORACLES["balance"]).fetchall()]
+    got = [tuple(r) for r in Q.QUERIES[name](spark, SMALL).collect()]
+    assert got == [tuple(plain(v) for v in r) for r in duck.execute((Q.ORACLES | whole.SMALL_ORACLES)[name]).fetchall()]
