@@ -138,3 +138,49 @@ def test_no_induced_pair_is_listed(spark, duck, monkeypatch, name):
     monkeypatch.setattr(B, "induced_graph", None)
     got = [tuple(r) for r in Q.QUERIES[name](spark, SMALL).collect()]
     assert got == [tuple(plain(v) for v in r) for r in duck.execute((Q.ORACLES | whole.SMALL_ORACLES)[name]).fetchall()]
+
+
+@pytest.mark.parametrize("strip,cells,columns", [(40, 10**6, 7), (10**6, 10**6, 200), (300, 0, 64), (300, 8, 130)])
+def test_pairs_are_counted_a_few_ends_at_a_time(monkeypatch, strip, cells, columns):
+    """Middles of one end and of many, in blocks of ends of any width."""
+    for name, value in (("STRIP", strip), ("CELLS", cells), ("COLUMNS", columns)):
+        monkeypatch.setattr(B, name, value)
+    draw = np.random.default_rng(6)
+    codes = draw.integers(0, 2**4, 400)
+    number = lambda v: int(v) + (int(codes[v]) << B.ID_BITS)
+    middles = [(draw.choice(400, draw.integers(1, 30), replace=False), draw.choice(400, draw.choice([1, 2, 150]))) for _ in range(60)]
+    tile = pa.table({"roots": [[number(v) for v in r] for r, _ in middles], "ends": [[number(v) for v in e] for _, e in middles]})
+    pairs = {(a, b) for r, e in middles for a in r for b in e}
+    assert B.tile_cuts(tile, 2, 2) == [sum((codes[a] >> (2 * p)) & 3 != (codes[b] >> (2 * p)) & 3 for a, b in pairs) for p in range(2)]
+
+
+@pytest.mark.parametrize("patterns", [((0, 1, 0), (0, 2, 0)), ((0, 1, 0), (0, 1, 2), (2, 0, 1))])
+def test_cuts_where_roots_are_ends_and_where_not(spark, monkeypatch, patterns):
+    monkeypatch.setattr(B, "TILE_ENDS", 300)
+    g = G.shop_thin(spark, SMALL, staged=True)
+    parts = B.stage(B.hash_parts(g.vertices, 5), "parts")
+    for graph in (g, replace(g, both_ways=False)):
+        h = S.select_metapaths(graph, patterns)
+        assert h.paths.mirrored == (graph.both_ways and len(patterns) == 2)
+        assert B.cut_edges(B.induced_paths(h), parts).first()["cut"] == B.cut_edges(B.induced_graph(h), parts).first()["cut"]
+
+
+def test_a_level_of_the_search_has_a_vertex_once_for_all_plans(spark, monkeypatch):
+    """Before, it was there once a plan; links were written with their sizes, and each list of roots once more as ends."""
+    made: dict = {}
+
+    def kept(df, name, stage=B.stage):
+        made.setdefault(name, []).append(stage(df, name))
+        return made[name][-1]
+
+    monkeypatch.setattr(B, "stage", kept)
+    with G.whole_shop():
+        g = G.shop_thin(spark, SMALL, staged=True)
+    h = S.select_metapaths(g)
+    parts = spark.createDataFrame([(r["vid"], 0 if r["vid"] % 3 else 1) for r in g.vertices.collect()], "vid long, part long")
+    costs = kept(B.static_cost(B.cost_metrics(h, 4)), "costs")
+    _, plans = B.rebalance(B.induced_paths(h), parts, costs)
+    assert len(plans) == B.PLANS
+    for level in made["frontier"]:
+        assert level.count() == level.select("vid").distinct().count()
+    assert sum(x.count() for x in made["lists"]) and "links" not in made
