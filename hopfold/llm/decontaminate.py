@@ -32,7 +32,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from hopfold.llm.common import HOT_SHARE, bit_pages, in_sieve, map_batches, stage
+from hopfold.llm.common import HOT_SHARE, bit_pages, in_sieve, map_batches, runs_of, stage
 from hopfold.llm.near_dedup import _mix, _WordHash
 
 WINDOW = 13
@@ -161,7 +161,7 @@ def shingle_counts(docs: DataFrame, sieve: Sieve, sizes: list[int]) -> DataFrame
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         reader = _Reader(sent.value, sizes)
         for batch in batches:
-            h, n = np.unique(reader.read(batch.column(0))[3], return_counts=True)
+            h, n = np.unique(np.concatenate([np.empty(0, _U), *[reader.read(x.column(0))[3] for x in runs_of(batch, 0)]]), return_counts=True)
             yield pa.RecordBatch.from_arrays([pa.array(h.view(np.int64)), pa.array(n)], names=["h", "n"])
 
     return map_batches(docs.select(F.col("text").cast("string")), run, "h long, n long").groupBy("h").agg(F.sum("n").alias("places"))
@@ -184,7 +184,7 @@ def places(docs: DataFrame, sieve: Sieve, sizes: list[int], window: int = WINDOW
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         reader = _Reader(sent.value, sizes)
-        for batch in batches:
+        for batch in (x for whole in batches for x in runs_of(whole, 3)):
             words, ends, at, hashes = reader.read(batch.column(3))
             found: list[list] = [[] for _ in range(batch.num_rows)]
             rows = np.searchsorted(ends, at, "right") - 1

@@ -27,7 +27,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from hopfold.llm.common import map_batches, new_path, part_count
-from hopfold.llm.tokens import encoder
+from hopfold.llm.tokens import Encoder, encoder
 
 END_ID = 2
 BLOCK = 65_536
@@ -139,43 +139,50 @@ def unpack(words: np.ndarray, escapes: np.ndarray | None = None) -> np.ndarray:
     return out
 
 
-def write(docs: DataFrame, path: str, order: list[Column] | None = None, end_id: int = END_ID, vocabulary: str | None = None, parts: int | None = None) -> None:
-    """Encode the texts and write their blocks to ``path`` ascending by the columns of ``order`` (``doc_id`` by default), nulls first."""
-    order = order or [F.col("doc_id")]
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        enc, part = encoder(vocabulary), TaskContext.get().partitionId()
-        held: list[tuple[pa.Array, np.ndarray, np.ndarray]] = []  # documents, their counts, their ids
-        block = start = size = 0
-
-        def closed() -> pa.RecordBatch:
-            counts = np.concatenate([c for _, c, _ in held])
-            words, offsets, escapes = pack(np.concatenate([x for _, _, x in held]), counts)
-            docs = pa.concat_arrays([d for d, _, _ in held])
-            return pa.RecordBatch.from_arrays(
-                [
-                    pa.array([part], pa.int32()), pa.array([block], pa.int32()), pa.array([start], pa.int64()), pa.array([int(counts.sum())], pa.int64()),
-                    pa.ListArray.from_arrays(pa.array([0, len(docs)], pa.int32()), docs), pa.array([counts], pa.list_(pa.int64())), pa.array([offsets], pa.list_(pa.int32())),
-                    pa.array([escapes], pa.list_(pa.int32())), pa.array([words.astype("<u8").tobytes()], pa.binary()),
-                ],
-                names=["part", "block", "part_start", "n_ids", "doc_ids", "counts", "offsets", "escapes", "words"],
-            )
-
-        for batch in batches:
-            ids, counts = enc.column(batch.column(1), end_id)
+def blocks(batches: Iterator[pa.RecordBatch], enc: Encoder, part: int = 0, end_id: int = END_ID) -> Iterator[pa.RecordBatch]:
+    """The blocks of one range of documents, given as batches of (doc_id, text)."""
+    held: list[tuple[pa.Array, np.ndarray, np.ndarray]] = []  # documents, their counts, their ids
+    block = start = size = 0
+
+    def closed() -> pa.RecordBatch:
+        counts = np.concatenate([c for _, c, _ in held])
+        words, offsets, escapes = pack(np.concatenate([x for _, _, x in held]), counts)
+        docs = pa.concat_arrays([d for d, _, _ in held])
+        return pa.RecordBatch.from_arrays(
+            [
+                pa.array([part], pa.int32()), pa.array([block], pa.int32()), pa.array([start], pa.int64()), pa.array([int(counts.sum())], pa.int64()),
+                pa.ListArray.from_arrays(pa.array([0, len(docs)], pa.int32()), docs), pa.array([counts], pa.list_(pa.int64())), pa.array([offsets], pa.list_(pa.int32())),
+                pa.array([escapes], pa.list_(pa.int32())), pa.array([words.astype("<u8").tobytes()], pa.binary()),
+            ],
+            names=["part", "block", "part_start", "n_ids", "doc_ids", "counts", "offsets", "escapes", "words"],
+        )
+
+    for batch in batches:
+        row = 0
+        for ids, counts in enc.columns(batch.column(1), end_id):
+            docs = batch.column(0)[row : row + len(counts)]
+            row += len(counts)
             upto, done = np.cumsum(counts), 0
             while done < len(counts):
                 before = int(upto[done - 1]) if done else 0
                 full = int(np.searchsorted(upto, before + BLOCK - size))  # the document that fills the block
                 stop = min(full + 1, len(counts))
-                held.append((batch.column(0)[done:stop], counts[done:stop], ids[before : upto[stop - 1]]))
+                held.append((docs[done:stop], counts[done:stop], ids[before : upto[stop - 1]]))
                 size += int(upto[stop - 1]) - before
                 done = stop
                 if size >= BLOCK:
                     yield closed()
                     held, block, start, size = [], block + 1, start + size, 0
-        if held:
-            yield closed()
+    if held:
+        yield closed()
+
+
+def write(docs: DataFrame, path: str, order: list[Column] | None = None, end_id: int = END_ID, vocabulary: str | None = None, parts: int | None = None) -> None:
+    """Encode the texts and write their blocks to ``path`` ascending by the columns of ``order`` (``doc_id`` by default), nulls first."""
+    order = order or [F.col("doc_id")]
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        yield from blocks(batches, encoder(vocabulary), TaskContext.get().partitionId(), end_id)
 
     keyed = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"), *[c.alias(f"__hf_o{k}") for k, c in enumerate(order)])
     keys = [F.col(f"__hf_o{k}").asc_nulls_first() for k in range(len(order))]

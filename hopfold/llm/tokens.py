@@ -18,6 +18,7 @@ import functools
 import json
 import os
 from array import array
+from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -35,6 +36,8 @@ _UNEVEN = (
 )
 #: One mark between a letter and a blank is a piece of its own (Arrow's syntax).
 _MARKED = r"(\pL)([.,;:!?|]) "
+#: Pieces whose ids are laid out at once (about a megabyte for each array of places).
+_PLACES = 131_072
 
 
 def vocabulary_path(name: str = VOCABULARY) -> str:
@@ -171,7 +174,12 @@ class Encoder:
         cut, known = self._pieces(texts)
         known["\x02"] = end
         lists = pc.split_pattern(cut, " ")
-        coded = lists.flatten().dictionary_encode()
+        del cut
+        last = lists.offsets.to_numpy()[1:] - lists.offsets[0].as_py() - 1
+        flat = lists.flatten()
+        del lists
+        coded = flat.dictionary_encode()
+        del flat
         at, names = coded.indices.to_numpy(), coded.dictionary.to_pylist()
         own = {k: known[names[k]] for k in np.flatnonzero(pc.match_substring_regex(coded.dictionary, "^[\x02\x03]")).tolist()}
         for k in own:
@@ -180,7 +188,7 @@ class Encoder:
         for k, ids in own.items():
             held[k] = ids
         sizes = np.fromiter(map(len, held), np.int64, len(held)) // 4
-        return held, sizes, at, lists.offsets.to_numpy()[1:] - lists.offsets[0].as_py() - 1
+        return held, sizes, at, last
 
     def counts(self, texts: pa.Array) -> np.ndarray:
         """The number of ids of every text of a column."""
@@ -193,12 +201,25 @@ class Encoder:
         """The ids of all texts of a column, ``end`` after each, and the number of each text's."""
         if not len(texts):
             return np.empty(0, np.uint32), np.empty(0, np.int64)
+        ids, counts = zip(*self.columns(texts, end), strict=True)
+        return np.concatenate(ids), np.concatenate(counts)
+
+    def columns(self, texts: pa.Array, end: int) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+        """What ``column`` gives, for one run of whole texts after the other, so that places of all their ids are never held at once."""
+        if not len(texts):
+            return
         held, sizes, at, last = self._coded(texts, array("I", [end]).tobytes())
-        n = sizes[at]
-        upto = np.cumsum(n)
-        shift = (np.cumsum(sizes) - sizes)[at] - (upto - n)  # from a place in the result to one among the distinct pieces
-        ids = np.frombuffer(b"".join(held), np.uint32)[np.repeat(shift, n) + np.arange(upto[-1])]
-        return ids, np.diff(upto[last], prepend=0)
+        packed, begin = np.frombuffer(b"".join(held), np.uint32), np.cumsum(sizes) - sizes
+        del held
+        done = first = 0  # text and piece
+        while done < len(last):
+            stop = max(done + 1, int(np.searchsorted(last, first + _PLACES)))
+            here = at[first : int(last[stop - 1]) + 1]
+            n = sizes[here]
+            upto = np.cumsum(n)
+            shift = begin[here] - (upto - n)  # from a place in the result to one among the distinct pieces
+            yield packed[np.repeat(shift, n) + np.arange(upto[-1])], np.diff(upto[last[done:stop] - first], prepend=0)
+            done, first = stop, int(last[stop - 1]) + 1
 
     def encode(self, text: str | None) -> list[int]:
         return np.frombuffer(self.packed(text), np.uint32).tolist()

@@ -7,6 +7,7 @@ import itertools
 import random
 import re
 import time
+import tracemalloc
 import zlib
 from collections import Counter
 from fractions import Fraction
@@ -17,7 +18,7 @@ import pytest
 from conftest import SMALL
 from pyspark.sql import functions as F
 
-from hopfold.llm import common, decontaminate, html_extract, line_dedup, mixing, near_dedup, pii, quality, registry, simple8b, token_counts, toxicity
+from hopfold.llm import common, decontaminate, html_extract, line_dedup, mixing, near_dedup, pii, quality, registry, simple8b, token_counts, tokens, toxicity
 from hopfold.llm.tokens import Encoder
 
 SCHEMA = "doc_id long, text string, lang string, source string, n_chars long, kept string"
@@ -122,6 +123,42 @@ def test_columns_of_texts_equal_the_library():
         assert ids.tolist() == [i for x in want for i in [*x, 2]]
 
 
+def test_runs_of_texts_equal_the_whole_column(monkeypatch):
+    monkeypatch.setattr(tokens, "_PLACES", 5)
+    enc = Encoder()
+    texts = pa.array(["skipped", None, "", "a b c d e f g h i", "x y", "z", "a b c", "", "k l m n", None], pa.string())[1:]
+    runs = list(enc.columns(texts, 2))
+    assert len(runs) > 3 and all(len(ids) == counts.sum() for ids, counts in runs)
+    assert np.concatenate([c for _, c in runs]).tolist() == [len(enc.encode(t)) + 1 for t in texts.to_pylist()]
+    assert np.concatenate([i for i, _ in runs]).tolist() == [i for t in texts.to_pylist() for i in [*enc.encode(t), 2]]
+    assert list(enc.columns(texts[:0], 2)) == []
+
+
+def test_places_of_ids_of_a_batch_are_not_held_at_once():
+    enc = Encoder()
+    texts = pa.array([" ".join(["ab cd ef gh"] * 250)] * 2900, pa.string())  # 8 MB, few distinct pieces
+    enc.counts(texts[:1])
+    tracemalloc.start()
+    try:
+        held, sizes, at, _ = enc._coded(texts, b"")
+        sized = tracemalloc.get_traced_memory()[1]
+        del held, sizes, at
+        tracemalloc.reset_peak()
+        n = sum(b.column(3)[0].as_py() for b in simple8b.blocks(iter([pa.RecordBatch.from_arrays([pa.array(range(2900), pa.int64()), texts], names=["doc_id", "text"])]), enc))
+        most = tracemalloc.get_traced_memory()[1]
+    finally:
+        tracemalloc.stop()
+    assert n == int(enc.counts(texts).sum()) + 2900
+    assert most < sized + 20e6, (most, sized)  # eight bytes for each of 2.9 million ids are 23 MB
+
+
+def test_runs_of_a_batch_are_bounded_and_whole():
+    texts = pa.array(["skipped", "abc", None, "", "d" * 9, "ef", "g", None], pa.string())[1:]
+    runs = list(common.runs_of(pa.RecordBatch.from_arrays([texts], names=["text"]), 0, 4))
+    assert [r.column(0).to_pylist() for r in runs] == [["abc", None, ""], ["d" * 9], ["ef", "g", None]]
+    assert list(common.runs_of(pa.RecordBatch.from_arrays([texts[:0]], names=["text"]), 0, 4)) == []
+
+
 def test_token_files_round_trip(spark):
     docs = spark.read.parquet(f"{SMALL}/documents.parquet")
     lib = Encoder().lib
